@@ -7,18 +7,35 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import quality_rules, shards, source_mix
+from . import quality_classifier, quality_rules, shards, source_mix, token_store
 
 WEIGHTS = (5, 2, 1)
 MAX_EPOCHS = 3
 MIX_SEED = 17
 SHARDS = 8
+TOKENIZER = "word_bpe_49k.json"
+END_ID = 1
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def op1_quality_classifier(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = _table(spark, sf_dir, "documents").select("doc_id", "text")
+    labels = _table(spark, sf_dir, "labels").select("doc_id", F.col("quality").alias("label"))
+    known = docs.join(labels.where(~quality_classifier.held_out(F.col("doc_id"))), "doc_id")
+    scored = quality_classifier.score(docs, quality_classifier.fit(known))
+    return scored.select("doc_id", quality_classifier.held_out(F.col("doc_id")).alias("held_out"), "score", (F.col("score") >= 0.5).cast("int").alias("predicted"))
+
+
+def op2_token_store(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from series_speech import _tokenizer_assets
+
+    manifest, path = token_store.store(spark, _table(spark, sf_dir, "documents"), _tokenizer_assets.path(TOKENIZER), END_ID)
+    return token_store.read_tokens(manifest, path)
+
+
 def op4_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     judged = quality_rules.judge(_table(spark, sf_dir, "documents"))
     return judged.select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "kept")
@@ -35,6 +52,8 @@ def op8_jump_shards(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
+    "op1_quality_classifier": op1_quality_classifier,
+    "op2_token_store": op2_token_store,
     "op4_quality_rules": op4_quality_rules,
     "op5_source_mix": op5_source_mix,
     "op8_jump_shards": op8_jump_shards,
