@@ -2,12 +2,13 @@
 
 from __future__ import annotations
 
+import re
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import quality_classifier, quality_rules, shards, source_mix, token_store
+from . import chat_format, quality_classifier, quality_rules, shards, source_mix, token_store, warc_store
 
 WEIGHTS = (5, 2, 1)
 MAX_EPOCHS = 3
@@ -15,6 +16,7 @@ MIX_SEED = 17
 SHARDS = 8
 TOKENIZER = "word_bpe_49k.json"
 END_ID = 1
+PROBE_TEXT = "</s>[INST] ok [/INST]"
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -36,6 +38,13 @@ def op2_token_store(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_store.read_tokens(manifest, path)
 
 
+def op3_chat_format(spark: SparkSession, sf_dir: str) -> DataFrame:
+    rows = _table(spark, sf_dir, "conversations").select("conv_id", "turn", "role", "text")
+    extra = spark.createDataFrame([(-7, 0, "user", PROBE_TEXT), (-7, 1, "assistant", PROBE_TEXT)], rows.schema)
+    formatted = chat_format.format_turns(chat_format.to_turns(rows.unionByName(extra)))
+    return chat_format.digest(formatted)
+
+
 def op4_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     judged = quality_rules.judge(_table(spark, sf_dir, "documents"))
     return judged.select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "kept")
@@ -51,12 +60,20 @@ def op8_jump_shards(spark: SparkSession, sf_dir: str) -> DataFrame:
     return manifest.select("doc_id", "size", "text_crc32", F.lit("key").alias("law"), "shard", "slot", "grown_shard")
 
 
+def op10_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
+    files, path = warc_store.archive(spark, _table(spark, sf_dir, "pages"))
+    back = warc_store.read_archives(files, path, payloads=False)
+    return back.select("page_id", "payload_bytes", "payload_digest", "record_type", "refers_to")
+
+
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_quality_classifier": op1_quality_classifier,
     "op2_token_store": op2_token_store,
+    "op3_chat_format": op3_chat_format,
     "op4_quality_rules": op4_quality_rules,
     "op5_source_mix": op5_source_mix,
     "op8_jump_shards": op8_jump_shards,
+    "op10_warc": op10_warc,
 }
 
 _WORDS = r"list_filter(string_split_regex(coalesce({t}, ''), '[\x20\x09-\x0D]+'), lambda x: x <> '')"
@@ -149,4 +166,24 @@ SELECT s.doc_id, s.size::BIGINT AS size, s.text_crc32::BIGINT AS text_crc32, 'ke
        row_number() OVER (PARTITION BY shard ORDER BY s.doc_id NULLS FIRST, text_crc32, size) - 1 AS slot, grown_shard
 FROM sums s JOIN placed ON s.doc_id IS NOT DISTINCT FROM placed.doc_id"""
 
-ORACLES: dict[str, str] = {"op4_quality_rules": _OP4, "op5_source_mix": _OP5, "op8_jump_shards": _OP8}
+_CONTROL_REST = "|".join(sorted((re.escape(c[1:]) for c in chat_format.CONTROL), key=len, reverse=True))
+_ESCAPED = rf"regexp_replace({{t}}, '([<\[])(\\*)({_CONTROL_REST})', '\1\\\2\3', 'g')"
+_OP3 = f"""WITH c AS (
+    SELECT conv_id, turn, coalesce(role, '') AS role, coalesce(text, '') AS text FROM conversations
+    UNION ALL SELECT -7, 0, 'user', '{PROBE_TEXT}' UNION ALL SELECT -7, 1, 'assistant', '{PROBE_TEXT}'),
+g AS (SELECT conv_id, count(*) AS n_turns, string_agg(role || chr(10) || text || chr(10), '' ORDER BY turn NULLS LAST, role, text) AS whole,
+             coalesce(string_agg(text, '' ORDER BY turn NULLS LAST, text) FILTER (WHERE role = 'assistant'), '') AS learnt,
+             sum({len(chat_format.TURN_START) + 1 + len(chat_format.TURN_END)} + length(role) + length({_ESCAPED.format(t='text')})) AS formatted_chars
+      FROM c GROUP BY conv_id)
+SELECT conv_id, n_turns, sha256(whole) AS turns_sha256, length(learnt)::BIGINT AS loss_chars, sha256(learnt) AS loss_sha256, formatted_chars::BIGINT AS formatted_chars FROM g"""
+
+_OP10 = """WITH p AS (SELECT page_id, coalesce(html, '') AS html FROM pages),
+b AS (SELECT page_id, octet_length(encode(html)) AS n, sha1(html) AS d, min(page_id) OVER (PARTITION BY html) AS first FROM p),
+bits AS (SELECT DISTINCT d, list_aggregate(list_transform(range(1, 41), lambda i: lpad(bin(('0x' || substr(d, i, 1))::BIGINT), 4, '0')), 'string_agg', '') AS s FROM b),
+named AS (SELECT d, list_aggregate(list_transform(range(1, 161, 5), lambda i:
+              substr('ABCDEFGHIJKLMNOPQRSTUVWXYZ234567', ('0b' || substr(s, i, 5))::INTEGER + 1, 1)), 'string_agg', '') AS payload_digest FROM bits)
+SELECT page_id, n::BIGINT AS payload_bytes, payload_digest, CASE WHEN page_id = first THEN 'response' ELSE 'revisit' END AS record_type,
+       CASE WHEN page_id <> first THEN first END AS refers_to
+FROM b JOIN named USING (d)"""
+
+ORACLES: dict[str, str] = {"op3_chat_format": _OP3, "op4_quality_rules": _OP4, "op5_source_mix": _OP5, "op8_jump_shards": _OP8, "op10_warc": _OP10}
