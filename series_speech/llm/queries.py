@@ -8,7 +8,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import chat_format, quality_classifier, quality_rules, shards, source_mix, token_store, warc_store
+from . import chat_format, ngram_join, quality_classifier, quality_rules, shards, source_mix, token_store, warc_store
 
 WEIGHTS = (5, 2, 1)
 MAX_EPOCHS = 3
@@ -55,6 +55,10 @@ def op5_source_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
     return plan.select("doc_id", "size", "source_size", "target", "taken")
 
 
+def op7_ngram_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return ngram_join.similarity_components(_table(spark, sf_dir, "documents"))
+
+
 def op8_jump_shards(spark: SparkSession, sf_dir: str) -> DataFrame:
     manifest = shards.shard_manifest(_table(spark, sf_dir, "documents"), SHARDS)
     return manifest.select("doc_id", "size", "text_crc32", F.lit("key").alias("law"), "shard", "slot", "grown_shard")
@@ -72,6 +76,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op3_chat_format": op3_chat_format,
     "op4_quality_rules": op4_quality_rules,
     "op5_source_mix": op5_source_mix,
+    "op7_ngram_join": op7_ngram_join,
     "op8_jump_shards": op8_jump_shards,
     "op10_warc": op10_warc,
 }
