@@ -121,6 +121,10 @@ class FrameReader:
 _PLAIN = re.compile("[\\x09-\\x0d\\x20-\\x7e\\xa0-\\u012f\\u0131-\\u017f]*")
 
 
+#: A full stop or comma beside another mark belongs to a run of marks.
+_MARKS = re.compile(r"[.,](?:(?<=[^\w\s][.,])|(?<=_[.,])|(?=[^\w\s])|(?=_))")
+
+
 class WordEncoder:
     """Encodes whole texts with the library.
 
@@ -141,8 +145,8 @@ class WordEncoder:
         return np.array(ids, f"<u{self.width}").tobytes()
 
     def _learn(self, words: list[str], memo: dict[str, bytes]) -> None:
-        for a in range(0, len(words), 20_000):
-            part = words[a : a + 20_000]
+        for a in range(0, len(words), 2_000):
+            part = words[a : a + 2_000]
             ends = np.cumsum([len(w) + 1 for w in part])
             e = self._lib.encode(" ".join(part), add_special_tokens=False)
             ids = np.array(e.ids, f"<u{self.width}")
@@ -158,7 +162,10 @@ class WordEncoder:
         split: dict[int, list[str]] = {}
         for i, t in enumerate(texts):
             if self._by_words and _PLAIN.fullmatch(t) and not any(x in t for x in self._special):
-                split[i] = t.lower().split()
+                low = t.lower()
+                if not _MARKS.search(low):  # then those marks are pieces of their own
+                    low = low.replace(".", " .").replace(",", " ,")
+                split[i] = low.split()
             else:
                 out[i] = self._bytes(self._lib.encode(t, add_special_tokens=False).ids)
         memo = self._memo
@@ -271,7 +278,7 @@ def read_tokens(manifest: DataFrame, path: str) -> DataFrame:
                     )
 
     # one file to a task
-    return manifest.select("file", "start").repartition(F.col("file")).mapInArrow(read, READ_SCHEMA)
+    return manifest.select("file", "start").repartition(max(1, manifest.count()), "file").mapInArrow(read, READ_SCHEMA)
 
 
 def decode_frame(data: bytes) -> np.ndarray:
