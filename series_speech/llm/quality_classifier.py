@@ -21,6 +21,7 @@ are not read.
 from __future__ import annotations
 
 import math
+import zlib
 from collections.abc import Iterable, Iterator
 from dataclasses import dataclass
 
@@ -101,16 +102,20 @@ def _logistic(x: np.ndarray, y: np.ndarray, rounds: int = 60) -> tuple[float, fl
     return float(w[0] / scale), float(w[1])
 
 
-def fit(labelled: DataFrame, max_rows: int = 2000, max_chars: int = 4096) -> Model:
-    """Fits on `labelled` (doc_id, text, label 0 or 1). Half of the chosen texts
-    of each class make its dictionary, the other half the curve. The curve's
-    offset is set for the classes' shares in all labelled rows."""
-    known = labelled.where(F.col("label").isin(0, 1))
+def fit(docs: DataFrame, labels: DataFrame, max_rows: int = 2000, max_chars: int = 4096) -> Model:
+    """Fits on docs (doc_id, text) and labels (doc_id, label 0 or 1). Half of
+    the chosen texts of each class make its dictionary, the other half the
+    curve, whose offset is set for the classes' shares of all labels. Rows are
+    chosen among the labels, so that only chosen texts leave the scan."""
+    known = labels.where(F.col("label").isin(0, 1)).select("doc_id", "label")
     share = {r["label"]: r["count"] for r in known.groupBy("label").count().collect()}  # two rows
-    pick = lambda y: (
-        known.where(F.col("label") == y).select("doc_id", F.substring(F.coalesce("text", F.lit("")), 1, max_chars).alias("text"))
-        .orderBy(F.xxhash64(F.col("doc_id")), "doc_id", "text").limit(max_rows).collect()
-    )
+    order = [F.xxhash64(F.col("doc_id")), F.col("doc_id")]
+    chosen = known.where(F.col("label") == 0).orderBy(*order).limit(max_rows).union(known.where(F.col("label") == 1).orderBy(*order).limit(max_rows))
+    text = F.substring(F.coalesce("text", F.lit("")), 1, max_chars).alias("text")
+    # 2 * max_rows rows are broadcast; as many texts come back
+    rows = docs.select("doc_id", "text").join(F.broadcast(chosen), "doc_id").select("doc_id", "label", text)
+    rows = sorted(rows.limit(4 * max_rows).collect(), key=lambda r: (zlib.crc32(str(r["doc_id"]).encode()), r["doc_id"], r["text"]))
+    pick = lambda y: [r for r in rows if r["label"] == y][:max_rows]
     texts = {y: [r["text"] for r in pick(y) if r["text"]] for y in (0, 1)}
     good, bad = _dictionary(texts[1][0::2], DICTIONARY_BYTES), _dictionary(texts[0][0::2], DICTIONARY_BYTES)
     n1, n0 = share.get(1, 0), share.get(0, 0)

@@ -8,7 +8,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import chat_format, ngram_join, quality_classifier, quality_rules, shards, source_mix, token_store, warc_store
+from . import chat_format, decontaminate, ngram_join, quality_classifier, quality_rules, shards, source_mix, token_store, warc_store
 
 WEIGHTS = (5, 2, 1)
 MAX_EPOCHS = 3
@@ -26,8 +26,8 @@ def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 def op1_quality_classifier(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = _table(spark, sf_dir, "documents").select("doc_id", "text")
     labels = _table(spark, sf_dir, "labels").select("doc_id", F.col("quality").alias("label"))
-    known = docs.join(labels.where(~quality_classifier.held_out(F.col("doc_id"))), "doc_id")
-    scored = quality_classifier.score(docs, quality_classifier.fit(known))
+    known = labels.where(~quality_classifier.held_out(F.col("doc_id")))
+    scored = quality_classifier.score(docs, quality_classifier.fit(docs, known))
     return scored.select("doc_id", quality_classifier.held_out(F.col("doc_id")).alias("held_out"), "score", (F.col("score") >= 0.5).cast("int").alias("predicted"))
 
 
@@ -64,6 +64,10 @@ def op8_jump_shards(spark: SparkSession, sf_dir: str) -> DataFrame:
     return manifest.select("doc_id", "size", "text_crc32", F.lit("key").alias("law"), "shard", "slot", "grown_shard")
 
 
+def op9_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return decontaminate.contaminated(_table(spark, sf_dir, "documents"), _table(spark, sf_dir, "benchmark"))
+
+
 def op10_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
     files, path = warc_store.archive(spark, _table(spark, sf_dir, "pages"))
     back = warc_store.read_archives(files, path, payloads=False)
@@ -78,6 +82,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op5_source_mix": op5_source_mix,
     "op7_ngram_join": op7_ngram_join,
     "op8_jump_shards": op8_jump_shards,
+    "op9_decontaminate": op9_decontaminate,
     "op10_warc": op10_warc,
 }
 
