@@ -2,19 +2,28 @@
 
 from __future__ import annotations
 
+import contextlib
+import ctypes
 from collections.abc import Iterable, Iterator
 
 import numpy as np
 import pyarrow as pa
 
 #: Bytes of text hashed at once.
-CHUNK = 2 << 20
+CHUNK = 1 << 20
 _MASK = (1 << 64) - 1
 _STEP = 0x9E3779B97F4A7C15 | 1
 _SPACES = np.zeros(256, bool)
 _SPACES[[32, 9, 10, 11, 12, 13]] = True
 
 
+def release() -> None:
+    """Gives freed memory back, so that an idle worker holds little."""
+    pa.default_memory_pool().release_unused()
+    with contextlib.suppress(OSError, AttributeError):
+        ctypes.CDLL("libc.so.6").malloc_trim(0)
+
+
 def mix(h: np.ndarray) -> np.ndarray:
     """A bijection of 64-bit numbers that spreads every bit."""
     h = h ^ (h >> np.uint64(32))
@@ -139,3 +148,4 @@ def text_batches(batches: Iterable[pa.RecordBatch], at_once: int = CHUNK) -> Ite
                 ids, texts, held = [], [], 0
     if ids:
         yield ids, texts
+    release()

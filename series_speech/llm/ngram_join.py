@@ -5,9 +5,11 @@ Two documents link when their sets of shingles have a Jaccard similarity of
 `percent` or more; the result is each document's component. The steps:
 
 1. Documents with equal sets form a class; classes are joined, not documents.
-2. Each class deals out the smallest hashes of its set, as many as any similar
-   set must meet (a prefix under one order of all tokens). Classes that meet no
-   other are done: this removes most of a corpus without a count of tokens.
+2. Each class deals out the smallest hashes of its set, a prefix under one
+   order of all tokens, long enough to share several tokens with any similar
+   set. Classes in which fewer tokens meet another class are done: this
+   removes most of a corpus, and most that share a passage, without a count of
+   tokens.
 3. For the rest, tokens are counted, and a prefix under order of rarity deals
    classes into buckets. Small buckets give all their pairs. A large bucket
    gives pairs with a centre, the member with the fewest rare tokens; exact
@@ -44,7 +46,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .hashing import mix, shingle_set, text_batches, word_hashes
+from .hashing import mix, release, shingle_set, text_batches, word_hashes
 from .shared import keep
 
 SHINGLE, PERCENT = 5, 80
@@ -52,7 +54,9 @@ GROUP = 64
 SMALL_BUCKET = 8
 FREQUENT_TOKENS = 1 << 20
 #: Postings that a task gathers before it passes them on, and in a part.
-FLUSH, PART = 2_000_000, 2_000_000
+FLUSH, PART = 1_000_000, 1_000_000
+#: Rows of identifiers that may be broadcast (16 bytes each).
+BROADCAST_ROWS = 1_000_000
 
 
 def least_overlap(n, percent: int = PERCENT):
@@ -64,6 +68,17 @@ def prefix_length(n, percent: int = PERCENT):
     return n - least_overlap(n, percent) + 1
 
 
+def several(n, percent: int = PERCENT):
+    """Tokens that the longer prefixes of two similar sets share at least."""
+    return np.maximum(1, prefix_length(n, percent) // 2)
+
+
+def long_prefix(n, percent: int = PERCENT):
+    """With `several` - 1 tokens more, similar sets share so many and not one:
+    the k-th common token has all later ones behind it in either set."""
+    return prefix_length(n, percent) + several(n, percent) - 1
+
+
 def _class_of(tokens: np.ndarray) -> int:
     return int.from_bytes(hashlib.blake2b(tokens.tobytes(), digest_size=8).digest(), "little", signed=True)
 
@@ -171,32 +186,44 @@ def _within(starts: np.ndarray, ends: np.ndarray, size: int) -> np.ndarray:
 
 
 def meeting_classes(docs: DataFrame, parts: int, n: int, percent: int) -> DataFrame:
-    """(class): those whose hash prefix meets another class."""
-    kinds = ("<u8", "<i8")
+    """(class): those in whose long prefix enough tokens meet another class.
+    A partner of least size asks for the fewest."""
+    kinds = ("<u8", "<i8", "<u4")
 
     def deal(batches):
         packer, seen = _Packer(parts, kinds), set()
         for _, sets in _sets(batches, n):
-            tokens, classes = [], []
+            tokens, classes, needed = [], [], []
             for s in sets:
                 if len(s) and (c := _class_of(s)) not in seen:
                     seen.add(c)
-                    p = prefix_length(len(s), percent)
+                    p = int(long_prefix(len(s), percent))
                     tokens.append(s[:p])
-                    classes.append(np.full(p, c, np.int64))
+                    classes.append(np.full(len(tokens[-1]), c, np.int64))
+                    needed.append(np.full(len(tokens[-1]), several(least_overlap(len(s), percent), percent), np.uint32))
             if tokens:
-                yield from packer.add(np.concatenate(tokens), np.concatenate(classes))
+                yield from packer.add(np.concatenate(tokens), np.concatenate(classes), np.concatenate(needed))
         yield from packer.flush()
+        release()
 
     def meet(batches):
-        for _, (t, c) in _unpack(batches, kinds):
+        for _, (t, c, k) in _unpack(batches, kinds):
             order, starts, ends = _runs(t, c)
-            found = np.unique(c[order][_within(starts, ends, len(order))])
+            order = order[_within(starts, ends, len(order))]
+            found, at, times = np.unique(c[order], return_index=True, return_counts=True)
             for a in range(0, len(found), 100_000):
-                yield pa.RecordBatch.from_pydict({"class": found[a : a + 100_000]})
+                z = slice(a, a + 100_000)
+                yield pa.RecordBatch.from_pydict({"class": found[z], "n": times[z].astype(np.int64), "k": k[order][at[z]].astype(np.int64)})
+        release()
 
     packed = _texts(docs).mapInArrow(deal, _packed_schema(kinds))
-    return _by_part(packed, parts).mapInArrow(meet, "class bigint").distinct()
+    met = _by_part(packed, parts).mapInArrow(meet, "class bigint, n bigint, k bigint")
+    return met.groupBy("class").agg(F.sum("n").alias("n"), F.min("k").alias("k")).where("n >= k").select("class")
+
+
+def _small(df: DataFrame) -> DataFrame:
+    """df, to be broadcast if it has been counted and is within the bound."""
+    return F.broadcast(df) if df.count() <= BROADCAST_ROWS else df
 
 
 def class_tokens(docs: DataFrame, classes: DataFrame, wanted: DataFrame, n: int) -> DataFrame:
@@ -204,6 +231,7 @@ def class_tokens(docs: DataFrame, classes: DataFrame, wanted: DataFrame, n: int)
     first = classes.join(wanted, "class").groupBy("class").agg(F.min("doc_id").alias("_first"))
     first = keep(first, "ngram-first")
     texts = _texts(docs)
+    first = _small(first)
     chosen = texts.join(first, texts["doc_id"].eqNullSafe(first["_first"])).select("doc_id", "text", "class")
 
     def run(batches):
@@ -232,20 +260,22 @@ def _grade(df: np.ndarray) -> np.ndarray:
 def frequent_tokens(tokens: DataFrame, parts: int) -> tuple[np.ndarray, np.ndarray]:
     """Upper halves of the most frequent tokens, sorted, and how frequent they
     are. The least grade taken is the one at which they are within the bound."""
-    kinds = ("<u8",)
+    kinds = ("<u4",)
 
     def deal(batches):
         packer = _Packer(parts, kinds)
         for b in batches:
             for x in b.column(0):
-                yield from packer.add(np.frombuffer(x.as_py(), "<u8"))
+                yield from packer.add(np.frombuffer(x.as_py(), "<u8") >> np.uint64(32))
         yield from packer.flush()
+        release()
 
     def count(batches):
         for part, (t,) in _unpack(batches, kinds):
             u, df = np.unique(t, return_counts=True)
             u, df = u[df > 2], df[df > 2]
-            yield pa.RecordBatch.from_pydict({"part": pa.array([part], pa.int64()), "t": pa.array([(u >> np.uint64(32)).astype("<u4").tobytes()], pa.binary()), "g": pa.array([_grade(df).tobytes()], pa.binary())})
+            yield pa.RecordBatch.from_pydict({"part": pa.array([part], pa.int64()), "t": pa.array([u.tobytes()], pa.binary()), "g": pa.array([_grade(df).tobytes()], pa.binary())})
+        release()
 
     def tally(batches):
         for b in batches:
@@ -299,6 +329,7 @@ def candidate_buckets(tokens: DataFrame, frequent, parts: int, percent: int) ->
                 chosen = t[np.argsort(rank, kind="stable")[:p]]
                 yield from packer.add(chosen, np.full(p, c, np.int64), np.full(p, len(t), np.uint32), np.full(p, rare, np.uint32))
         yield from packer.flush()
+        release()
 
     def meet(batches):
         for _, (t, c, n, rare) in _unpack(batches, _POSTING):
@@ -361,9 +392,12 @@ def verify_pairs(pairs: DataFrame, tokens: DataFrame, percent: int) -> DataFrame
         for b in batches:
             keep_ = [_similar(np.frombuffer(x.as_py(), "<u8"), np.frombuffer(y.as_py(), "<u8"), percent) for x, y in zip(b.column(2), b.column(3), strict=True)]
             yield b.select(["a", "b"]).filter(pa.array(keep_, pa.bool_()))
+        release()
 
-    left = tokens.select(F.col("class").alias("a"), F.col("tokens").alias("x"))
-    right = tokens.select(F.col("class").alias("b"), F.col("tokens").alias("y"))
+    ends = keep(pairs.select("a").union(pairs.select("b")).distinct().withColumnRenamed("a", "_end"), "ngram-ends")
+    paired = keep(tokens.join(_small(ends), F.col("class") == F.col("_end"), "left_semi"), "ngram-paired")
+    left = paired.select(F.col("class").alias("a"), F.col("tokens").alias("x"))
+    right = paired.select(F.col("class").alias("b"), F.col("tokens").alias("y"))
     both = pairs.join(left, "a").join(right, "b").select("a", "b", "x", "y")
     return both.mapInArrow(run, "a bigint, b bigint")
 
@@ -450,7 +484,7 @@ def similarity_components(docs: DataFrame, n: int = SHINGLE, percent: int = PERC
     spark = docs.sparkSession
     classes = keep(document_classes(docs, n), "ngram-classes")
     length = F.col("n_shingles")
-    prefix = length - F.ceil(length * percent / 100) + 1
+    prefix = 1.5 * (length - F.ceil(length * percent / 100) + 1)
     total = classes.agg(F.sum(F.when(length > 0, prefix)).alias("p")).first()["p"] or 0
     links = None
     if total:
