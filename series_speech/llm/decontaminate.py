@@ -9,8 +9,8 @@ window word by word (Smith-Waterman, linear gaps). The score is the alignment's
 share of what a full copy would get, so replaced, dropped and added words lower
 it gradually.
 
-Words are runs of letters and digits (and other characters above ASCII) with
-A-Z as a-z; punctuation does not count. Test items are broadcast in blocks of at
+Words are runs of letters and digits (and other characters above ASCII) in
+lower case and compatibility form; ASCII punctuation does not count. Test items are broadcast in blocks of at
 most `BLOCK_WORDS` words, one block after another, however many there are; an
 item longer than that is a block of its own.
 
@@ -23,6 +23,7 @@ not read.
 
 from __future__ import annotations
 
+import unicodedata
 from collections.abc import Iterable, Iterator
 
 import numpy as np
@@ -45,8 +46,14 @@ COMMON_RATIO, COMMON_SLACK = 10, 20
 _BLANK = bytes(32 if i < 128 and not chr(i).isalnum() else i for i in range(256))
 
 
+def _fold(text: bytes) -> bytes:
+    if not text.isascii():
+        text = unicodedata.normalize("NFKC", text.decode("utf-8", "replace")).lower().encode("utf-8", "replace")
+    return text.translate(_BLANK)
+
+
 def _words(texts: list[bytes]) -> list[np.ndarray]:
-    return word_hashes([t.translate(_BLANK) for t in texts])
+    return word_hashes([_fold(t) for t in texts])
 
 
 class Items:
