@@ -8,7 +8,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import chat_format, decontaminate, ngram_join, quality_classifier, quality_rules, shards, source_mix, token_store, warc_store
+from . import chat_format, decontaminate, line_dedup, ngram_join, quality_classifier, quality_rules, shards, source_mix, token_store, warc_store
 
 WEIGHTS = (5, 2, 1)
 MAX_EPOCHS = 3
@@ -55,6 +55,11 @@ def op5_source_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
     return plan.select("doc_id", "size", "source_size", "target", "taken")
 
 
+def op6_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    done = line_dedup.drop_lines(_table(spark, sf_dir, "documents").select("doc_id", "text"))
+    return done.select("doc_id", "n_lines", "n_removed", F.sha2(F.coalesce("text", F.lit("")), 256).alias("text_sha256"))
+
+
 def op7_ngram_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     return ngram_join.similarity_components(_table(spark, sf_dir, "documents"))
 
@@ -80,6 +85,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op3_chat_format": op3_chat_format,
     "op4_quality_rules": op4_quality_rules,
     "op5_source_mix": op5_source_mix,
+    "op6_line_dedup": op6_line_dedup,
     "op7_ngram_join": op7_ngram_join,
     "op8_jump_shards": op8_jump_shards,
     "op9_decontaminate": op9_decontaminate,
@@ -187,6 +193,24 @@ g AS (SELECT conv_id, count(*) AS n_turns, string_agg(role || chr(10) || text ||
       FROM c GROUP BY conv_id)
 SELECT conv_id, n_turns, sha256(whole) AS turns_sha256, length(learnt)::BIGINT AS loss_chars, sha256(learnt) AS loss_sha256, formatted_chars::BIGINT AS formatted_chars FROM g"""
 
+_LETTERS = "'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'"
+_OP6 = f"""WITH raw AS (SELECT doc_id, text, unnest(string_split(text, chr(10))) AS line, generate_subscripts(string_split(text, chr(10)), 1) - 1 AS place FROM documents WHERE text IS NOT NULL),
+worded AS (SELECT doc_id, place, line, {_WORDS.format(t=f"translate(line, {_LETTERS})")} AS ws FROM raw),
+l AS (SELECT doc_id, place, array_to_string(ws, ' ') AS k, ws FROM worded WHERE len(ws) > 0),
+numbered AS (SELECT *, row_number() OVER (PARTITION BY k ORDER BY doc_id NULLS FIRST, place) AS nth FROM l),
+classes AS (SELECT k, ws, doc_id, place FROM numbered WHERE nth = 1),
+sets AS (SELECT k, doc_id, place, CASE WHEN len(ws) < 5 THEN [k] ELSE list_distinct(list_transform(range(1, len(ws) - 3), lambda i: array_to_string(ws[i:i + 4], ' '))) END AS s FROM classes),
+tokens AS (SELECT k, doc_id, place, len(s) AS n, unnest(s) AS t FROM sets),
+several AS (SELECT * FROM tokens WHERE t IN (SELECT t FROM tokens GROUP BY t HAVING count(*) > 1)),
+matched AS (SELECT DISTINCT k FROM (
+    SELECT b.k, a.n AS na, b.n AS nb, count(*) AS c FROM several a JOIN several b ON a.t = b.t AND (coalesce(a.doc_id, -9223372036854775808), a.place) < (coalesce(b.doc_id, -9223372036854775808), b.place)
+    GROUP BY a.k, b.k, a.n, b.n) WHERE 100 * c >= 80 * (na + nb - c)),
+gone AS (SELECT doc_id, place FROM numbered WHERE nth > 1 OR k IN (SELECT k FROM matched)),
+kept AS (SELECT r.doc_id, count(*) AS n_lines, count(g.place) AS n_removed, coalesce(string_agg(line, chr(10) ORDER BY r.place) FILTER (WHERE g.place IS NULL), '') AS t
+         FROM raw r LEFT JOIN gone g ON r.doc_id IS NOT DISTINCT FROM g.doc_id AND r.place = g.place GROUP BY r.doc_id)
+SELECT d.doc_id, coalesce(n_lines, 0)::BIGINT AS n_lines, coalesce(n_removed, 0)::BIGINT AS n_removed, sha256(coalesce(t, '')) AS text_sha256
+FROM documents d LEFT JOIN kept k ON d.doc_id IS NOT DISTINCT FROM k.doc_id"""
+
 _OP10 = """WITH p AS (SELECT page_id, coalesce(html, '') AS html FROM pages),
 b AS (SELECT page_id, octet_length(encode(html)) AS n, sha1(html) AS d, min(page_id) OVER (PARTITION BY html) AS first FROM p),
 bits AS (SELECT DISTINCT d, list_aggregate(list_transform(range(1, 41), lambda i: lpad(bin(('0x' || substr(d, i, 1))::BIGINT), 4, '0')), 'string_agg', '') AS s FROM b),
@@ -196,4 +220,4 @@ SELECT page_id, n::BIGINT AS payload_bytes, payload_digest, CASE WHEN page_id =
        CASE WHEN page_id <> first THEN first END AS refers_to
 FROM b JOIN named USING (d)"""
 
-ORACLES: dict[str, str] = {"op3_chat_format": _OP3, "op4_quality_rules": _OP4, "op5_source_mix": _OP5, "op8_jump_shards": _OP8, "op10_warc": _OP10}
+ORACLES: dict[str, str] = {"op3_chat_format": _OP3, "op4_quality_rules": _OP4, "op5_source_mix": _OP5, "op6_line_dedup": _OP6, "op8_jump_shards": _OP8, "op10_warc": _OP10}
