@@ -206,19 +206,29 @@ def meeting_classes(docs: DataFrame, parts: int, n: int, percent: int) -> DataFr
         yield from packer.flush()
         release()
 
+    counts = ("<u8", "<u4", "<u4")
+
     def meet(batches):
+        packer = _Packer(parts, counts)
         for _, (t, c, k) in _unpack(batches, kinds):
             order, starts, ends = _runs(t, c)
             order = order[_within(starts, ends, len(order))]
             found, at, times = np.unique(c[order], return_index=True, return_counts=True)
-            for a in range(0, len(found), 100_000):
-                z = slice(a, a + 100_000)
-                yield pa.RecordBatch.from_pydict({"class": found[z], "n": times[z].astype(np.int64), "k": k[order][at[z]].astype(np.int64)})
+            yield from packer.add(found.view(np.uint64), times, k[order][at])
+        yield from packer.flush()
+        release()
+
+    def total(batches):
+        for _, (c, n, k) in _unpack(batches, counts):
+            found, at, inverse = np.unique(c, return_index=True, return_inverse=True)
+            enough = found[np.bincount(inverse, n, len(found)) >= k[at]].view(np.int64)
+            for i in range(0, len(enough), 100_000):
+                yield pa.RecordBatch.from_pydict({"class": enough[i : i + 100_000]})
         release()
 
     packed = _texts(docs).mapInArrow(deal, _packed_schema(kinds))
-    met = _by_part(packed, parts).mapInArrow(meet, "class bigint, n bigint, k bigint")
-    return met.groupBy("class").agg(F.sum("n").alias("n"), F.min("k").alias("k")).where("n >= k").select("class")
+    met = _by_part(packed, parts).mapInArrow(meet, _packed_schema(counts))
+    return _by_part(met, parts).mapInArrow(total, "class bigint")
 
 
 def _small(df: DataFrame) -> DataFrame:
