@@ -148,7 +148,9 @@ def judge(docs: DataFrame, rules: tuple[Rule, ...] = RULES) -> DataFrame:
 
 def keep_good(docs: DataFrame, rules: tuple[Rule, ...] = RULES) -> DataFrame:
     """The rows of docs that every rule lets pass, with the columns of docs."""
-    v = verdict(rules)["kept"]
-    m = measures(docs)
-    inner = m.select(*[F.col(c).alias(f"_c{i}") for i, c in enumerate(docs.columns)], "_m.*")
-    return inner.where(v).select(*[F.col(f"_c{i}").alias(c) for i, c in enumerate(docs.columns)])
+    # the row number keeps the filter above the measures: pushed below, each
+    # use of a word list would be put in the place of its name
+    m = measures(docs).withColumn("_row", F.monotonically_increasing_id())
+    columns = [F.col(c).alias(f"_c{i}") for i, c in enumerate(docs.columns)]
+    inner = m.select(*columns, "_row", "_m.*")
+    return inner.where(verdict(rules)["kept"] & (F.col("_row") >= 0)).select(*[F.col(f"_c{i}").alias(c) for i, c in enumerate(docs.columns)])
