@@ -1,6 +1,6 @@
 """Line deduplication by an exact set-similarity join (DataFrame functions only).
 
-A line's tokens are its shingles of five words (A-Z as a-z), of a shorter line
+A line's tokens are its shingles of five words in lower case, of a shorter line
 the whole; two lines match when the Jaccard similarity of their sets is
 `percent` or more. A line goes if any earlier line, by document and place,
 matches it. Lines without words always stay.
@@ -27,22 +27,21 @@ carried by `drop_lines` and not read.
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .shared import keep
+from .shared import keep, plain_spaces
 
 SHINGLE, PERCENT = 5, 80
 #: Classes under one token up to which all pairs are candidates at once.
 SMALL_TOKEN = 16
 BROADCAST_ROWS = 1_000_000
-_UPPER, _LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 
 
 def _plain(line: Column) -> Column:
     """A line's words in lower case, one space between."""
-    low = F.translate(line, _UPPER + "\t\x0b\x0c\r", _LOWER + "    ")
-    return F.array_join(F.array_remove(F.split(low, " "), ""), " ")
+    low = F.trim(plain_spaces(F.lower(line)))
+    return F.when(F.contains(low, F.lit("  ")), F.regexp_replace(low, " +", " ")).otherwise(low)
 
 
 def _order(doc_id: Column, place: Column) -> Column:
@@ -95,12 +94,14 @@ def matched_classes(docs: DataFrame, percent: int = PERCENT) -> tuple[DataFrame,
     at = _order(F.col("doc_id"), F.col("place"))
     known = keep(spark_lines.groupBy("key").agg(F.min(at).alias("first"), F.count(F.lit(1)).alias("times")), "line-classes")
 
-    t = spark_lines.select("key", _tokens(F.col("plain")).alias("t"))
-    n = F.size("t")
-    dealt = t.select("key", F.explode(F.slice("t", F.lit(1), _prefix(n, percent))).alias("token"))
-    dealt = dealt.repartition("token")  # one exchange for both readers below
-    shared = dealt.groupBy("token").agg(F.min("key").alias("a"), F.max("key").alias("b")).where("a <> b").select("token")
-    wanted = keep(dealt.join(shared, "token", "left_semi").select("key").distinct(), "line-meeting")
+    # a 64-bit hash of the key does here: what it confuses is a token less
+    t = spark_lines.select(F.xxhash64("key").alias("k"), _tokens(F.col("plain")).alias("t"))
+    dealt = t.select("k", F.explode(F.slice("t", F.lit(1), _prefix(F.size("t"), percent))).alias("token"))
+    # one exchange and one sort; a token's rows spill, and are not held
+    of = Window.partitionBy("token")
+    met = dealt.select("k", F.min("k").over(of).alias("a"), F.max("k").over(of).alias("b")).where("a <> b")
+    meeting = keep(met.select("k").distinct(), "line-meeting")
+    wanted = known.select("key", F.xxhash64("key").alias("k")).join(meeting, "k").select("key")
 
     chosen = known.join(wanted, "key").select("key", "first")
     chosen = keep(chosen, "line-chosen")

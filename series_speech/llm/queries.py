@@ -193,9 +193,8 @@ g AS (SELECT conv_id, count(*) AS n_turns, string_agg(role || chr(10) || text ||
       FROM c GROUP BY conv_id)
 SELECT conv_id, n_turns, sha256(whole) AS turns_sha256, length(learnt)::BIGINT AS loss_chars, sha256(learnt) AS loss_sha256, formatted_chars::BIGINT AS formatted_chars FROM g"""
 
-_LETTERS = "'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'"
 _OP6 = f"""WITH raw AS (SELECT doc_id, text, unnest(string_split(text, chr(10))) AS line, generate_subscripts(string_split(text, chr(10)), 1) - 1 AS place FROM documents WHERE text IS NOT NULL),
-worded AS (SELECT doc_id, place, line, {_WORDS.format(t=f"translate(line, {_LETTERS})")} AS ws FROM raw),
+worded AS (SELECT doc_id, place, line, {_WORDS.format(t="lower(line)")} AS ws FROM raw),
 l AS (SELECT doc_id, place, array_to_string(ws, ' ') AS k, ws FROM worded WHERE len(ws) > 0),
 numbered AS (SELECT *, row_number() OVER (PARTITION BY k ORDER BY doc_id NULLS FIRST, place) AS nth FROM l),
 classes AS (SELECT k, ws, doc_id, place FROM numbered WHERE nth = 1),

@@ -6,8 +6,10 @@ cuts its lineage: a lost executor costs no more than the tasks it was running.
 
 from __future__ import annotations
 
+import contextlib
 import tempfile
 import uuid
+from collections.abc import Iterator
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -44,10 +46,29 @@ def keep(df: DataFrame, name: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+def plain_spaces(text: Column) -> Column:
+    """text with a space for each of the other five ASCII spaces. The slow
+    character map is used only where there is one besides line ends."""
+    lines = F.replace(text, F.lit("\n"), F.lit(" "))
+    return F.when(text.rlike("[\\x09\\x0B-\\x0D]"), F.translate(text, "\t\n\x0b\x0c\r", "     ")).otherwise(lines)
+
+
 def words(text: Column) -> Column:
     """The runs of characters other than the six ASCII spaces; none for null."""
-    plain = F.translate(F.coalesce(text, F.lit("")), "\t\n\x0b\x0c\r", "     ")
-    return F.array_remove(F.split(plain, " "), "")
+    return F.array_remove(F.split(plain_spaces(F.coalesce(text, F.lit(""))), " "), "")
+
+
+@contextlib.contextmanager
+def small_batches(spark: SparkSession, rows: int = 1000) -> Iterator[None]:
+    """Inside, Arrow batches hold so many rows at most: texts and packed sets
+    are large, and a batch is held by the engine and by Python at once."""
+    name = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    before = spark.conf.get(name)
+    spark.conf.set(name, str(rows))
+    try:
+        yield
+    finally:
+        spark.conf.set(name, before)
 
 
 def local_rank(df: DataFrame, group: str, order: list, name: str, out: str) -> DataFrame:
