@@ -47,7 +47,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .hashing import mix, release, shingle_set, text_batches, word_hashes
-from .shared import keep
+from .shared import keep, small_batches
 
 SHINGLE, PERCENT = 5, 80
 GROUP = 64
@@ -491,6 +491,11 @@ def _members(buckets: DataFrame) -> DataFrame:
 
 def similarity_components(docs: DataFrame, n: int = SHINGLE, percent: int = PERCENT) -> DataFrame:
     """(doc_id, n_shingles, component_id) for each row of docs."""
+    with small_batches(docs.sparkSession):
+        return _components(docs, n, percent)
+
+
+def _components(docs: DataFrame, n: int, percent: int) -> DataFrame:
     spark = docs.sparkSession
     classes = keep(document_classes(docs, n), "ngram-classes")
     length = F.col("n_shingles")
