@@ -20,7 +20,7 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .shared import words
+from .shared import plain_spaces, words
 
 #: Frequent function words of English, German, French and Spanish.
 STOP_WORDS = (
@@ -110,14 +110,13 @@ def measures(df: DataFrame, text: str = "text", out: str = "_m") -> DataFrame:
     """df with a struct of the measures of its text."""
     whole = F.coalesce(F.col(text), F.lit(""))
     stop = sorted(set(STOP_WORDS))
-    step1 = df.withColumns({"_w": words(F.col(text)), "_l": F.filter(F.split(whole, "\n"), lambda x: F.length(F.translate(x, " \t\x0b\x0c\r", "")) > 0)})
+    step1 = df.withColumns({"_w": words(F.col(text)), "_l": F.filter(F.split(whole, "\n"), lambda x: F.trim(plain_spaces(x)) != "")})
     window = lambda x, i: F.xxhash64(x, F.get(F.col("_w"), i + 1), F.get(F.col("_w"), i + 2))
     hashes = F.when(F.size("_w") < 3, F.array().cast("array<bigint>")).otherwise(F.transform(F.slice("_w", 1, F.greatest(F.size("_w") - 2, F.lit(0))), window))
     step2 = step1.withColumn("_h", hashes)
-    bare = F.translate(whole, " \t\n\x0b\x0c\r", "")
     m = {
         "n_words": F.size("_w"),
-        "word_chars": F.length(bare),
+        "word_chars": F.length(F.replace(plain_spaces(whole), F.lit(" "), F.lit(""))),
         "n_symbols": F.length(whole) - F.length(F.translate(whole, "#*$%&|<>", "")),
         "n_dup_lines": F.size("_l") - F.size(F.array_distinct("_l")),
         "n_repeat_words": _repeat_words(F.col("_w"), F.col("_h")),
