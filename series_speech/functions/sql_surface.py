@@ -8,6 +8,7 @@ import numpy as np
 import pandas as pd
 from pyspark.sql import SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from ..model import Config, Preferences, micros
 from ..operators import atoms
@@ -17,13 +18,13 @@ from . import numbers
 from .patterns import LIBRARY
 
 
-@F.pandas_udf("string")
+@F.pandas_udf(T.StringType())
 def spoken_number(values: pd.Series) -> pd.Series:
     """A number in words; for a short list of values words_col is quicker."""
     return values.map(lambda x: None if pd.isna(x) else numbers.words(float(x)))
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(T.DoubleType())
 def lattice_level(values: pd.Series) -> float:
     """The value quick to say that is nearest to a group's mean."""
     x = values.dropna().to_numpy()
