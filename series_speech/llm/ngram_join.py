@@ -538,7 +538,7 @@ def keep_first(docs: DataFrame, n: int = SHINGLE, percent: int = PERCENT) -> Dat
     repeated rows with one identifier one stays."""
     found = keep(similarity_components(docs, n, percent), "ngram-result")
     gone = found.where(F.col("doc_id") != F.col("component_id")).select(F.col("doc_id").alias("_gone")).distinct()
-    out = docs.join(gone, docs["doc_id"] == F.col("_gone"), "left_anti")
+    out = docs.join(_small(keep(gone, "ngram-gone")), docs["doc_id"] == F.col("_gone"), "left_anti")
     if found.groupBy("doc_id").count().where("count > 1").limit(1).count():
         out = out.dropDuplicates(["doc_id", "text"])
     return out

@@ -26,6 +26,8 @@ from pyspark.sql import functions as F
 from .shared import keep, words
 
 CELL_BITS = 12
+#: Rows of a plan (identifier and count) that may be broadcast.
+BROADCAST_ROWS = 1_000_000
 #: Bits of the seeded hash, 15 hexadecimal digits.
 HASH_BITS = 60
 
@@ -120,8 +122,16 @@ def mix_plan(docs: DataFrame, weights: Sequence[float] | DataFrame, max_epochs:
 
 
 def mix_stage(docs: DataFrame, weights: Sequence[float] | DataFrame, max_epochs: int = 3, seed: int = 17) -> DataFrame:
-    """docs, each row as many times as the mix takes it."""
-    plan = mix_plan(docs, weights, max_epochs, seed).where(F.col("repeats") > 0)
+    """docs, each row as many times as the mix takes it. Texts move only if the
+    plan is too large to be sent to them, or identifiers repeat."""
+    plan = keep(mix_plan(docs, weights, max_epochs, seed), "mix-plan")
+    each = F.explode(F.sequence(F.lit(1), F.col("repeats").cast("int")))
+    if plan.groupBy("doc_id").count().where("count > 1").limit(1).count() == 0:
+        taken = plan.where(F.col("repeats") > 0).select(F.col("doc_id").alias("_d"), "repeats")
+        taken = F.broadcast(taken) if taken.count() <= BROADCAST_ROWS else taken
+        both = docs.join(taken, docs["doc_id"].eqNullSafe(F.col("_d")))
+        return both.select(*[docs[c] for c in docs.columns], each.alias("_copy")).drop("_copy")
+    plan = plan.where(F.col("repeats") > 0)
     # rows with equal identifier, source and size are dealt to each other in turn
     key = ["doc_id", "source", "size"]
     turn = Window.partitionBy(*key)
@@ -132,5 +142,4 @@ def mix_stage(docs: DataFrame, weights: Sequence[float] | DataFrame, max_epochs:
     p = plan.select(F.col("doc_id").alias("_d"), F.col("source").alias("_s"), F.col("size").alias("_n"), "_turn", "repeats")
     same = sized["doc_id"].eqNullSafe(p["_d"]) & sized["source"].eqNullSafe(p["_s"]) & (sized["_size"] == p["_n"]) & (sized["_place"] == p["_turn"])
     taken = sized.join(p, same)
-    each = F.explode(F.sequence(F.lit(1), F.col("repeats").cast("int")))
     return taken.select(*[taken[c] for c in docs.columns], each.alias("_copy")).drop("_copy")
