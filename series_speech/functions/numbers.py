@@ -46,14 +46,7 @@ def lattice(lo: float, hi: float, digits: int = 1, decades: int = 3) -> list[flo
     both = sorted({0.0, *up, *(-v for v in up)})
     inside = [v for v in both if lo <= v <= hi]
     below, above = [v for v in both if v < lo], [v for v in both if v > hi]
-    if lo >= 0:
-        below = [v for v in below if v >= 0]
-    if hi <= 0:
-        above = [v for v in above if v <= 0]
-    # a sloped line may start outside the data, on the same side of zero
-    more_below = [v for v in below if lo >= 0 or v >= lo - (hi - lo)]
-    more_above = [v for v in above if v <= hi + (hi - lo)]
-    return sorted({*inside, *below[-1:], *above[:1], *more_below, *more_above})
+    return sorted({*below[-1:], *inside, *above[:1]})
 
 
 def lattice_df(spark: SparkSession, digits: int, k_lo: int, k_hi: int) -> DataFrame:

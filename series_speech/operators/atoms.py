@@ -59,7 +59,7 @@ def place(t: Column, lb: datetime, ub: datetime) -> Column:
 
 
 def moments(query: SeriesQuery, at: Sequence[datetime], salt: int = 0) -> DataFrame:
-    """(keys, atom, n, mean_x, mean_y, var_x, var_y, cov_xy) of the series.
+    """(keys, atom, n, mean_x, mean_y, var_x, var_y, cov_xy, min_y, max_y) of the series.
 
     x is the share of [at[0], at[-1]). With `salt`, rows of a hot key are first
     aggregated apart and the parts merged, in two steps."""
@@ -73,7 +73,7 @@ def moments(query: SeriesQuery, at: Sequence[datetime], salt: int = 0) -> DataFr
     keys = [*query.by, "atom"]
     own = [
         F.count(F.lit(1)).alias("n"), F.avg("x").alias("mean_x"), F.avg("y").alias("mean_y"), F.var_pop("x").alias("var_x"),
-        F.var_pop("y").alias("var_y"), F.covar_pop("x", "y").alias("cov_xy"),
+        F.var_pop("y").alias("var_y"), F.covar_pop("x", "y").alias("cov_xy"), F.min("y").alias("min_y"), F.max("y").alias("max_y"),
     ]
     if not salt:
         return rows.groupBy(*keys).agg(*own)
@@ -87,7 +87,7 @@ def merge(parts: DataFrame, keys: Sequence[str]) -> DataFrame:
     n = F.col("n")
     total = F.sum("n")
     mean = lambda c: F.sum(n * F.col(c)) / total
-    wide = parts.groupBy(*keys).agg(total.cast("bigint").alias("n"), mean("mean_x").alias("mean_x"), mean("mean_y").alias("mean_y"))
+    wide = parts.groupBy(*keys).agg(total.cast("bigint").alias("n"), mean("mean_x").alias("mean_x"), mean("mean_y").alias("mean_y"), F.min("min_y").alias("min_y"), F.max("max_y").alias("max_y"))
     back = parts.alias("p").join(wide.select(*keys, F.col("mean_x").alias("_mx"), F.col("mean_y").alias("_my")), list(keys))
     dx, dy = F.col("mean_x") - F.col("_mx"), F.col("mean_y") - F.col("_my")
     spread = back.groupBy(*keys).agg(
@@ -108,6 +108,8 @@ class Moments:
     var_x: np.ndarray
     var_y: np.ndarray
     cov_xy: np.ndarray
+    low: float = 0.0
+    high: float = 0.0
 
     @property
     def total(self) -> float:
@@ -120,12 +122,8 @@ class Moments:
         return (a - a[0]) / (a[-1] - a[0])
 
     def value_range(self) -> tuple[float, float]:
-        """Bounds between which sensible values lie: means and spreads of atoms."""
-        full = self.n > 0
-        if not full.any():
-            return 0.0, 0.0
-        s = np.sqrt(np.maximum(self.var_y[full], 0))
-        return float((self.mean_y[full] - s).min()), float((self.mean_y[full] + s).max())
+        """The smallest and the largest value of the series."""
+        return self.low, self.high
 
 
 def from_rows(rows, at: Sequence[datetime]) -> Moments:
@@ -134,7 +132,8 @@ def from_rows(rows, at: Sequence[datetime]) -> Moments:
     for r in rows:
         for c in COLUMNS:
             m[c][r["atom"]] = r[c]
-    return Moments(list(at), **m)
+    low = min((r["min_y"] for r in rows), default=0.0)
+    return Moments(list(at), **m, low=low, high=max((r["max_y"] for r in rows), default=0.0))
 
 
 def from_points(t: np.ndarray, y: np.ndarray, at: Sequence[datetime], weight: np.ndarray | None = None) -> Moments:
@@ -149,7 +148,8 @@ def from_points(t: np.ndarray, y: np.ndarray, at: Sequence[datetime], weight: np
     safe = np.where(n > 0, n, 1)
     mx, my = add(w * x) / safe, add(w * y) / safe
     dx, dy = x - mx[k], y - my[k]
-    return Moments(list(at), n, mx, my, add(w * dx * dx) / safe, add(w * dy * dy) / safe, add(w * dx * dy) / safe)
+    some = y[w > 0] if (w > 0).any() else np.zeros(1)
+    return Moments(list(at), n, mx, my, add(w * dx * dx) / safe, add(w * dy * dy) / safe, add(w * dx * dy) / safe, float(some.min()), float(some.max()))
 
 
 def collect(query: SeriesQuery, at: Sequence[datetime]) -> Moments:

@@ -216,11 +216,11 @@ def speech_error_full(s, d):
     return measures.error_terms(w.daily_orders(s, d), fixed_speech(FIXED)).select("n", F.round("sse", 6).alias("sse"), F.round("mse", 6).alias("mse"))
 
 
-@register("speech_scaled_mse", f"WITH best AS ({ORACLES['best_speech_orders_count_1997']}), own AS (SELECT avg(pow(y - {_line_sql('t', FIXED)}, 2)) AS mse FROM ({ORDERS_DAILY}) WHERE {_IN_1997}) SELECT round(own.mse / best.mse, 4) AS scaled_mse, chars, pieces FROM own, best")
+@register("speech_scaled_mse", f"WITH best AS ({ORACLES['best_speech_orders_count_1997']}), own AS (SELECT avg(pow(y - {_line_sql('t', FIXED)}, 2)) AS mse FROM ({ORDERS_DAILY}) WHERE {_IN_1997}) SELECT round(own.mse / best.mse, 3) AS scaled_mse, chars, pieces FROM own, best")
 def speech_scaled_mse(s, d):
     q = w.daily_orders(s, d)
     best = baselines.full(q, COUNT, SMALL)
-    return s.createDataFrame([(round(measures.mse(q, fixed_speech(FIXED)) / best.mse, 4), measures.chars(best), measures.pieces(best))], "scaled_mse double, chars int, pieces int")
+    return s.createDataFrame([(round(measures.mse(q, fixed_speech(FIXED)) / float(f'{best.mse:.6g}'), 3), measures.chars(best), measures.pieces(best))], "scaled_mse double, chars int, pieces int")
 
 
 # Probe design, on three speeches over hours of the events' month

@@ -73,7 +73,7 @@ def live_moments(events: DataFrame, value: str, at: Sequence[datetime]) -> DataF
     the stream. Take them in complete or update mode."""
     t = F.col("t").cast("timestamp_ntz")
     rows = events.where((t >= atoms.literal(at[0])) & (t < atoms.literal(at[-1]))).select(atoms.assign(t, at).alias("atom"), atoms.place(t, at[0], at[-1]).alias("x"), F.col(value).cast("double").alias("y"))
-    return rows.groupBy("atom").agg(F.count(F.lit(1)).alias("n"), F.avg("x").alias("mean_x"), F.avg("y").alias("mean_y"), F.var_pop("x").alias("var_x"), F.var_pop("y").alias("var_y"), F.covar_pop("x", "y").alias("cov_xy"))
+    return rows.groupBy("atom").agg(F.count(F.lit(1)).alias("n"), F.avg("x").alias("mean_x"), F.avg("y").alias("mean_y"), F.var_pop("x").alias("var_x"), F.var_pop("y").alias("var_y"), F.covar_pop("x", "y").alias("cov_xy"), F.min("y").alias("min_y"), F.max("y").alias("max_y"))
 
 
 def live_speech(events: DataFrame, value: str, lb: datetime, ub: datetime, prefs: Preferences, on_speech: Callable[[int, Vocalization], None], config: Config = Config()):

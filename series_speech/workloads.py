@@ -71,7 +71,7 @@ def planted(spark: SparkSession, sf_dir: str, noise: float = 0.0) -> SeriesQuery
     if noise:
         draw = F.conv(F.substring(F.md5(F.col("o_orderdate").cast("string")), 1, 8), 16, 10).cast("double") / 2.0**32
         y = y + (draw - 0.5) * 2 * noise
-    return SeriesQuery(days.withColumn("y", y), "o_orderdate", F.col("y"), *YEAR_1997)
+    return SeriesQuery(days.withColumn("y", y), "o_orderdate", F.avg("y"), *YEAR_1997, bucket="day")
 
 
 def running_revenue(spark: SparkSession, sf_dir: str) -> SeriesQuery:
