@@ -105,14 +105,19 @@ def matched_classes(docs: DataFrame, percent: int = PERCENT) -> tuple[DataFrame,
 
     chosen = known.join(wanted, "key").select("key", "first")
     chosen = keep(chosen, "line-chosen")
-    again = spark_lines.join(_broadcast_if_small(chosen), "key").where(at == F.col("first")).dropDuplicates(["key"])
+    again = spark_lines.join(_broadcast_if_small(chosen), "key").where(at == F.col("first"))
+    if docs.groupBy("doc_id").count().where("count > 1").limit(1).count():
+        again = again.dropDuplicates(["key"])
     sets = keep(again.select("key", "first", _tokens(F.col("plain")).alias("t")), "line-sets")
 
+    # tokens are counted where they meet; those of one class alone are the
+    # rarest, so only their number matters for the places of the others
     rows = sets.select("key", "first", F.size("t").alias("n"), F.explode("t").alias("token"))
-    counts = rows.groupBy("token").agg(F.count(F.lit(1)).alias("df"), F.min("first").alias("earliest"))
-    ranked = rows.join(counts, "token").groupBy("key", "first", "n").agg(F.array_sort(F.collect_list(F.struct("df", "token", "earliest"))).alias("s"))  # a line's tokens
-    spread = ranked.select("key", "first", "n", F.posexplode(F.slice("s", F.lit(1), _prefix(F.col("n"), percent))).alias("i", "x"))
-    posted = keep(spread.select("key", "first", "n", (F.col("i") + 1).alias("i"), "x.token", "x.df", "x.earliest").where("df > 1"), "line-postings")
+    counted = rows.select("*", F.count(F.lit(1)).over(of).alias("df"), F.min("first").over(of).alias("earliest")).where("df > 1")
+    ranked = counted.groupBy("key", "first", "n").agg(F.array_sort(F.collect_list(F.struct("df", "token", "earliest"))).alias("s"))  # a line's tokens
+    lone = F.col("n") - F.size("s")
+    spread = ranked.select("key", "first", "n", lone.alias("lone"), F.posexplode(F.slice("s", F.lit(1), F.greatest(_prefix(F.col("n"), percent) - lone, F.lit(0)))).alias("i", "x"))
+    posted = keep(spread.select("key", "first", "n", (F.col("lone") + F.col("i") + 1).alias("i"), "x.token", "x.df", "x.earliest"), "line-postings")
 
     def pairs(left: DataFrame, right: DataFrame) -> DataFrame:
         a = left.select("token", F.col("key").alias("a"), F.col("first").alias("fa"), F.col("n").alias("na"), F.col("i").alias("ia"))
