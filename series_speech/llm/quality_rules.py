@@ -127,7 +127,10 @@ def measures(df: DataFrame, text: str = "text", out: str = "_m") -> DataFrame:
         "n_bullet_lines": F.size(F.filter("_l", lambda x: F.ltrim(x).startswith("- ") | F.ltrim(x).startswith("* ") | F.ltrim(x).startswith("•"))),
         "n_ellipsis_lines": F.size(F.filter("_l", lambda x: F.rtrim(x).endswith("...") | F.rtrim(x).endswith("…"))),
     }
-    return step2.select(*df.columns, F.struct(*[v.cast("bigint").alias(k) for k, v in m.items()]).alias(out))
+    all_ = F.struct(*[v.cast("bigint").alias(k) for k, v in m.items()])
+    # the row number keeps filters above the measures: pushed below, the word
+    # list would be put in the place of its name, and split again for each word
+    return step2.select(*df.columns, F.when(F.monotonically_increasing_id() >= 0, all_).alias(out))
 
 
 def verdict(rules: tuple[Rule, ...] = RULES) -> dict[str, Column]:
@@ -147,9 +150,7 @@ def judge(docs: DataFrame, rules: tuple[Rule, ...] = RULES) -> DataFrame:
 
 def keep_good(docs: DataFrame, rules: tuple[Rule, ...] = RULES) -> DataFrame:
     """The rows of docs that every rule lets pass, with the columns of docs."""
-    # the row number keeps the filter above the measures: pushed below, each
-    # use of a word list would be put in the place of its name
-    m = measures(docs).withColumn("_row", F.monotonically_increasing_id())
+    m = measures(docs)
     columns = [F.col(c).alias(f"_c{i}") for i, c in enumerate(docs.columns)]
-    inner = m.select(*columns, "_row", "_m.*")
-    return inner.where(verdict(rules)["kept"] & (F.col("_row") >= 0)).select(*[F.col(f"_c{i}").alias(c) for i, c in enumerate(docs.columns)])
+    inner = m.select(*columns, "_m.*")
+    return inner.where(verdict(rules)["kept"]).select(*[F.col(f"_c{i}").alias(c) for i, c in enumerate(docs.columns)])
