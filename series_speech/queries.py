@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import tempfile
+import uuid
 from collections.abc import Callable
 from dataclasses import replace
 from datetime import datetime, timedelta
@@ -18,6 +20,7 @@ from .operators import atoms, baselines, batch, bootstrap, design, measures, pla
 from .operators.fit import Fitter
 from .operators.loop import vocalize
 from .plans import grid as times
+from .sources import formats
 from .speech_sql import cuts_sql, front_sql, moments_sql, pieces_sql, speech_sql
 from .streaming import live
 
@@ -571,6 +574,45 @@ def counts_with_absent_days(s, d):
     return replace(w.daily_orders(s, d), fill="zero").points()
 
 
+def _scratch(s: SparkSession, name: str) -> str:
+    base = s.conf.get("spark.checkpoint.dir", None) or f"file://{tempfile.gettempdir()}"
+    return f"{base}/{name}-{uuid.uuid4().hex[:12]}"
+
+
+for _fmt in formats.FORMATS:
+
+    def _through(s, d, fmt=_fmt):
+        path = _scratch(s, f"series-{fmt}")
+        formats.write_series(w.daily_orders(s, d).points(), path, fmt)
+        return formats.read_series(s, path, fmt)
+
+    register(f"series_through_{_fmt}", f"SELECT * FROM ({ORDERS_DAILY}) WHERE {_IN_1997}")(_through)
+
+
+@register("uniform_rows_sample")
+def uniform_rows_sample(s, d):
+    return baselines.by_rows(w.event_ticks(s, d), 0.05, 3)
+
+
+@register("pieces_of_every_length")
+def pieces_of_every_length(s, d):
+    """For each range of cells and shape all instances that are best for their length."""
+    m = atoms.collect(w.daily_orders(s, d), CUTS_1997)
+    return planner.singles_df(s, Fitter(m, GRID_1997, "month", LIBRARY, COUNT, replace(SMALL, keep="pareto")))
+
+
+@register("read_out_with_times")
+def read_out_with_times(s, d):
+    monthly = replace(w.order_prices(s, d), value=F.avg("o_totalprice"), bucket="month")
+    rows = [(n, k, t, renderings.read_out(monthly, n, Preferences(digits=k), t)) for n in (3, 6) for k in (1, 2) for t in (False, True)]
+    return s.createDataFrame(rows, "items int, digits int, with_times boolean, text string")
+
+
+@register("stream_interval_join", "SELECT a.event_id AS viewed, b.event_id AS clicked FROM events a JOIN events b ON a.user_id = b.user_id AND a.event_type = 'view' AND b.event_type = 'click' AND b.ts >= a.ts AND b.ts <= a.ts + INTERVAL 12 HOUR")
+def stream_interval_join(s, d):
+    return live.drain(live.followed(_stream(s, d), _stream(s, d), "user_id", "view", "click", "12 hours"), "append")
+
+
 QUERIES |= GENERIC
 ORACLES |= GENERIC_SQL
 __all__ = ["ORACLES", "QUERIES", "cuts_sql"]

@@ -68,6 +68,15 @@ def enrich(events: DataFrame, static: DataFrame, on: str, key: str) -> DataFrame
     return events.join(static, events[on] == static[key])
 
 
+def followed(a: DataFrame, b: DataFrame, key: str, first: str, second: str, within: str) -> DataFrame:
+    """Pairs of events of one key, the second kind after the first within a
+    time. Both sides have watermarks, so state is dropped when it is too old."""
+    x = a.where(F.col("event_type") == first).select(F.col(key).alias("k1"), F.col("t").alias("t1"), F.col("event_id").alias("viewed"))
+    y = b.where(F.col("event_type") == second).select(F.col(key).alias("k2"), F.col("t").alias("t2"), F.col("event_id").alias("clicked"))
+    near = F.expr(f"k1 = k2 AND t2 >= t1 AND t2 <= t1 + INTERVAL {within}")
+    return x.join(y, near).select("viewed", "clicked")
+
+
 def live_moments(events: DataFrame, value: str, at: Sequence[datetime]) -> DataFrame:
     """Moments by atom as running state: as many rows as atoms, however long
     the stream. Take them in complete or update mode."""
