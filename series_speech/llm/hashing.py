@@ -137,6 +137,7 @@ def text_batches(batches: Iterable[pa.RecordBatch], at_once: int = CHUNK) -> Ite
     ids: list = []
     texts: list[bytes] = []
     held = 0
+    raw = None
     for b in batches:
         raw = b.column(1).cast(pa.binary())
         for i in range(b.num_rows):
@@ -146,6 +147,9 @@ def text_batches(batches: Iterable[pa.RecordBatch], at_once: int = CHUNK) -> Ite
             if held >= at_once:
                 yield ids, texts
                 ids, texts, held = [], [], 0
+    b = raw = None
     if ids:
         yield ids, texts
+    ids, texts = [], []
+    _powers.clear()
     release()
