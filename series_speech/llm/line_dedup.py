@@ -7,8 +7,9 @@ matches it. Lines without words always stay.
 
 1. Lines with the same words are one class, known by a 128-bit hash and by its
    first occurrence; later occurrences go.
-2. Each class deals out a prefix of its set under one order of all tokens. Only
-   classes that meet another one there can match; most of a corpus ends here.
+2. Each class deals out a prefix of its set under one order of all tokens, long
+   enough to share several tokens with any match. Only classes in which that
+   many tokens meet another class can match; most of a corpus ends here.
 3. For those left, tokens are counted and ordered by rarity. Classes that share
    a token of their prefixes are candidates if their lengths allow the
    similarity and the tokens before and after the shared one could suffice
@@ -73,6 +74,11 @@ def _prefix(n: Column, percent: int) -> Column:
     return (n - F.floor((n * percent + 99) / 100) + 1).cast("int")
 
 
+def _several(n: Column, percent: int) -> Column:
+    """Tokens that prefixes longer by this less one share at least."""
+    return F.greatest(F.lit(1), F.floor(_prefix(n, percent) / 2)).cast("int")
+
+
 def _fits(a: Column, b: Column, percent: int) -> Column:
     return F.least(a, b) * 100 >= F.greatest(a, b) * percent
 
@@ -96,10 +102,14 @@ def matched_classes(docs: DataFrame, percent: int = PERCENT) -> tuple[DataFrame,
 
     # a 64-bit hash of the key does here: what it confuses is a token less
     t = spark_lines.select(F.xxhash64("key").alias("k"), _tokens(F.col("plain")).alias("t"))
-    dealt = t.select("k", F.explode(F.slice("t", F.lit(1), _prefix(F.size("t"), percent))).alias("token"))
+    n = F.size("t")
+    dealt = t.select("k", n.alias("n"), F.explode(F.slice("t", F.lit(1), _prefix(n, percent) + _several(n, percent) - 1)).alias("token"))
     # one exchange and one sort; a token's rows spill, and are not held
     of = Window.partitionBy("token")
-    met = dealt.select("k", F.min("k").over(of).alias("a"), F.max("k").over(of).alias("b")).where("a <> b")
+    met = dealt.select("k", "n", F.min("k").over(of).alias("a"), F.max("k").over(of).alias("b")).where("a <> b")
+    # a partner of least size asks for the fewest common tokens
+    fewest = _several(F.floor((F.col("n") * percent + 99) / 100), percent)
+    met = met.groupBy("k", "n").agg(F.count(F.lit(1)).alias("met")).where(F.col("met") >= fewest)
     meeting = keep(met.select("k").distinct(), "line-meeting")
     wanted = known.select("key", F.xxhash64("key").alias("k")).join(meeting, "k").select("key")
 
