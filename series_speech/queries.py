@@ -403,7 +403,7 @@ def designed_sample_speech(s, d):
 
 @register("experiment_samplers_ticks")
 def experiment_samplers_ticks(s, d):
-    runs = w.compare_samplers(s, w.planted(s, d, 60.0), (1, 4), 2)
+    runs = w.compare_samplers(s, w.planted(s, d, 60.0), (1, 8), 3)
     return measures.summary(runs, ["sampler", "iterations"], ["scaled_mse", "probes", "rows"])
 
 
@@ -425,7 +425,7 @@ def experiment_tuning(s, d):
 
 @register("experiment_approximation")
 def experiment_approximation(s, d):
-    runs = w.against_approximation(s, [w.planted(s, d, 60.0)], 1)
+    runs = w.against_approximation(s, [w.planted(s, d, 60.0)], 3, config=Config(max_iterations=8))
     return measures.summary(runs.withColumn("violated", F.col("violated").cast("int")), ["data"], ["planner_mse", "pla_mse", "violated"])
 
 
