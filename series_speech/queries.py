@@ -2,8 +2,6 @@
 
 from __future__ import annotations
 
-import tempfile
-import uuid
 from collections.abc import Callable
 from dataclasses import replace
 from datetime import datetime, timedelta
@@ -21,6 +19,7 @@ from .operators.fit import Fitter
 from .operators.loop import vocalize
 from .plans import grid as times
 from .sources import formats
+from .sources.scratch import scratch_path
 from .speech_sql import cuts_sql, front_sql, moments_sql, pieces_sql, speech_sql
 from .streaming import live
 
@@ -574,15 +573,10 @@ def counts_with_absent_days(s, d):
     return replace(w.daily_orders(s, d), fill="zero").points()
 
 
-def _scratch(s: SparkSession, name: str) -> str:
-    base = s.conf.get("spark.checkpoint.dir", None) or f"file://{tempfile.gettempdir()}"
-    return f"{base}/{name}-{uuid.uuid4().hex[:12]}"
-
-
 for _fmt in formats.FORMATS:
 
     def _through(s, d, fmt=_fmt):
-        path = _scratch(s, f"series-{fmt}")
+        path = scratch_path(s, f"series-{fmt}")
         formats.write_series(w.daily_orders(s, d).points(), path, fmt)
         return formats.read_series(s, path, fmt)
 

@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import tempfile
 import uuid
 from collections.abc import Callable, Iterator, Sequence
 from datetime import datetime
@@ -17,6 +16,7 @@ from ..model import Config, Preferences, Vocalization
 from ..operators import atoms
 from ..operators.planner import plan
 from ..plans.grid import time_grid
+from ..sources.scratch import scratch_path
 
 
 def read_events(spark: SparkSession, folder: str, schema: T.StructType, time: str = "ts", file: str | None = None, late: str = "1 hour", max_files: int | None = None) -> DataFrame:
@@ -34,9 +34,9 @@ def drain(out: DataFrame, mode: str) -> DataFrame:
     """Runs a stream over what is there and returns its result table. For
     results of bounded size, as counts by window."""
     spark = out.sparkSession
+    path = scratch_path(spark, "live")
     name = f"live_{uuid.uuid4().hex[:12]}"
-    base = spark.conf.get("spark.checkpoint.dir", None) or f"file://{tempfile.gettempdir()}"
-    query = out.writeStream.format("memory").queryName(name).outputMode(mode).option("checkpointLocation", f"{base}/{name}").trigger(availableNow=True).start()
+    query = out.writeStream.format("memory").queryName(name).outputMode(mode).option("checkpointLocation", path).trigger(availableNow=True).start()
     query.awaitTermination()
     if (e := query.exception()) is not None:
         raise e
