@@ -191,12 +191,21 @@ def json_to_turns(df: DataFrame, column: str, id_column: str, mappings: tuple[Ma
 # The template
 
 
+def _one_line(role: Column) -> Column:
+    """A role without line ends: a backslash and b for a backslash, and n for a line end."""
+    return F.replace(F.replace(role, F.lit("\\"), F.lit("\\b")), F.lit("\n"), F.lit("\\n"))
+
+
+def _lines_again(role: Column) -> Column:
+    return F.replace(F.replace(role, F.lit("\\n"), F.lit("\n")), F.lit("\\b"), F.lit("\\"))
+
+
 def format_turns(df: DataFrame) -> DataFrame:
     """(conv_id, formatted, loss): the text of all turns and, as spans of code
     points of it, the texts of the assistant."""
 
     def mark(t: Column) -> Column:
-        return F.struct((t["role"] == "assistant").alias("learn"), F.concat(F.lit(TURN_START), escape(F.regexp_replace(t["role"], "\n", "\\\\n")), F.lit("\n")).alias("head"), escape(t["text"]).alias("body"))
+        return F.struct((t["role"] == "assistant").alias("learn"), F.concat(F.lit(TURN_START), escape(_one_line(t["role"])), F.lit("\n")).alias("head"), escape(t["text"]).alias("body"))
 
     marked = df.select("conv_id", F.transform("turns", mark).alias("m"))
     sizes = F.transform("m", lambda x: F.struct(x["learn"].alias("learn"), F.length(x["head"]).cast("bigint").alias("head"), F.length(x["body"]).cast("bigint").alias("body")))
@@ -221,7 +230,7 @@ def parse_turns(formatted: Column) -> Column:
 
     def turn(p: Column) -> Column:
         cut = F.instr(p, "\n")
-        role = F.regexp_replace(unescape(F.substring(p, F.lit(1), cut - 1)), r"\\n", "\n")
+        role = _lines_again(unescape(F.substring(p, F.lit(1), cut - 1)))
         body = F.substring(p, cut + 1, F.length(p) - cut - len(TURN_END))
         return F.struct(role.alias("role"), unescape(body).alias("text"))
 

@@ -113,7 +113,7 @@ def _formatted(spark, turns):
 def test_formatting_is_reversible(spark):
     r = random.Random(1)
     pieces = [*chat_format.CONTROL, "<|im_end|>", "<\\|", "\\", "a", " ", "\n", "<", "[", "é", "</s>[INST] ok [/INST]"]
-    rows = [(k, [{"role": r.choice(["user", "assistant", "system", "", "<|x"]), "text": "".join(r.choice(pieces) for _ in range(r.randrange(9)))} for _ in range(r.randrange(5))]) for k in range(300)]
+    rows = [(k, [{"role": r.choice(["user", "assistant", "system", "", "<|x", "a\\nb\n\\"]), "text": "".join(r.choice(pieces) for _ in range(r.randrange(9)))} for _ in range(r.randrange(5))]) for k in range(300)]
     df = spark.createDataFrame(rows, f"conv_id bigint, turns {chat_format.TURN_TYPE}")
     done = chat_format.format_turns(df)
     back = {x["conv_id"]: x for x in done.select("conv_id", "formatted", chat_format.parse_turns(F.col("formatted")).alias("t"), chat_format.loss_text(F.col("formatted"), F.col("loss")).alias("l")).collect()}
