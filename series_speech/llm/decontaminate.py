@@ -1,21 +1,28 @@
-"""Benchmark decontamination: rare n-gram seeds, then local alignment.
-
-Every run of `SEED` words of a test item is a seed. One pass over the corpus
-counts in how many documents each seed occurs; seeds that are common phrases,
-measured against the other seeds of their item, are dropped, but never more
-than half of an item's. A second pass finds the rare seeds in documents, lays a
-window around hits of one item that stand near each other, and aligns item and
-window word by word (Smith-Waterman, linear gaps). The score is the alignment's
-share of what a full copy would get, so replaced, dropped and added words lower
-it gradually.
+"""Benchmark decontamination: word-pair seeds, then local alignment.
+
+A document holds a test item if a local alignment of both, word by word
+(Smith-Waterman, linear gaps), gets the threshold's share of what a full copy
+would get; replaced, dropped and added words lower the share gradually. Seeds
+only spare alignments and lose none. A seed is two words of an item with at
+most one word between them, looked for in the same distance or the other. From
+one matched word to the next an alignment gains 2 points less one for each word
+replaced, added or dropped between them, so only steps that hold a seed gain
+anything: a share t of an item of L words needs seeds at t L - 1 places of it, or
+more, inside as many words of the document as the alignment can span.
+
+One pass over the corpus counts in how many documents each seed occurs. A second
+looks for the rarest places of each item first: as many that some must be met
+by any alignment that counts. Where they are, all its seeds are counted and the
+windows that hold enough are aligned. How common a seed is decides the order of
+work alone, never what is found.
 
 Words are runs of letters and digits (and other characters above ASCII) in
 lower case and compatibility form; ASCII punctuation does not count. Test items are broadcast in blocks of at
 most `BLOCK_WORDS` words, one block after another, however many there are; an
 item longer than that is a block of its own.
 
-Defined cases: null and empty texts and items match nothing; items shorter than
-a seed are looked for as a whole, up to `SEED` words, and must match fully;
+Defined cases: null and empty texts and items match nothing; items of so few
+words that one matched word may be enough are looked for by each word;
 repeated documents and items are each reported; of several places with the same
 score the first counts; empty tables give an empty result; other columns are
 not read.
@@ -31,17 +38,16 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .hashing import gram_hashes, text_batches, word_hashes
+from .hashing import mix, text_batches, word_hashes
 from .shared import keep, small_batches
 
-SEED = 3
 THRESHOLD = 0.4
 #: Items of fewer words must match by this share.
 SHORT_WORDS, SHORT_THRESHOLD = 8, 0.8
 MATCH, MISMATCH, GAP = 2, -1, 1
 BLOCK_WORDS = 2_000_000
-#: A seed is common if it is in more than so many times as many documents as the median seed of its item, and in more than the slack.
-COMMON_RATIO, COMMON_SLACK = 10, 20
+#: Entries of the table of short hashes that most words of a document fail at once.
+SIEVE = 1 << 22
 
 _BLANK = bytes(32 if i < 128 and not chr(i).isalnum() else i for i in range(256))
 
@@ -56,84 +62,117 @@ def _words(texts: list[bytes]) -> list[np.ndarray]:
     return word_hashes([_fold(t) for t in texts])
 
 
+_FIRST, _SECOND, _ALONE = (np.uint64(pow(0xC2B2AE3D27D4EB4F, k, 1 << 64)) for k in (1, 2, 3))
+
+
+def _pairs(words: np.ndarray, step: int) -> np.ndarray:
+    """A hash for each two words so far apart, the same for every step."""
+    return mix(words[:-step] * _FIRST + words[step:] * _SECOND)
+
+
+def _share(length: int, threshold: float) -> float:
+    return threshold if length >= SHORT_WORDS else SHORT_THRESHOLD
+
+
 class Items:
-    """A block of test items and its seeds, sorted for look-up."""
+    """A block of test items and its seeds, sorted for look-up.
+
+    A place is a word of an item where seeds begin; places are numbered through
+    all items. An entry is a seed at a place.
+    """
 
-    def __init__(self, rows: list[tuple[int, str]]):
+    def __init__(self, rows: list[tuple[int, str]], threshold: float = THRESHOLD):
         self.ids = [i for i, _ in rows]
         self.words = _words([(t or "").encode("utf-8", "replace") for _, t in rows])
-        seeds, owner, offset = [], [], []
+        length = np.array([len(w) for w in self.words], np.int64)
+        share = np.array([_share(n, threshold) for n in length], np.float64)
+        #: places with a seed that an alignment needs, and words it can span
+        self.needed = np.ceil(share * length - 1 - 1e-9).astype(np.int64)
+        self.span = np.floor(length * np.maximum(3 - 2 * share, 1) + 1e-9).astype(np.int64)
+        self.alone = bool((self.needed < 1).any())
+        self.base = np.concatenate([[0], np.cumsum(length)]).astype(np.int64)
+        seeds, places = [np.zeros(0, np.uint64)], [np.zeros(0, np.int64)]
         for k, w in enumerate(self.words):
-            g = gram_hashes(w, min(SEED, max(1, len(w))))
-            if len(w) < SEED:
-                g = g + np.uint64(len(w))
-            seeds.append(g)
-            owner.append(np.full(len(g), k))
-            offset.append(np.arange(len(g)))
-        join = lambda x, t: np.concatenate(x).astype(t) if x else np.zeros(0, t)
-        seeds, owner, offset = join(seeds, np.uint64), join(owner, np.int64), join(offset, np.int64)
+            for key in [mix(w * _ALONE)] if self.needed[k] < 1 else [_pairs(w, 1), _pairs(w, 2)]:
+                seeds.append(key)
+                places.append(self.base[k] + np.arange(len(key)))
+        self.needed = np.maximum(self.needed, 1)
+        seeds, places = np.concatenate(seeds), np.concatenate(places)
         order = np.argsort(seeds, kind="stable")
-        self.entry_owner, self.entry_offset = owner[order], offset[order]
-        self.seeds, self.first = np.unique(seeds[order], return_index=True)
-        self.last = np.concatenate([self.first[1:], [len(seeds)]]).astype(np.int64) if len(self.seeds) else self.first
-        self.rare = np.ones(len(seeds), bool)
-        self.short = any(0 < len(w) < SEED for w in self.words)
+        self.seeds, self.entry_seed = np.unique(seeds[order], return_inverse=True)
+        self.entry_seed, self.entry_place = self.entry_seed.astype(np.int32), places[order].astype(np.int32)
+        self.owner = np.repeat(np.arange(len(self.words), dtype=np.int32), length)
+        owner = self.owner[self.entry_place]
+        self.by_owner = np.argsort(owner, kind="stable").astype(np.int32)
+        self.cuts = np.concatenate([[0], np.cumsum(np.bincount(owner, minlength=len(self.words)))]).astype(np.int64)
+        size = 1 << 10
+        while size < min(SIEVE, 16 * len(self.seeds)):
+            size *= 2
+        self.sieve = np.zeros(size, bool)
+        self.sieve[self.seeds & np.uint64(size - 1)] = True
+        self.order(np.zeros(len(self.seeds), np.int64))
+
+    def order(self, counts: np.ndarray) -> None:
+        """Chooses the places that are looked for first. counts: documents that hold each seed."""
+        common = np.bincount(self.entry_place, weights=counts[self.entry_seed], minlength=len(self.owner))
+        held = np.bincount(self.entry_place, minlength=len(self.owner)) > 0
+        ranked = np.lexsort((common, ~held, self.owner))
+        places = np.bincount(self.owner[held], minlength=len(self.words))
+        #: of these places a match needs so many
+        self.early = np.maximum(self.needed // 2, 1)
+        rank = np.arange(len(ranked)) - self.base[:-1][self.owner]
+        chosen = np.zeros(len(self.owner), bool)
+        chosen[ranked] = rank < (places - self.needed + self.early)[self.owner]
+        entry = np.flatnonzero(chosen[self.entry_place])
+        self.early_place = self.entry_place[entry]
+        self.early_cuts = np.searchsorted(self.entry_seed[entry], np.arange(len(self.seeds) + 1)).astype(np.int32)
 
     def found(self, words: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """Places in a document that hold a seed, and which seed."""
-        at, which = [], []
-        for n in range(1 if self.short else SEED, SEED + 1):
-            g = gram_hashes(words, n)
-            if n < SEED:
-                g = g + np.uint64(n)
-            if len(g) and len(self.seeds):
-                k = np.minimum(np.searchsorted(self.seeds, g), len(self.seeds) - 1)
-                hit = np.flatnonzero(self.seeds[k] == g)
-                at.append(hit)
-                which.append(k[hit])
-        none = np.zeros(0, np.int64)
-        return (np.concatenate(at), np.concatenate(which)) if at else (none, none)
-
-    def mark_common(self, counts: np.ndarray) -> None:
-        """counts: documents that hold each seed."""
-        per_entry = np.repeat(counts, self.last - self.first)
-        for k in range(len(self.ids)):
-            mine = np.flatnonzero(self.entry_owner == k) if len(self.ids) < 64 else self._entries(k)
-            if len(mine) < 2:
-                continue
-            c = per_entry[mine]
-            middle = np.sort(c)[(len(c) - 1) // 2]
-            self.rare[mine] = c <= max(COMMON_SLACK, COMMON_RATIO * middle)
-
-    def _entries(self, k: int) -> np.ndarray:
-        if not hasattr(self, "_by_owner"):
-            self._by_owner = np.argsort(self.entry_owner, kind="stable")
-            self._owner_cuts = np.searchsorted(self.entry_owner[self._by_owner], np.arange(len(self.ids) + 1))
-        return self._by_owner[self._owner_cuts[k] : self._owner_cuts[k + 1]]
+        at, which = [np.zeros(0, np.int64)], [np.zeros(0, np.int64)]
+        keys = [_pairs(words, 1), _pairs(words, 2)] + ([mix(words * _ALONE)] if self.alone else [])
+        for key in keys if len(self.seeds) else ():
+            hit = np.flatnonzero(self.sieve[key & np.uint64(len(self.sieve) - 1)])
+            k = np.minimum(np.searchsorted(self.seeds, key[hit]), len(self.seeds) - 1)
+            same = self.seeds[k] == key[hit]
+            at.append(hit[same])
+            which.append(k[same])
+        return np.concatenate(at), np.concatenate(which)
 
     def candidates(self, words: np.ndarray) -> Iterator[tuple[int, int, int]]:
-        """(item, from, to): windows of a document that may hold an item."""
+        """(item, from, to): the windows of a document that can hold an item."""
         at, which = self.found(words)
-        if len(at) == 0:
+        once = np.unique(which)
+        n = self.early_cuts[once + 1] - self.early_cuts[once]
+        if not n.sum():
+            return
+        entry = np.repeat(self.early_cuts[once] - (np.cumsum(n) - n), n) + np.arange(n.sum())
+        owners, met = np.unique(self.owner[np.unique(self.early_place[entry])], return_counts=True)
+        owners = owners[met >= self.early[owners]]
+        if not len(owners):
             return
-        n = self.last[which] - self.first[which]
-        place = np.repeat(at, n)
-        entry = np.concatenate([np.arange(a, b) for a, b in zip(self.first[which], self.last[which], strict=True)])
-        entry, place = entry[self.rare[entry]], place[self.rare[entry]]
-        owner, start = self.entry_owner[entry], place - self.entry_offset[entry]
-        order = np.lexsort((place, owner))
-        owner, place, start, entry = owner[order], place[order], start[order], entry[order]
-        i = 0
-        while i < len(owner):
-            length = len(self.words[owner[i]])
-            j = i + 1
-            while j < len(owner) and owner[j] == owner[i] and place[j] - place[j - 1] <= length:
-                j += 1
-            needed = 1 if length < SEED + 2 else 2
-            if len(np.unique(entry[i:j])) >= needed:
-                slack = length // 4 + 1
-                yield int(owner[i]), max(0, int(start[i:j].min()) - slack), min(len(words), int(start[i:j].max()) + length + slack)
-            i = j
+        order = np.argsort(which, kind="stable")
+        at, which = at[order], which[order]
+        for k in owners.tolist():
+            own = self.by_owner[self.cuts[k] : self.cuts[k + 1]]
+            lo, hi = np.searchsorted(which, self.entry_seed[own]), np.searchsorted(which, self.entry_seed[own], "right")
+            n = hi - lo
+            place = at[np.repeat(lo - (np.cumsum(n) - n), n) + np.arange(n.sum())]
+            of = np.repeat(self.entry_place[own], n)
+            if len(place) < self.needed[k]:
+                continue
+            order = np.argsort(place, kind="stable")
+            place, of = place[order], of[order]
+            first, last = place[: len(place) - self.needed[k] + 1], place[self.needed[k] - 1 :]
+            close = last - first < self.span[k]
+            begin, end = np.maximum(last[close] + 1 - self.span[k], 0), np.minimum(first[close] + self.span[k], len(words))
+            apart = np.flatnonzero(begin[1:] >= end[:-1]) + 1 if len(begin) else ()
+            for some in np.split(np.arange(len(begin)), apart):
+                if len(some):
+                    a, b = int(begin[some[0]]), int(end[some[-1]])
+                    i, j = np.searchsorted(place, [a, b])
+                    if len(np.unique(of[i:j])) >= self.needed[k]:
+                        yield k, a, b
 
 
 def align(item: np.ndarray, text: np.ndarray) -> tuple[int, int, int]:
@@ -181,7 +220,7 @@ def contaminated(docs: DataFrame, bench: DataFrame, threshold: float = THRESHOLD
     out = None
     for lo, hi in _blocks(bench):
         rows = bench.where(F.col("item_id").between(lo, hi)).orderBy("item_id", "text").collect()  # a block
-        items = Items([(r["item_id"], r["text"]) for r in rows])
+        items = Items([(r["item_id"], r["text"]) for r in rows], threshold)
         raw = spark.sparkContext.broadcast(items)
 
         def count(batches: Iterable[pa.RecordBatch], raw=raw) -> Iterator[pa.RecordBatch]:
@@ -201,7 +240,7 @@ def contaminated(docs: DataFrame, bench: DataFrame, threshold: float = THRESHOLD
         counts = np.zeros(len(items.seeds), np.int64)
         for r in counted:
             counts[r["seed"]] = r["n"]
-        items.mark_common(counts)
+        items.order(counts)
         ready = spark.sparkContext.broadcast(items)
 
         def find(batches: Iterable[pa.RecordBatch], ready=ready) -> Iterator[pa.RecordBatch]:
@@ -213,8 +252,7 @@ def contaminated(docs: DataFrame, bench: DataFrame, threshold: float = THRESHOLD
                     for k, a, b in own.candidates(w):
                         score, first, end = align(own.words[k], w[a:b])
                         share = score / (MATCH * len(own.words[k]))
-                        needed = threshold if len(own.words[k]) >= SHORT_WORDS else SHORT_THRESHOLD
-                        if share >= needed and (k not in best or share > best[k][0]):
+                        if share >= _share(len(own.words[k]), threshold) and (k not in best or share > best[k][0]):
                             best[k] = (share, a + first, a + end)
                     found += [(doc_id, own.ids[k], *v) for k, v in best.items()]
                 if found:

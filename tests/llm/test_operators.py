@@ -403,6 +403,17 @@ def test_seeds_against_whole_texts(spark, small):
     assert {(r["doc_id"], r["item_id"]) for r in QUERIES["op9_decontaminate"](spark, sf).collect()} == want
 
 
+@pytest.mark.parametrize("copies", [25, 1000])
+def test_frequent_edited_copies(spark, copies):
+    """Seeds that survive an edit are as frequent as its copies; all copies are found."""
+    item = [f"i{k}" for k in range(30)]
+    edited = " ".join(f"e{k}" if k % 5 == 4 else w for k, w in enumerate(item))
+    docs = spark.createDataFrame([(d, f"own{d} text {edited} own{d} end") for d in range(copies)], "doc_id bigint, text string")
+    bench = spark.createDataFrame([(1, " ".join(item))], "item_id bigint, text string")
+    got = {r["doc_id"]: r["score"] for r in decontaminate.contaminated(docs, bench).collect()}
+    assert set(got) == set(range(copies)) and all(abs(s - (2 * 24 - 5) / 60) < 1e-9 for s in got.values())
+
+
 # 10 WARC
 
 
