@@ -23,7 +23,7 @@ item longer than that is a block of its own.
 
 Defined cases: null and empty texts and items match nothing; items of so few
 words that one matched word may be enough are looked for by each word;
-repeated documents and items are each reported; of several places with the same
+repeated documents and items are each reported, also without an identifier; of several places with the same
 score the first counts; empty tables give an empty result; other columns are
 not read.
 """
@@ -39,7 +39,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .hashing import mix, text_batches, word_hashes
-from .shared import keep, small_batches
+from .shared import keep, small_batches, text_key
 
 THRESHOLD = 0.4
 #: Items of fewer words must match by this share.
@@ -202,9 +202,9 @@ def align(item: np.ndarray, text: np.ndarray) -> tuple[int, int, int]:
 
 def _blocks(bench: DataFrame) -> list[int]:
     size = F.greatest(F.floor(F.length(F.coalesce("text", F.lit(""))) / 2), F.lit(1))
-    upto = Window.orderBy("item_id").rowsBetween(Window.unboundedPreceding, -1)  # identifiers of test items alone
+    upto = Window.orderBy("_row").rowsBetween(Window.unboundedPreceding, -1)  # numbers of test items alone
     block = F.floor(F.coalesce(F.sum("_n").over(upto), F.lit(0)) / BLOCK_WORDS)
-    ends = bench.select("item_id", size.alias("_n")).withColumn("_b", block).groupBy("_b").agg(F.min("item_id").alias("lo"), F.max("item_id").alias("hi"))
+    ends = bench.select("_row", size.alias("_n")).withColumn("_b", block).groupBy("_b").agg(F.min("_row").alias("lo"), F.max("_row").alias("hi"))
     return [(r["lo"], r["hi"]) for r in ends.orderBy("_b").collect()]
 
 
@@ -216,10 +216,12 @@ def contaminated(docs: DataFrame, bench: DataFrame, threshold: float = THRESHOLD
     and the words of the document that are aligned."""
     spark = docs.sparkSession
     texts = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    bench = bench.select(F.col("item_id").cast("bigint").alias("item_id"), F.col("text").cast("string").alias("text")).where(F.col("item_id").isNotNull())
+    bench = bench.select(F.col("item_id").cast("bigint").alias("item_id"), F.col("text").cast("string").alias("text"))
+    # identifiers may be null or repeated: blocks go by number
+    bench = keep(bench.withColumn("_row", F.row_number().over(Window.orderBy("item_id", "text"))), "test-items")
     out = None
     for lo, hi in _blocks(bench):
-        rows = bench.where(F.col("item_id").between(lo, hi)).orderBy("item_id", "text").collect()  # a block
+        rows = bench.where(F.col("_row").between(lo, hi)).orderBy("_row").collect()  # a block
         items = Items([(r["item_id"], r["text"]) for r in rows], threshold)
         raw = spark.sparkContext.broadcast(items)
 
@@ -266,7 +268,10 @@ def contaminated(docs: DataFrame, bench: DataFrame, threshold: float = THRESHOLD
 
 
 def drop_contaminated(docs: DataFrame, bench: DataFrame, threshold: float = THRESHOLD) -> DataFrame:
-    """docs without those that hold a test item."""
+    """docs without those that hold a test item. What a row holds depends on
+    its text alone, so rows go by their text's hash, whatever their doc_id."""
+    key = text_key(docs["text"])
     with small_batches(docs.sparkSession):
-        bad = keep(contaminated(docs, bench, threshold).select(F.col("doc_id").alias("_bad")).distinct(), "contaminated")
-    return docs.join(bad, docs["doc_id"].eqNullSafe(bad["_bad"]), "left_anti")
+        found = contaminated(docs.select(key.alias("doc_id"), "text"), bench, threshold)
+        bad = keep(found.select(F.col("doc_id").alias("_bad")).distinct(), "contaminated")
+    return docs.join(bad, key == bad["_bad"], "left_anti")

@@ -43,11 +43,11 @@ from collections.abc import Iterable, Iterator
 import numpy as np
 import pandas as pd
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .hashing import mix, release, shingle_set, text_batches, word_hashes
-from .shared import keep, small_batches
+from .shared import keep, small_batches, text_key
 
 SHINGLE, PERCENT = 5, 80
 GROUP = 64
@@ -90,15 +90,27 @@ def _sets(batches: Iterable[pa.RecordBatch], n: int) -> Iterator[tuple[list, lis
 
 def document_classes(docs: DataFrame, n: int = SHINGLE) -> DataFrame:
     """(doc_id, n_shingles, class) for each row; class is null for empty sets."""
+    return _texts(docs).mapInArrow(_classes(pa.int64(), n), "doc_id bigint, n_shingles bigint, class bigint")
+
+
+def _row_classes(docs: DataFrame, n: int) -> DataFrame:
+    """(doc_id, key, n_shingles, class); the key tells rows of one doc_id by their texts."""
+    texts = _texts(docs).select(F.struct("doc_id", text_key(F.col("text")).alias("key")).alias("doc_id"), "text")
+    kind = pa.struct([("doc_id", pa.int64()), ("key", pa.int64())])
+    out = texts.mapInArrow(_classes(kind, n), "doc_id struct<doc_id:bigint,key:bigint>, n_shingles bigint, class bigint")
+    return out.select("doc_id.doc_id", "doc_id.key", "n_shingles", "class")
+
+
+def _classes(kind: pa.DataType, n: int):
 
     def run(batches):
         for ids, sets in _sets(batches, n):
             yield pa.RecordBatch.from_pydict({
-                "doc_id": pa.array(ids, pa.int64()), "n_shingles": pa.array([len(s) for s in sets], pa.int64()),
+                "doc_id": pa.array(ids, kind), "n_shingles": pa.array([len(s) for s in sets], pa.int64()),
                 "class": pa.array([_class_of(s) if len(s) else None for s in sets], pa.int64()),
             })
 
-    return _texts(docs).mapInArrow(run, "doc_id bigint, n_shingles bigint, class bigint")
+    return run
 
 
 def _texts(docs: DataFrame) -> DataFrame:
@@ -492,12 +504,14 @@ def _members(buckets: DataFrame) -> DataFrame:
 def similarity_components(docs: DataFrame, n: int = SHINGLE, percent: int = PERCENT) -> DataFrame:
     """(doc_id, n_shingles, component_id) for each row of docs."""
     with small_batches(docs.sparkSession):
-        return _components(docs, n, percent)
+        out = _components(docs, keep(document_classes(docs, n), "ngram-classes"), F.col("doc_id"), n, percent)
+        component = F.when(F.col("class").isNull(), F.col("doc_id")).otherwise(F.col("component_id"))
+        return out.select("doc_id", "n_shingles", component.alias("component_id"))
 
 
-def _components(docs: DataFrame, n: int, percent: int) -> DataFrame:
+def _components(docs: DataFrame, classes: DataFrame, rank: Column, n: int, percent: int) -> DataFrame:
+    """classes with the least rank in each row's component as component_id."""
     spark = docs.sparkSession
-    classes = keep(document_classes(docs, n), "ngram-classes")
     length = F.col("n_shingles")
     prefix = 1.5 * (length - F.ceil(length * percent / 100) + 1)
     total = classes.agg(F.sum(F.when(length > 0, prefix)).alias("p")).first()["p"] or 0
@@ -519,7 +533,7 @@ def _components(docs: DataFrame, n: int, percent: int) -> DataFrame:
             more = keep(more, "ngram-more")
             if more.limit(1).count():
                 labels = components(links.union(more))
-    smallest = classes.where(F.col("class").isNotNull()).groupBy("class").agg(F.min("doc_id").alias("least"))
+    smallest = classes.where(F.col("class").isNotNull()).groupBy("class").agg(F.min(rank).alias("least"))
     if links is not None:
         joined = smallest.join(labels.withColumnRenamed("v", "class"), "class", "left").select("class", "least", F.coalesce("l", "class").alias("l"))
         joined = keep(joined, "ngram-least")
@@ -528,18 +542,21 @@ def _components(docs: DataFrame, n: int, percent: int) -> DataFrame:
     else:
         smallest = smallest.withColumnRenamed("least", "component_id")
     smallest = keep(smallest, "ngram-components").withColumnRenamed("class", "_class")
-    out = classes.join(smallest, classes["class"] == smallest["_class"], "left")
-    component = F.when(F.col("class").isNull(), F.col("doc_id")).otherwise(F.col("component_id"))
-    return out.select("doc_id", "n_shingles", component.alias("component_id"))
+    return classes.join(smallest, classes["class"] == smallest["_class"], "left").drop("_class")
 
 
 def keep_first(docs: DataFrame, n: int = SHINGLE, percent: int = PERCENT) -> DataFrame:
-    """docs without those that have a smaller doc_id in their component. Of
-    repeated rows with one identifier one stays."""
-    found = keep(similarity_components(docs, n, percent), "ngram-result")
-    gone = found.where(F.col("doc_id") != F.col("component_id")).select(F.col("doc_id").alias("_gone")).distinct()
-    out = docs.join(_small(keep(gone, "ngram-gone")), docs["doc_id"] == F.col("_gone"), "left_anti")
-    if found.groupBy("doc_id").count().where("count > 1").limit(1).count():
+    """One row of docs for each component: that of the smallest doc_id, null
+    last, and of several texts of one doc_id that of the smallest hash. Of
+    repeated rows with one identifier and text one stays."""
+    rank = F.struct(F.col("doc_id").isNull().alias("none"), F.col("doc_id"), F.col("key"))
+    with small_batches(docs.sparkSession):
+        classes = keep(_row_classes(docs, n), "ngram-classes")
+        found = keep(_components(docs, classes, rank, n, percent), "ngram-result")
+    gone = found.where(F.col("component_id").isNotNull() & ~rank.eqNullSafe(F.col("component_id"))).select(F.col("doc_id").alias("_gone"), F.col("key").alias("_key")).distinct()
+    same = docs["doc_id"].cast("bigint").eqNullSafe(F.col("_gone")) & (text_key(docs["text"]) == F.col("_key"))
+    out = docs.join(_small(keep(gone, "ngram-gone")), same, "left_anti")
+    if found.groupBy(F.xxhash64("doc_id", "key")).count().where("count > 1").limit(1).count():
         out = out.dropDuplicates(["doc_id", "text"])
     return out
 

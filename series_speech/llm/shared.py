@@ -46,6 +46,11 @@ def keep(df: DataFrame, name: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+def text_key(text: Column) -> Column:
+    """A 64-bit hash that stands for a text where rows are told apart by it."""
+    return F.xxhash64(text.cast("string"))
+
+
 def plain_spaces(text: Column) -> Column:
     """text with a space for each of the other five ASCII spaces. The slow
     character map is used only where there is one besides line ends."""

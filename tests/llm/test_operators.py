@@ -414,6 +414,30 @@ def test_frequent_edited_copies(spark, copies):
     assert set(got) == set(range(copies)) and all(abs(s - (2 * 24 - 5) / 60) < 1e-9 for s in got.values())
 
 
+def test_decisions_are_made_row_by_row(spark):
+    """Null and repeated identifiers: a row goes for its own text only."""
+    item, other = prose(1, 30), prose(2, 30)
+    bench = spark.createDataFrame([(None, item), (None, other), (4, prose(3, 30))], "item_id bigint, text string")
+    rows = [(None, "a " + item), (None, prose(5)), (7, "b " + other), (7, prose(6)), (8, prose(7)), (9, None), (None, None)]
+    docs = spark.createDataFrame(rows, "doc_id bigint, text string")
+    assert Counter((r["doc_id"], r["item_id"]) for r in decontaminate.contaminated(docs, bench).collect()) == Counter([(None, None), (7, None)])
+    assert Counter(tuple(r) for r in decontaminate.drop_contaminated(docs, bench).collect()) == Counter([rows[1], *rows[3:]])
+
+
+def test_first_of_each_component_row_by_row(spark):
+    near = lambda i: prose(i, 200) + " more"
+    rows = [
+        (1, prose(1)), (5, prose(1)), (5, prose(2)),  # the copy goes, the other row of its doc_id stays
+        (None, prose(3)), (None, prose(3)), (None, prose(4)), (6, prose(4)),  # copies without an identifier
+        (8, prose(8, 200)), (8, near(8)), (None, prose(9, 200)), (None, near(9)),  # near copies with one identifier
+        (10, None), (None, ""),
+    ]
+    kept = [tuple(r) for r in ngram_join.keep_first(spark.createDataFrame(rows, "doc_id bigint, text string")).collect()]
+    sure = [(1, prose(1)), (5, prose(2)), (None, prose(3)), (6, prose(4)), (10, None), (None, "")]
+    assert len(kept) == 8 and Counter(k for k in kept if k in sure) == Counter(sure)
+    assert len({*kept} & {(8, prose(8, 200)), (8, near(8))}) == 1 and len({*kept} & {(None, prose(9, 200)), (None, near(9))}) == 1
+
+
 # 10 WARC
 
 
