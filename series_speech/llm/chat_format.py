@@ -157,23 +157,33 @@ def to_turns(df: DataFrame, id_column: str | None = None, mappings: tuple[Mappin
 def json_to_turns(df: DataFrame, column: str, id_column: str, mappings: tuple[Mapping, ...] = MAPPINGS) -> DataFrame:
     """(conv_id, layout, turns) of a column of JSON records of mixed layouts.
 
-    The record's top-level names and those in its first message make up its
-    paths; their hash is looked up beside the scan. turns is null where no
-    mapping fits.
+    The record's top-level names and those in any of its messages make up its
+    paths. As for a table, the mapping is the one that needs most of them,
+    whatever else is there; where none fits, an empty list has its own. turns
+    is null where no mapping fits.
     """
     j = F.col(column)
     keys = F.coalesce(F.json_object_keys(j), F.array().cast("array<string>"))
 
+    def elements(record: Column, name: str) -> Column:
+        return F.from_json(F.get_json_object(record, f"$.{name}"), "array<string>")
+
     def inner(name: str) -> Column:
-        first = F.get_json_object(j, f"$.{name}[0]")
-        return F.transform(F.coalesce(F.json_object_keys(first), F.array().cast("array<string>")), lambda k: F.concat(F.lit(f"{name}[]."), k))
+        names = F.flatten(F.transform(elements(j, name), lambda e: F.coalesce(F.json_object_keys(e), F.array().cast("array<string>"))))
+        return F.transform(F.coalesce(names, F.array().cast("array<string>")), lambda k: F.concat(F.lit(f"{name}[]."), k))
 
     lists = sorted({m.turns for m in mappings if m.kind == "list"})
-    known = sorted({n.lower() for m in mappings for n in m.needs if m.kind != "rows"})
     plain = F.filter(keys, lambda k: ~F.lower(k).isin(lists))
-    leaves = F.transform(F.concat(plain, *[inner(n) for n in lists]), lambda k: F.lower(k))
-    leaves = F.array_sort(F.array_distinct(F.filter(leaves, lambda k: k.isin(known))))
-    found = df.select(F.col(id_column).alias("conv_id"), j.alias("_j"), F.substring(F.sha2(F.array_join(leaves, "\n"), 256), 1, 16).alias("fingerprint"))
+    leaves = F.array_distinct(F.transform(F.concat(plain, *[inner(n) for n in lists]), lambda k: F.lower(k)))
+    best = F.lit(None).cast("string")
+    # of mappings that need equally many the first wins, as in select_mapping
+    for m in sorted(reversed([m for m in mappings if m.kind != "rows"]), key=lambda m: len(m.needs)):
+        needs = F.array(*[F.lit(n.lower()) for n in m.needs])
+        best = F.when(F.size(F.array_except(needs, F.col("_leaves"))) == 0, fingerprint(list(m.needs))).otherwise(best)
+    for m in mappings:
+        if m.kind == "list":
+            best = F.coalesce(best, F.when(F.size(elements(F.col("_j"), m.turns)) == 0, fingerprint(list(m.needs))))
+    found = df.select(F.col(id_column).alias("conv_id"), j.alias("_j"), leaves.alias("_leaves")).select("conv_id", "_j", best.alias("fingerprint"))
     layout, turns = F.lit(None).cast("string"), F.lit(None).cast(TURN_TYPE)
     for key, m in registry(mappings).items():
         if m.kind == "rows":

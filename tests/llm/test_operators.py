@@ -149,6 +149,20 @@ def test_chat_odd_rows(spark):
     assert chat_format.digest(chat_format.format_turns(chat_format.to_turns(df.limit(0)))).count() == 0
 
 
+def test_json_records_with_more_fields(spark):
+    """Extra known fields, empty lists and incomplete first messages lose no record."""
+    j = [
+        (1, '{"prompt":"p","messages":[{"role":"user","content":"a"}]}'), (2, '{"system":"s","instruction":"q","input":"","output":"o"}'),
+        (3, '{"prompt":"p","response":"r","input":"i"}'), (4, '{"question":"q","answer":"a","prompt":"p"}'), (5, '{"messages":[]}'),
+        (6, '{"messages":[{"role":"user"},{"role":"assistant","content":"b"}]}'), (7, '{"prompt":"p"}'), (8, '{"prompt":"p","response":"r","messages":[]}'),
+    ]
+    got = {r["conv_id"]: r["turns"] and [tuple(t) for t in r["turns"]] for r in chat_format.json_to_turns(spark.createDataFrame(j, "id bigint, j string"), "j", "id").collect()}
+    assert got == {
+        1: [("user", "a")], 2: [("user", "q"), ("assistant", "o")], 3: [("user", "p"), ("assistant", "r")], 4: [("user", "q"), ("assistant", "a")],
+        5: [], 6: [("user", ""), ("assistant", "b")], 7: None, 8: [("user", "p"), ("assistant", "r")],
+    }
+
+
 # 4 quality rules
 
 
