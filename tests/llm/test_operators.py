@@ -452,6 +452,29 @@ def test_first_of_each_component_row_by_row(spark):
     assert len({*kept} & {(8, prose(8, 200)), (8, near(8))}) == 1 and len({*kept} & {(None, prose(9, 200)), (None, near(9))}) == 1
 
 
+def test_windows_against_whole_texts():
+    """Scattered edits, short items, frequent words: windows lose no alignment."""
+    r = random.Random(11)
+    found = 0
+    for _ in range(1500):
+        length, kinds, rate = r.choice([1, 2, 3, 5, 7, 8, 15, 18, 30]), r.choice([3, 1000]), r.choice([0, 0.2, 0.33, 0.4])
+        item = [f"w{r.randrange(kinds)}" for _ in range(length)]
+        text = [f"w{r.randrange(kinds)}" if r.random() < 0.5 else f"z{r.randrange(99)}" for _ in range(r.randrange(120))]
+        edited = [x for w in item for x in (r.choice([[], ["x"], [w, "x"]]) if r.random() < rate else [w])]
+        text[len(text) // 2 : len(text) // 2] = edited
+        items = decontaminate.Items([(0, " ".join(item))])
+        items.order(np.array([r.randrange(1000) for _ in items.seeds], np.int64))
+        words = decontaminate._words([" ".join(text).encode()])[0]
+        full = decontaminate.align(items.words[0], words)[0]
+        if full / (2 * length) >= (0.4 if length >= 8 else 0.8):
+            found += 1
+            assert max((decontaminate.align(items.words[0], words[a:b])[0] for _, a, b in items.candidates(words)), default=0) == full
+    assert found > 500
+    every_third = " ".join("x" if k % 3 == 2 else f"w{k}" for k in range(30))
+    words = decontaminate._words([every_third.encode()])[0]
+    assert list(decontaminate.Items([(0, " ".join(f"w{k}" for k in range(30)))]).candidates(words))
+
+
 # 10 WARC
 
 
