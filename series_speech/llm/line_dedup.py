@@ -5,19 +5,25 @@ the whole; two lines match when the Jaccard similarity of their sets is
 `percent` or more. A line goes if any earlier line, by document and place,
 matches it. Lines without words always stay.
 
-1. Lines with the same words are one class, known by a 128-bit hash and by its
-   first occurrence; later occurrences go.
-2. Each class deals out a prefix of its set under one order of all tokens, long
-   enough to share several tokens with any match. Only classes in which that
-   many tokens meet another class can match; most of a corpus ends here.
-3. For those left, tokens are counted and ordered by rarity. Classes that share
-   a token of their prefixes are candidates if their lengths allow the
-   similarity and the tokens before and after the shared one could suffice
-   (length and positional filter).
-4. Candidates are verified on whole sets. Where many classes share a token, all
+1. One pass over the texts gives each line's class, a 128-bit hash of its words,
+   and deals out a prefix of its set under one order of all tokens: by a hash of
+   their first two words. The prefix is long enough to share several tokens with
+   any match. Only classes in which that many tokens meet another class can
+   match; most of a corpus ends here. Later lines of a class go.
+2. The sets of those left are made whole, once for each class. Their tokens are
+   counted and ordered by rarity. Classes that share a token of their prefixes
+   are candidates if their lengths allow the similarity and the tokens before
+   and after the shared one could suffice (length and positional filter); tokens
+   of one class alone are left out of both counts, as no other class has them.
+3. Candidates are verified on whole sets. Where many classes share a token, all
    are first held against the earliest; only those that match nothing so far
    meet the rest, so a group of copies needs no square of pairs.
 
+Frequent tokens: a sample shows those with a share of all dealt tokens above
+1 in `HOT_SHARE`, of which there can be no more than `HOT_SHARE`. They count as
+met without being brought together, which only weakens the filter of step 1,
+and are counted in parts in step 2. The sample changes the plan, not the rows.
+
 Defined cases: a null text has no lines and stays null; an empty text has one
 line without words and stays; rows with a null doc_id come first; repeated
 rows with equal doc_id are told apart by nothing, so their equal lines at equal
@@ -31,18 +37,30 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .shared import keep, plain_spaces
+from .shared import keep
 
 SHINGLE, PERCENT = 5, 80
 #: Classes under one token up to which all pairs are candidates at once.
 SMALL_TOKEN = 16
+#: Rows of a few numbers that may be broadcast.
 BROADCAST_ROWS = 1_000_000
+#: Part of the documents that shows frequent tokens, the least share and the least rows in it.
+HOT_SAMPLE, HOT_SHARE, HOT_LEAST = 0.002, 20_000, 20
+
+
+def _held(df: DataFrame, name: str, value: Column, *others: str) -> DataFrame:
+    """others and value: a generator's output is not put into later expressions,
+    which would compute the value once for each use."""
+    return df.select(*others, F.explode(F.array(value)).alias(name))
 
 
-def _plain(line: Column) -> Column:
-    """A line's words in lower case, one space between."""
-    low = F.trim(plain_spaces(F.lower(line)))
-    return F.when(F.contains(low, F.lit("  ")), F.regexp_replace(low, " +", " ")).otherwise(low)
+def _plain(df: DataFrame, line: str, *others: str) -> DataFrame:
+    """others and, as plain, a line's words in lower case, one space between."""
+    out = _held(df, "_low", F.lower(line), *others)
+    low = F.col("_low")
+    odd = F.contains(low, F.lit("\t")) | F.contains(low, F.lit("\r")) | F.contains(low, F.lit("\x0b")) | F.contains(low, F.lit("\x0c"))
+    out = _held(out, "_low", F.trim(F.when(odd, F.translate(low, "\t\x0b\x0c\r", "    ")).otherwise(low)), *others)
+    return _held(out, "plain", F.when(F.contains(low, F.lit("  ")), F.regexp_replace(low, " +", " ")).otherwise(low), *others)
 
 
 def _order(doc_id: Column, place: Column) -> Column:
@@ -51,23 +69,51 @@ def _order(doc_id: Column, place: Column) -> Column:
     return (first * F.lit(1 << 32).cast("decimal(11,0)") + place.cast("decimal(11,0)")).cast("decimal(38,0)")
 
 
-def lines(docs: DataFrame) -> DataFrame:
-    """(doc_id, place, key, plain) of each line that has a word."""
-    each = docs.select(F.col("doc_id"), F.posexplode(F.split("text", "\n")).alias("place", "line"))
-    plain = each.select("doc_id", "place", _plain(F.col("line")).alias("plain")).where(F.col("plain") != "")
-    return plain.select("doc_id", "place", F.unhex(F.md5("plain")).alias("key"), "plain")
-
-
-def _tokens(plain: Column) -> Column:
+def _words(docs: DataFrame) -> DataFrame:
+    """(doc_id, place, c, b, w) of each line that has a word: its class and its words."""
+    each = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), F.posexplode(F.split("text", "\n")).alias("place", "line"))
+    plain = _plain(each, "line", "doc_id", "place").where("plain <> ''")
+    return _held(plain.select("doc_id", "place", *_class(F.col("plain")), "plain"), "w", F.split("plain", " "), "doc_id", "place", "c", "b")
+
+
+def _class(plain: Column) -> tuple[Column, Column]:
+    return F.xxhash64(plain).alias("c"), F.xxhash64(F.lit(SHINGLE), plain).alias("b")
+
+
+def _dealt(docs: DataFrame, percent: int) -> DataFrame:
+    """(t, c, x, b, d): a row for each line, with x = -1 - place, and for each
+    token that it deals, with x = twice the least number of its tokens.
+
+    Shingles are in order of their first pair of words. Each different pair
+    among the first so many starts a shingle that no other one starts, so the
+    shingles up to there hold the prefix. Of n shingles one occurs again only if
+    four pairs in a row do, so no more than the repeated pairs less 3 do."""
+    pair = F.transform("w", lambda x, i: F.xxhash64(x, F.get("w", i + 1)))
+    line = "doc_id", "place", "c", "b"
+    held = _held(_words(docs), "p", pair, *line)
+    n = F.greatest(F.size("p") - (SHINGLE - 1), F.lit(1))
+    again = F.greatest(F.size("p") - F.size(F.array_distinct("p")) - (SHINGLE - 2), F.lit(0))
+    first = F.sort_array(F.array_distinct(F.slice("p", F.lit(1), n)))
+    held = held.select(*line, "p", n.alias("n"), F.greatest(n - again, F.lit(1)).alias("least"), first.alias("first"))
+    last = F.least(_prefix(F.col("n"), percent) + _several(F.col("n"), percent) - 1, F.size("first")) - 1
+    held = _held(held, "upto", F.get("first", last), *line, "p", "n", "least")
+    held = held.select(*line, "p", "least", "upto", F.explode(F.sequence(F.lit(-1), F.col("n") - 1)).alias("i"))
+    held = held.where((F.col("i") < 0) | (F.get("p", F.col("i")) <= F.col("upto")))
+    whole = F.col("i") < 0
+    token = F.xxhash64(*[F.get("p", F.col("i") + k) for k in range(SHINGLE - 1)])
+    own = F.xxhash64("c", "doc_id", "place")
+    return held.select(
+        F.when(whole, own).otherwise(token).alias("t"), "c", F.when(whole, -1 - F.col("place")).otherwise(2 * F.col("least")).cast("bigint").alias("x"),
+        F.when(whole, F.col("b")).alias("b"), F.when(whole, F.col("doc_id")).alias("d"),
+    )
+
+
+def _tokens(words: Column) -> Column:
     """Sorted distinct hashes of the shingles."""
-    w = F.split(plain, " ")
-
-    def of(words: Column) -> Column:
-        n = F.size(words)
-        gram = lambda x, i: F.xxhash64(x, *[F.get(words, i + k) for k in range(1, SHINGLE)])
-        return F.when(n < SHINGLE, F.array(F.xxhash64(F.array_join(words, " ")))).otherwise(F.transform(F.slice(words, 1, F.greatest(n - (SHINGLE - 1), F.lit(0))), gram))
-
-    return F.sort_array(F.array_distinct(F.transform(F.array(w), of)[0]))
+    n = F.size(words)
+    gram = lambda x, i: F.xxhash64(x, *[F.get(words, i + k) for k in range(1, SHINGLE)])
+    grams = F.transform(F.slice(words, F.lit(1), F.greatest(n - (SHINGLE - 1), F.lit(0))), gram)
+    return F.sort_array(F.array_distinct(F.when(n < SHINGLE, F.array(F.xxhash64(F.array_join(words, " ")))).otherwise(grams)))
 
 
 def _prefix(n: Column, percent: int) -> Column:
@@ -83,9 +129,10 @@ def _fits(a: Column, b: Column, percent: int) -> Column:
     return F.least(a, b) * 100 >= F.greatest(a, b) * percent
 
 
-def _enough(a: Column, b: Column, i: Column, j: Column, percent: int) -> Column:
-    """Whether sets of a and b tokens that share those at places i and j (from 1) can be similar."""
-    most = F.least(i, j) + F.least(a - i, b - j)
+def _enough(a: Column, b: Column, ma: Column, mb: Column, i: Column, j: Column, percent: int) -> Column:
+    """Whether sets of a and b tokens, of which ma and mb are not theirs alone, can
+    be similar if the first token they share is at places i and j of those (from 1)."""
+    most = F.least(i, j) + F.least(ma - i, mb - j)
     return most * (100 + percent) >= (a + b) * percent
 
 
@@ -93,70 +140,98 @@ def _broadcast_if_small(df: DataFrame) -> DataFrame:
     return F.broadcast(df) if df.count() <= BROADCAST_ROWS else df
 
 
-def matched_classes(docs: DataFrame, percent: int = PERCENT) -> tuple[DataFrame, DataFrame]:
-    """(key, first, times) of every class, and (key) of those that match an
-    earlier one."""
-    spark_lines = lines(docs)
-    at = _order(F.col("doc_id"), F.col("place"))
-    known = keep(spark_lines.groupBy("key").agg(F.min(at).alias("first"), F.count(F.lit(1)).alias("times")), "line-classes")
-
-    # a 64-bit hash of the key does here: what it confuses is a token less
-    t = spark_lines.select(F.xxhash64("key").alias("k"), _tokens(F.col("plain")).alias("t"))
-    n = F.size("t")
-    dealt = t.select("k", n.alias("n"), F.explode(F.slice("t", F.lit(1), _prefix(n, percent) + _several(n, percent) - 1)).alias("token"))
+def _frequent(docs: DataFrame, of) -> DataFrame | None:
+    """(_hot): at most HOT_SHARE tokens that are frequent in a sample; None if there are none."""
+    seen = keep(of(docs.sample(HOT_SAMPLE, 1)).groupBy("t").count().where(F.col("count") >= HOT_LEAST), "line-sample")
+    total = seen.agg(F.sum("count").alias("n")).first()["n"]
+    if not total:
+        return None
+    found = seen.orderBy(F.desc("count"), "t").limit(HOT_SHARE)
+    return keep(found.select(F.col("t").alias("_hot")), "line-frequent")
+
+
+def _first_lines(docs: DataFrame, chosen: DataFrame) -> DataFrame:
+    """(c, b, first, t): the sets of the chosen (c, b, first, doc, place)."""
+    asked = keep(chosen.groupBy("doc").agg(F.collect_list(F.struct("place", "c", "b", "first")).alias("ask")), "line-asked")  # a document's lines
+    own = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), "text")
+    both = own.join(F.broadcast(asked) if chosen.count() <= BROADCAST_ROWS else asked, own["doc_id"].eqNullSafe(F.col("doc")))
+    parts = _held(both, "parts", F.split("text", "\n"), "ask")
+    each = parts.select("parts", F.explode("ask").alias("a")).select("a.c", "a.b", "a.first", F.get("parts", F.col("a.place")).alias("line"))
+    each = _plain(each, "line", "c", "b", "first")
+    c, b = _class(F.col("plain"))
+    each = each.where((F.col("c") == c) & (F.col("b") == b))  # rows of one doc_id may differ
+    if docs.groupBy("doc_id").count().where("count > 1").limit(1).count():
+        each = each.dropDuplicates(["c", "b"])
+    return _held(each, "w", F.split("plain", " "), "c", "b", "first").select("c", "b", "first", _tokens(F.col("w")).alias("t"))
+
+
+def matched_classes(docs: DataFrame, percent: int = PERCENT) -> tuple[DataFrame, DataFrame, DataFrame]:
+    """(doc_id, place, c, b) of every line, (c, b, first, times) of every class,
+    and (c, b) of those that match an earlier one."""
+    dealt = _dealt(docs, percent)
+    hot = _frequent(docs, lambda d: _dealt(d, percent).where("x >= 0").select("t"))
+    if hot is not None:
+        marked = dealt.join(F.broadcast(hot), (F.col("t") == F.col("_hot")) & (F.col("x") >= 0), "left")
+        often = F.col("_hot").isNotNull()
+        dealt = marked.select(F.when(often, F.xxhash64("t", "c")).otherwise(F.col("t")).alias("t"), "c", (F.col("x") + F.when(often, 1).otherwise(0)).alias("x"), "b", "d")
     # one exchange and one sort; a token's rows spill, and are not held
-    of = Window.partitionBy("token")
-    met = dealt.select("k", "n", F.min("k").over(of).alias("a"), F.max("k").over(of).alias("b")).where("a <> b")
+    of = Window.partitionBy("t")
+    met = dealt.select("c", "x", "b", "d", F.min("c").over(of).alias("low"), F.max("c").over(of).alias("high"))
+    met = keep(met.where("x < 0 or x % 2 = 1 or low <> high").drop("low", "high"), "line-met")
+    spread = met.where("x < 0").select(F.col("d").alias("doc_id"), (-1 - F.col("x")).cast("int").alias("place"), "c", "b")
+    at = _order(F.col("doc_id"), F.col("place"))
+    known = spread.groupBy("c", "b").agg(F.min(at).alias("first"), F.count(F.lit(1)).alias("times"), F.min_by("doc_id", at).alias("doc"), F.min_by("place", at).alias("place"))
+    known = keep(known, "line-classes")
     # a partner of least size asks for the fewest common tokens
-    fewest = _several(F.floor((F.col("n") * percent + 99) / 100), percent)
-    met = met.groupBy("k", "n").agg(F.count(F.lit(1)).alias("met")).where(F.col("met") >= fewest)
-    meeting = keep(met.select("k").distinct(), "line-meeting")
-    wanted = known.select("key", F.xxhash64("key").alias("k")).join(meeting, "k").select("key")
-
-    chosen = known.join(wanted, "key").select("key", "first")
-    chosen = keep(chosen, "line-chosen")
-    again = spark_lines.join(_broadcast_if_small(chosen), "key").where(at == F.col("first"))
-    if docs.groupBy("doc_id").count().where("count > 1").limit(1).count():
-        again = again.dropDuplicates(["key"])
-    sets = keep(again.select("key", "first", _tokens(F.col("plain")).alias("t")), "line-sets")
+    least = F.floor((F.min(F.shiftright("x", 1)) * percent + 99) / 100)
+    meeting = met.where("x >= 0").groupBy("c").agg(F.count(F.lit(1)).alias("met"), _several(least, percent).alias("fewest"))
+    chosen = known.join(meeting.where("met >= fewest").select("c"), "c")
+    sets = keep(_first_lines(docs, keep(chosen.select("c", "b", "first", "doc", "place"), "line-chosen")), "line-sets")
 
     # tokens are counted where they meet; those of one class alone are the
     # rarest, so only their number matters for the places of the others
-    rows = sets.select("key", "first", F.size("t").alias("n"), F.explode("t").alias("token"))
-    counted = rows.select("*", F.count(F.lit(1)).over(of).alias("df"), F.min("first").over(of).alias("earliest")).where("df > 1")
-    ranked = counted.groupBy("key", "first", "n").agg(F.array_sort(F.collect_list(F.struct("df", "token", "earliest"))).alias("s"))  # a line's tokens
-    lone = F.col("n") - F.size("s")
-    spread = ranked.select("key", "first", "n", lone.alias("lone"), F.posexplode(F.slice("s", F.lit(1), F.greatest(_prefix(F.col("n"), percent) - lone, F.lit(0)))).alias("i", "x"))
-    posted = keep(spread.select("key", "first", "n", (F.col("lone") + F.col("i") + 1).alias("i"), "x.token", "x.df", "x.earliest"), "line-postings")
+    rows = sets.select("c", "b", "first", F.size("t").alias("n"), F.explode("t").alias("token"))
+    token = Window.partitionBy("token")
+    counts = F.count(F.lit(1)).alias("df"), F.min("first").alias("earliest")
+    hot = _frequent(sets, lambda d: d.select(F.explode("t").alias("t")))
+    if hot is not None:
+        of_hot = keep(rows.join(F.broadcast(hot), F.col("token") == F.col("_hot"), "left_semi").groupBy(F.col("token").alias("_hot")).agg(*counts), "line-counts")
+        common = rows.join(F.broadcast(of_hot), F.col("token") == F.col("_hot")).drop("_hot")
+        rows = rows.join(F.broadcast(of_hot), F.col("token") == F.col("_hot"), "left_anti")
+    counted = rows.select("*", F.count(F.lit(1)).over(token).alias("df"), F.min("first").over(token).alias("earliest"))
+    counted = (counted if hot is None else counted.unionByName(common)).where("df > 1")
+    ranked = counted.groupBy("c", "b", "first", "n").agg(F.array_sort(F.collect_list(F.struct("df", "token", "earliest"))).alias("s"))  # a line's tokens
+    m = F.size("s")
+    posted = ranked.select("c", "b", "first", "n", m.alias("m"), F.posexplode(F.slice("s", F.lit(1), F.greatest(_prefix(F.col("n"), percent) - (F.col("n") - m), F.lit(0)))).alias("i", "x"))
+    posted = keep(posted.select("c", "b", "first", "n", "m", (F.col("i") + 1).alias("i"), "x.token", "x.df", "x.earliest"), "line-postings")
 
     def pairs(left: DataFrame, right: DataFrame) -> DataFrame:
-        a = left.select("token", F.col("key").alias("a"), F.col("first").alias("fa"), F.col("n").alias("na"), F.col("i").alias("ia"))
-        b = right.select("token", F.col("key").alias("b"), F.col("first").alias("fb"), F.col("n").alias("nb"), F.col("i").alias("ib"))
-        near = (F.col("fa") < F.col("fb")) & _fits(F.col("na"), F.col("nb"), percent) & _enough(F.col("na"), F.col("nb"), F.col("ia"), F.col("ib"), percent)
-        return a.join(b, "token").where(near).select("a", "b").distinct()
+        a, b = (x.select("token", *[F.col(c).alias(c + k) for c in ("c", "b", "first", "n", "m", "i")]) for x, k in ((left, "_a"), (right, "_b")))
+        near = (F.col("first_a") < F.col("first_b")) & _fits(F.col("n_a"), F.col("n_b"), percent)
+        near &= _enough(*[F.col(c + k) for c in ("n", "m", "i") for k in ("_a", "_b")], percent)
+        return a.join(b, "token").where(near).select("c_a", "b_a", "c_b", "b_b").distinct()
 
     def verified(candidates: DataFrame) -> DataFrame:
-        x = sets.select(F.col("key").alias("a"), F.col("t").alias("x"))
-        y = sets.select(F.col("key").alias("b"), F.col("t").alias("y"))
-        both = candidates.join(x, "a").join(y, "b")
-        same = F.size(F.array_intersect("x", "y"))
-        return both.where(same * 100 >= (F.size("x") + F.size("y") - same) * percent).select(F.col("b").alias("key")).distinct()
+        x, y = (sets.select(F.col("c").alias("c" + k), F.col("b").alias("b" + k), F.col("t").alias("t" + k)) for k in ("_a", "_b"))
+        both = candidates.join(x, ["c_a", "b_a"]).join(y, ["c_b", "b_b"])
+        same = F.size(F.array_intersect("t_a", "t_b"))
+        return both.where(same * 100 >= (F.size("t_a") + F.size("t_b") - same) * percent).select(F.col("c_b").alias("c"), F.col("b_b").alias("b")).distinct()
 
     small, large = posted.where(F.col("df") <= SMALL_TOKEN), posted.where(F.col("df") > SMALL_TOKEN)
     candidates = pairs(small, small).union(pairs(large.where(F.col("first") == F.col("earliest")), large))
     gone = keep(verified(candidates.distinct()), "line-matched")
-    rest = large.join(gone, "key", "left_anti")
+    rest = large.join(gone, ["c", "b"], "left_anti")
     more = keep(verified(pairs(large, rest)), "line-matched-later")
-    return known, gone.union(more).distinct()
+    return spread, known, gone.union(more).distinct()
 
 
 def dropped_lines(docs: DataFrame, percent: int = PERCENT) -> DataFrame:
     """(doc_id, place) of the lines that go."""
-    known, matched = matched_classes(docs, percent)
+    spread, known, matched = matched_classes(docs, percent)
     flag = matched.withColumn("_m", F.lit(True))
-    marked = known.join(flag, "key", "left").where(F.col("_m") | (F.col("times") > 1)).select("key", "first", F.coalesce("_m", F.lit(False)).alias("_m"))
+    marked = known.join(flag, ["c", "b"], "left").where(F.col("_m") | (F.col("times") > 1)).select("c", "b", "first", F.coalesce("_m", F.lit(False)).alias("_m"))
     marked = keep(marked, "line-marked")
-    each = lines(docs).drop("plain").join(_broadcast_if_small(marked), "key")
+    each = spread.join(_broadcast_if_small(marked), ["c", "b"])
     return each.where(F.col("_m") | (_order(F.col("doc_id"), F.col("place")) != F.col("first"))).select("doc_id", "place")
 
 
