@@ -27,8 +27,11 @@ LIBRARY = (UP, DOWN, FLAT, PEAK)
 
 TROUGH = Pattern("trough", ((0.0, 0.0), (0.5, 1.0), (1.0, 0.0)), "dips to {y2}", -1, 3)
 PLATEAU = Pattern("plateau", ((0.0, 0.0), (0.25, 1.0), (0.75, 1.0), (1.0, 0.0)), "holds at {y2} in between", 1, 4)
+_JUMP = ((0.0, 0.0), (0.5, 0.0), (0.5, 1.0), (1.0, 1.0))
+STEP = Pattern("step", _JUMP, "steps up from {y1} to {y2}", 1, 2)
+STEP_DOWN = Pattern("step down", _JUMP, "steps down from {y1} to {y2}", -1, 2)
 #: Further shapes, off by default.
-EXTENDED = (*LIBRARY, TROUGH, PLATEAU)
+EXTENDED = (*LIBRARY, TROUGH, PLATEAU, STEP, STEP_DOWN)
 
 BY_NAME = {p.name: p for p in EXTENDED}
 

@@ -45,8 +45,8 @@ _add("join_full", "SELECT coalesce(a.k, b.k) AS k, a.n AS na, b.n AS nb FROM (SE
      lambda s, d: _t(s, d, "events").groupBy(F.col("user_id").alias("k")).agg(_n().alias("na")).join(_t(s, d, "customer").groupBy(F.col("c_custkey").alias("k")).agg(_n().alias("nb")), "k", "full"))
 _add("join_semi", "SELECT c_custkey FROM customer WHERE EXISTS (SELECT 1 FROM orders WHERE o_custkey = c_custkey AND o_totalprice > 400000)",
      lambda s, d: _t(s, d, "customer").join(_t(s, d, "orders").where("o_totalprice > 400000"), F.col("c_custkey") == F.col("o_custkey"), "left_semi").select("c_custkey"))
-_add("join_anti", "SELECT c_custkey FROM customer WHERE NOT EXISTS (SELECT 1 FROM orders WHERE o_custkey = c_custkey)",
-     lambda s, d: _t(s, d, "customer").join(_t(s, d, "orders"), F.col("c_custkey") == F.col("o_custkey"), "left_anti").select("c_custkey"))
+_add("join_anti", "SELECT c_custkey FROM customer WHERE NOT EXISTS (SELECT 1 FROM orders WHERE o_custkey = c_custkey AND o_totalprice > 400000)",
+     lambda s, d: _t(s, d, "customer").join(_t(s, d, "orders").where("o_totalprice > 400000"), F.col("c_custkey") == F.col("o_custkey"), "left_anti").select("c_custkey"))
 _add("join_cross", "SELECT a.r_name AS a, b.r_name AS b FROM region a CROSS JOIN region b",
      lambda s, d: _t(s, d, "region").select(F.col("r_name").alias("a")).crossJoin(_t(s, d, "region").select(F.col("r_name").alias("b"))))
 

@@ -30,6 +30,7 @@ class Config:
 
     nu: int = 5
     beta: int = 3
+    initial: int | None = None
     time_limit_s: float | None = None
     max_iterations: int | None = 3
     seed: int = 0

@@ -108,8 +108,8 @@ class Moments:
     var_x: np.ndarray
     var_y: np.ndarray
     cov_xy: np.ndarray
-    low: float = 0.0
-    high: float = 0.0
+    low: np.ndarray
+    high: np.ndarray
 
     @property
     def total(self) -> float:
@@ -123,17 +123,18 @@ class Moments:
 
     def value_range(self) -> tuple[float, float]:
         """The smallest and the largest value of the series."""
-        return self.low, self.high
+        some = self.n > 0
+        return (float(self.low[some].min()), float(self.high[some].max())) if some.any() else (0.0, 0.0)
 
 
 def from_rows(rows, at: Sequence[datetime]) -> Moments:
     """From collected rows of `moments`; atoms without points are empty."""
-    m = {c: np.zeros(len(at) - 1) for c in COLUMNS}
+    m = {c: np.zeros(len(at) - 1) for c in (*COLUMNS, "min_y", "max_y")}
     for r in rows:
-        for c in COLUMNS:
+        for c in m:
             m[c][r["atom"]] = r[c]
-    low = min((r["min_y"] for r in rows), default=0.0)
-    return Moments(list(at), **m, low=low, high=max((r["max_y"] for r in rows), default=0.0))
+    low, high = m.pop("min_y"), m.pop("max_y")
+    return Moments(list(at), **m, low=low, high=high)
 
 
 def from_points(t: np.ndarray, y: np.ndarray, at: Sequence[datetime], weight: np.ndarray | None = None) -> Moments:
@@ -148,8 +149,11 @@ def from_points(t: np.ndarray, y: np.ndarray, at: Sequence[datetime], weight: np
     safe = np.where(n > 0, n, 1)
     mx, my = add(w * x) / safe, add(w * y) / safe
     dx, dy = x - mx[k], y - my[k]
-    some = y[w > 0] if (w > 0).any() else np.zeros(1)
-    return Moments(list(at), n, mx, my, add(w * dx * dx) / safe, add(w * dy * dy) / safe, add(w * dx * dy) / safe, float(some.min()), float(some.max()))
+    low, high = np.full(len(at) - 1, np.inf), np.full(len(at) - 1, -np.inf)
+    np.minimum.at(low, k[w > 0], y[w > 0])
+    np.maximum.at(high, k[w > 0], y[w > 0])
+    low, high = np.where(n > 0, low, 0.0), np.where(n > 0, high, 0.0)
+    return Moments(list(at), n, mx, my, add(w * dx * dx) / safe, add(w * dy * dy) / safe, add(w * dx * dy) / safe, low, high)
 
 
 def collect(query: SeriesQuery, at: Sequence[datetime]) -> Moments:

@@ -40,7 +40,7 @@ def uniform(query: SeriesQuery, prefs: Preferences, config: Config) -> Result:
 
 def one_shot(query: SeriesQuery, prefs: Preferences, config: Config, n: int = 10) -> Result:
     """All samples at once."""
-    return vocalize(query, prefs, replace(config, sampler="uniform", beta=n, max_iterations=1))
+    return vocalize(query, prefs, replace(config, sampler="uniform", initial=n, max_iterations=0))
 
 
 def by_rows(query: SeriesQuery, share: float, seed: int) -> DataFrame:

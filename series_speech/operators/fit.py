@@ -68,6 +68,8 @@ class Fitter:
         bend = lambda u: b if u == 1 else a + timedelta(microseconds=round(span * u))
         xa, xb = self.x[self.at[a]], self.x[self.at[b]]
         for (u0, v0), (u1, v1) in zip(p.knots, p.knots[1:], strict=False):
+            if u0 == u1:  # a jump holds no points
+                continue
             lo, hi = bend(u0), bend(u1)
             n, sx, sxx, sz, szz, sxz = self.range_sums(lo, hi)
             slope = (v1 - v0) / ((u1 - u0) * (xb - xa))
@@ -147,15 +149,20 @@ class Fitter:
         return err <= (1 - self.config.min_slope_gain) * flat
 
     def _range_pair(self, p: Pattern, s: int, e: int) -> np.ndarray:
-        """Rounded bounds of the range's atom means, the cheap fit."""
-        a, b = self.at[self.grid[s]], self.at[self.grid[e]]
-        y = self.m.mean_y[a:b][self.m.n[a:b] > 0]
+        """The least and the greatest value of the range, rounded: the cheap fit."""
+        lo, hi = self.bounds(s, e)
         near = lambda v: int(np.abs(self.values - v).argmin())
-        lo, hi = near(y.min()), near(y.max())
+        lo, hi = near(lo), near(hi)
         if lo == hi:
             return np.zeros((0, 2), int)
         return np.array([[lo, hi] if p.rises > 0 else [hi, lo]])
 
+    def bounds(self, s: int, e: int) -> tuple[float, float]:
+        """The least and the greatest value over cells s to e."""
+        a, b = self.at[self.grid[s]], self.at[self.grid[e]]
+        some = self.m.n[a:b] > 0
+        return float(self.m.low[a:b][some].min()), float(self.m.high[a:b][some].max())
+
     def singles(self) -> dict[tuple[int, int], list[Fragment]]:
         g = len(self.grid) - 1
         return {(s, e): [f for p in self.library for f in self.instantiate(p, s, e)] for s in range(g) for e in range(s + 1, g + 1)}

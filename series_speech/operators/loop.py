@@ -3,7 +3,7 @@
 from __future__ import annotations
 
 import time
-from collections.abc import Sequence
+from collections.abc import Callable, Sequence
 from dataclasses import dataclass, field
 from datetime import datetime, timedelta
 
@@ -35,16 +35,15 @@ class Sample:
 
 @dataclass(frozen=True)
 class Step:
-    """One iteration's trace."""
+    """The trace of one iteration, after its probes. Time outside probes is
+    elapsed_s less probe_s."""
 
     iteration: int
     probes: int
     rows: int
     utility: float
-    mse_on_sample: float
     elapsed_s: float
     probe_s: float
-    text: str
 
 
 @dataclass
@@ -57,14 +56,18 @@ class Result:
 
     def trace_df(self, spark: SparkSession) -> DataFrame:
         rows = [tuple(vars(s).values()) for s in self.steps]
-        return spark.createDataFrame(rows, "iteration int, probes int, rows int, utility double, mse_on_sample double, elapsed_s double, probe_s double, text string")
+        return spark.createDataFrame(rows, "iteration int, probes int, rows int, utility double, elapsed_s double, probe_s double")
+
+
+#: Evaluates a series at some times: rows with t in microseconds, y and weight.
+Fetch = Callable[[Sequence[datetime]], list]
 
 
 def _tick(query: SeriesQuery, t: datetime, width: timedelta) -> object:
     return floor_to(t, query.bucket) if query.bucket else micros(t) // max(1, width // timedelta(microseconds=1))
 
 
-def _probe(query: SeriesQuery, sample: Sample, times: Sequence[datetime], config: Config, width: timedelta, ledger: probes.Ledger) -> None:
+def _probe(query: SeriesQuery, sample: Sample, times: Sequence[datetime], config: Config, width: timedelta, ledger: probes.Ledger, fetch: Fetch | None = None) -> None:
     new = []
     for t in times:
         tick = _tick(query, t, width)
@@ -74,7 +77,7 @@ def _probe(query: SeriesQuery, sample: Sample, times: Sequence[datetime], config
     if not new:
         return
     began = time.monotonic()
-    rows = probes.fetch_bounded(query, new, width, config.policy).collect()  # MAX_ROWS for each probe at most
+    rows = fetch(new) if fetch else probes.fetch_bounded(query, new, width, config.policy).collect()  # MAX_ROWS for each probe at most
     sample.add(rows)
     ledger.seconds += time.monotonic() - began
     ledger.probes += len(new)
@@ -95,13 +98,17 @@ def _speak(sample: Sample, weight: np.ndarray, at, grid, unit, prefs, config, li
     return plan(m, grid, unit, prefs, config, library)
 
 
-def vocalize(query: SeriesQuery, prefs: Preferences, config: Config, library: Sequence[Pattern] = LIBRARY) -> Result:
-    """Probes until the time or the number of iterations is used up, then
-    plans once on all that was seen. The time limit is looked at between
-    iterations; by how much it was overrun shows in the result.
+def vocalize(query: SeriesQuery, prefs: Preferences, config: Config, library: Sequence[Pattern] = LIBRARY, fetch: Fetch | None = None) -> Result:
+    """Starts from random probes. Each iteration resamples what has been seen,
+    plans a speech for each resample and probes where these differ most, until
+    the time or the number of iterations is used up; a last speech is planned
+    on all that was seen. The time limit is looked at between iterations; by how
+    much it was overrun shows in the result.
 
-    With config.sampler 'uniform' times are always drawn at random; both
-    samplers read the same number of times in each iteration."""
+    With config.sampler 'uniform' times are drawn at random instead. Both
+    samplers read `initial` (beta, unless set) new times first and beta new
+    times in each iteration, as long as the interval has so many. `fetch`
+    evaluates the query elsewhere, at a paid service for one."""
     if config.time_limit_s is None and config.max_iterations is None:
         raise ValueError("the loop needs a time limit or a number of iterations")
     began = time.monotonic()
@@ -110,51 +117,65 @@ def vocalize(query: SeriesQuery, prefs: Preferences, config: Config, library: Se
     width = timedelta(seconds=config.width_s) if config.width_s else probes.default_width(query)
     sample, ledger, steps, drawn = Sample(), probes.Ledger(), [], 0
 
-    def random(n: int) -> list[datetime]:
+    def random(n: int, also: Sequence[datetime] = ()) -> list[datetime]:
+        """n drawn times whose ticks are new, fewer only if these are hard to find."""
         nonlocal drawn
-        out = probes.uniform_times(query.lb, query.ub, n, config.seed, drawn)
-        drawn += n
+        out: list[datetime] = []
+        known = {_tick(query, t, width) for t in also}
+        for _ in range(100 * n):
+            if len(out) == n:
+                break
+            t = probes.uniform_times(query.lb, query.ub, 1, config.seed, drawn)[0]
+            drawn += 1
+            tick = _tick(query, t, width)
+            if tick not in sample.seen and tick not in known:
+                known.add(tick)
+                out.append(t)
         return out
 
-    def until_something() -> None:
-        for _ in range(50):
-            if len(sample.t):
-                return
-            _probe(query, sample, random(config.beta), config, width, ledger)
+    def designed() -> tuple[list[datetime], float]:
+        """The next times, and how far apart they tell the speeches."""
+        weights = bootstrap.resample(len(sample.t), config.nu, config.seed * 1000 + len(steps) + 1)
+        speeches = [_speak(sample, w, at, grid, unit, prefs, config, library) for w in weights]
+        options = design.candidates(speeches, config.sides)
+        moment = {}
+        for t, left in options:
+            us = t - 1 if left else t
+            us = us - width / timedelta(microseconds=1) + 1 if left and not query.bucket else us
+            when = probes.from_micros(min(max(us, micros(query.lb)), micros(query.ub) - 1))
+            if _tick(query, when, width) not in sample.seen:
+                moment.setdefault((t, left), when)
+        fresh = [c for c in options if c in moment]
+        gap = design.gaps(speeches, fresh)
+        wanted, ticks, picked = [], set(), []
+        for i in design.greedy(gap, len(fresh)) if fresh else []:  # two options may be of one tick
+            tick = _tick(query, moment[fresh[i]], width)
+            if tick not in ticks and len(wanted) < config.beta:
+                ticks.add(tick)
+                wanted.append(moment[fresh[i]])
+                picked.append(i)
+        return wanted, design.utility(gap, picked)
+
+    _probe(query, sample, random(config.beta if config.initial is None else config.initial), config, width, ledger, fetch)
+    for _ in range(50):
+        if len(sample.t):
+            break
+        _probe(query, sample, random(config.beta), config, width, ledger, fetch)
+    else:
         raise ValueError("no probe met a point of the series")
 
-    _probe(query, sample, random(config.beta), config, width, ledger)
-    until_something()
-    k = 1
-    while True:
-        value = 0.0
-        if config.sampler == "designed":
-            weights = bootstrap.resample(len(sample.t), config.nu, config.seed * 1000 + k)
-            speeches = [_speak(sample, w, at, grid, unit, prefs, config, library) for w in weights]
-        current = _speak(sample, np.ones(len(sample.t)), at, grid, unit, prefs, config, library)
-        now = time.monotonic() - began
-        over = (config.time_limit_s is not None and now >= config.time_limit_s) or (config.max_iterations is not None and k >= config.max_iterations)
-        if config.sampler == "designed":
-            options = design.candidates(speeches, config.sides)
-            moment = {}
-            for t, left in options:
-                us = t - 1 if left else t
-                us = us - width / timedelta(microseconds=1) + 1 if left and not query.bucket else us
-                when = probes.from_micros(min(max(us, micros(query.lb)), micros(query.ub) - 1))
-                if _tick(query, when, width) not in sample.seen:
-                    moment.setdefault((t, left), when)
-            fresh = [c for c in options if c in moment]
-            gap = design.gaps(speeches, fresh)
-            chosen = design.greedy(gap, config.beta) if fresh else []
-            value = design.utility(gap, chosen)
-        steps.append(Step(k, ledger.probes, ledger.rows, value, current.mse, now, ledger.seconds, current.text))
-        if over or (config.stop_when_equal and config.sampler == "designed" and value == 0.0):
+    def over() -> bool:
+        late = config.time_limit_s is not None and time.monotonic() - began >= config.time_limit_s
+        return late or (config.max_iterations is not None and len(steps) >= config.max_iterations)
+
+    while not over():
+        wanted, value = designed() if config.sampler == "designed" else ([], 0.0)
+        alike = config.stop_when_equal and config.sampler == "designed" and value == 0.0
+        if not alike:
+            wanted += random(config.beta - len(wanted), wanted)
+            _probe(query, sample, wanted, config, width, ledger, fetch)
+        steps.append(Step(len(steps) + 1, ledger.probes, ledger.rows, value, time.monotonic() - began, ledger.seconds))
+        if alike:
             break
-        if config.sampler == "designed":
-            wanted = [moment[fresh[i]] for i in chosen]
-            wanted += random(config.beta - len(wanted))
-        else:
-            wanted = random(config.beta)
-        _probe(query, sample, wanted, config, width, ledger)
-        k += 1
-    return Result(current, steps, sample, ledger, time.monotonic() - began)
+    speech = _speak(sample, np.ones(len(sample.t)), at, grid, unit, prefs, config, library)
+    return Result(speech, steps, sample, ledger, time.monotonic() - began)

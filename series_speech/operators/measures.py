@@ -61,9 +61,15 @@ def fee(ledger: Ledger, per_call: float = FEE_PER_CALL) -> float:
     return ledger.probes * per_call
 
 
-def reads(query: SeriesQuery, result: Result) -> dict[str, float]:
-    """What the loop read, beside the size of the series."""
-    return {"probes": result.ledger.probes, "rows": result.ledger.rows, "jobs": result.ledger.jobs, "probe_s": result.ledger.seconds, "other_s": result.elapsed_s - result.ledger.seconds, "series_rows": query.points().count()}
+def reads(result: Result) -> dict[str, float]:
+    """What the loop read: times, rows of the series, jobs, seconds in and
+    outside probes."""
+    return {"probes": result.ledger.probes, "rows": result.ledger.rows, "jobs": result.ledger.jobs, "probe_s": result.ledger.seconds, "other_s": result.elapsed_s - result.ledger.seconds}
+
+
+def files_read(query: SeriesQuery) -> int:
+    """Files that the query's scans open after pruning by partition columns."""
+    return len(query.source().inputFiles())
 
 
 def summary(runs: DataFrame, keys: Sequence[str], columns: Sequence[str]) -> DataFrame:
@@ -74,17 +80,22 @@ def summary(runs: DataFrame, keys: Sequence[str], columns: Sequence[str]) -> Dat
 # Trading
 
 
-def best_gain(points: DataFrame, cell: str = "day") -> DataFrame:
+def best_gain(points: DataFrame, levels: Sequence[str] = ("second", "hour", "year")) -> DataFrame:
     """(gain): the most that buying at one time and selling at a later one can
-    bring. Inside cells of time by a running minimum, across cells by their
-    minima and maxima: no task sees more than a cell, or a row for each cell."""
-    rows = points.select("t", "y", F.date_trunc(cell, "t").alias("cell"))
-    inner = Window.partitionBy("cell").orderBy("t").rowsBetween(Window.unboundedPreceding, -1)
-    own = rows.withColumn("low", F.min("y").over(inner))
-    cells = own.groupBy("cell").agg(F.max(F.col("y") - F.col("low")).alias("inside"), F.min("y").alias("lo"), F.max("y").alias("hi"))
-    before = Window.orderBy("cell").rowsBetween(Window.unboundedPreceding, -1)  # one row for each cell
-    across = cells.withColumn("low", F.min("lo").over(before))
-    return across.agg(F.greatest(F.max("inside"), F.max(F.col("hi") - F.col("low"))).alias("gain"))
+    bring. Of adjacent ranges the lowest, the highest and the best gain merge
+    into those of both, so cells of time are folded level by level: a task sees
+    the ticks of a second, then 3,600 rows an hour, and so on."""
+    value = points.select("t", F.col("y").alias("lo"), F.col("y").alias("hi"), F.lit(None).cast("double").alias("gain"))
+
+    def fold(rows: DataFrame, cell: Column) -> DataFrame:
+        before = Window.partitionBy("cell").orderBy("t").rowsBetween(Window.unboundedPreceding, -1)
+        own = rows.withColumn("cell", cell).withColumn("low", F.min("lo").over(before))
+        best = F.greatest(F.max("gain"), F.max(F.col("hi") - F.col("low"))).alias("gain")
+        return own.groupBy("cell").agg(F.min("lo").alias("lo"), F.max("hi").alias("hi"), best).withColumnRenamed("cell", "t")
+
+    for level in levels:
+        value = fold(value, F.date_trunc(level, "t"))
+    return fold(value, F.lit(0)).select("gain")  # a row for each cell of the last level
 
 
 def advice(v: Vocalization) -> tuple[float, float]:

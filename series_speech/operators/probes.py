@@ -11,6 +11,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..model import micros
+from ..plans.rewrite import literal
 from ..sources.series import SeriesQuery
 
 EPOCH = datetime(1970, 1, 1)
@@ -81,13 +82,14 @@ def fetch(query: SeriesQuery, times: Sequence[datetime], width: timedelta | None
     several probes count for the first."""
     w = windows(query, times, width or default_width(query))
     points = query.restrict(w).points()
-    probe = F.lit(None).cast("int")
-    from ..plans.rewrite import literal
-
-    for k in range(len(w) - 1, -1, -1):
-        a, b = w[k]
-        probe = F.when((F.col("t") >= literal(a)) & (F.col("t") < literal(b)), F.lit(k)).otherwise(probe)
-    tagged = points.withColumn("probe", probe).where(F.col("probe").isNotNull())
+    borders = sorted({x for r in w for x in r})
+    owner = [next((k for k, (a, b) in enumerate(w) if a <= lo < b), None) for lo in borders[:-1]]
+    from .atoms import assign
+
+    # a balanced tree over the borders of all windows, however many there are
+    cell = assign(F.col("t"), borders)
+    tagged = points.where((F.col("t") >= literal(borders[0])) & (F.col("t") < literal(borders[-1]))).withColumn("probe", F.element_at(F.array(*[F.lit(k).cast("int") for k in owner]), cell + 1))
+    tagged = tagged.where(F.col("probe").isNotNull())
     if policy == "asof" and not query.bucket:
         first = F.min_by(F.struct("t", "y"), F.struct("t", "y"))
         return tagged.groupBy("probe").agg(first.alias("p")).select("probe", "p.t", "p.y")

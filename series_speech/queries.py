@@ -136,11 +136,18 @@ def single_piece_fits_orders(s, d):
     return planner.singles_df(s, f).select("shape", "y1", "y2", F.round(F.col("err") / m.total, 6).alias("mse"))
 
 
-@register("range_fits_orders", f"WITH p AS ({ORDERS_DAILY}), c AS (SELECT date_trunc('month', t)::TIMESTAMP AS m, min(y) AS lo, max(y) AS hi FROM p WHERE t >= {_stamp(LB)} AND t < {_stamp(UB)} GROUP BY 1) SELECT m, {_round_sql('lo', 1)} AS y1, {_round_sql('hi', 1)} AS y2 FROM c")
+_LATTICE_ROWS = ", ".join(f"({v}::DOUBLE)" for v in SMALL.lattice)
+
+
+@register("range_fits_orders", f"""WITH p AS ({ORDERS_DAILY}), c AS (SELECT date_trunc('month', t)::TIMESTAMP AS m, min(y) AS lo, max(y) AS hi, count(*) AS n FROM p WHERE t >= {_stamp(LB)} AND t < {_stamp(UB)} GROUP BY 1),
+lattice(v) AS (VALUES {_LATTICE_ROWS}),
+near AS (SELECT m, n, (SELECT arg_min(v, (abs(v - lo), v)) FROM lattice) AS a, (SELECT arg_min(v, (abs(v - hi), v)) FROM lattice) AS b FROM c)
+SELECT m, 'up' AS shape, a AS y1, b AS y2 FROM near WHERE a <> b AND n >= 2 UNION ALL SELECT m, 'down', b, a FROM near WHERE a <> b AND n >= 2 UNION ALL SELECT m, 'peak', a, b FROM near WHERE a <> b AND n >= 3""")
 def range_fits_orders(s, d):
-    month = F.date_trunc("month", "t").cast("timestamp_ntz").alias("m")
-    c = w.daily_orders(s, d).points().groupBy(month).agg(F.min("y").alias("lo"), F.max("y").alias("hi"))
-    return c.select("m", numbers.round_sig_col(F.col("lo")).alias("y1"), numbers.round_sig_col(F.col("hi")).alias("y2"))
+    config = replace(SMALL, fit="range")
+    f = Fitter(atoms.collect(w.daily_orders(s, d), atoms.cuts(GRID_1997)), GRID_1997, "month", LIBRARY, COUNT, config)
+    rows = [(GRID_1997[k], i.pattern, i.y1, i.y2) for k in range(len(GRID_1997) - 1) for p in LIBRARY if p.rises for x in f.instantiate(p, k, k + 1) for i in x.instances]
+    return s.createDataFrame(rows, "m timestamp_ntz, shape string, y1 double, y2 double")
 
 
 # Speeches
@@ -297,10 +304,21 @@ def utility_by_sum(s, d):
     return s.createDataFrame([(round(design.utility(design.gaps(v, c), chosen, "sum"), 6),)], "utility double")
 
 
-@register("bootstrap_weights")
+_WEIGHT = " + ".join(f"(u > {t!r}::DOUBLE)::INTEGER" for t in bootstrap.thresholds())
+
+
+@register("bootstrap_weights", f"""WITH r AS (SELECT b, (('0x' || substr(md5('7:' || b || ':' || epoch_us(ts)), 1, 8))::BIGINT + 0.5::DOUBLE) / 4294967296.0::DOUBLE AS u FROM events, range(1, 6) n(b) WHERE value IS NOT NULL)
+SELECT b::INTEGER AS b, sum(k)::BIGINT AS drawn, count(*) AS rows FROM (SELECT b, {_WEIGHT} AS k FROM r) WHERE k > 0 GROUP BY b""")
 def bootstrap_weights(s, d):
-    sample = w.event_ticks(s, d).points().where(F.col("y") > 300)
-    return bootstrap.resample_df(sample, 5, 7).groupBy("b").agg(F.sum("weight").alias("drawn"), F.count(F.lit(1)).alias("rows"))
+    key = F.unix_micros(F.col("t").cast("timestamp"))
+    return bootstrap.resample_df(w.event_ticks(s, d).points(), 5, 7, key).groupBy("b").agg(F.sum("weight").alias("drawn"), F.count(F.lit(1)).alias("rows"))
+
+
+@register("bootstrap_draws", """WITH d AS (SELECT b, (('0x' || substr(md5('7:' || (b * 20 + k)), 1, 8))::BIGINT / 4294967296.0::DOUBLE * 20)::DOUBLE AS x FROM range(5) r(b), range(20) q(k))
+SELECT b::INTEGER AS b, floor(x)::INTEGER AS point, count(*)::INTEGER AS weight FROM d GROUP BY 1, 2""")
+def bootstrap_draws(s, d):
+    weights = bootstrap.resample(20, 5, 7)
+    return s.createDataFrame([(b, k, int(n)) for b, row in enumerate(weights) for k, n in enumerate(row) if n], "b int, point int, weight int")
 
 
 # Probes
@@ -315,6 +333,12 @@ def probe_window_events(s, d):
     return probes.fetch(w.event_ticks(s, d), PROBE_TIMES, WIDTH)
 
 
+@register("probe_clustered_events", _WIN)
+def probe_clustered_events(s, d):
+    copy = w.clustered(s, w.event_ticks(s, d), scratch_path(s, "clustered"), "day", 4)
+    return probes.fetch(copy, PROBE_TIMES, WIDTH)
+
+
 @register("probe_asof_events", f"SELECT probe, min(t) AS t, arg_min(y, t) AS y FROM ({_WIN}) GROUP BY probe")
 def probe_asof_events(s, d):
     return probes.fetch(w.event_ticks(s, d), PROBE_TIMES, WIDTH, "asof")
@@ -392,45 +416,62 @@ def asof_many_times(s, d):
     return probes.asof(w.event_ticks(s, d).points(), q, timedelta(hours=6))
 
 
-# The loop and the experiments (rows alone: they draw resamples)
+# The loop and the experiments (rows alone: SQL has no loop that chooses its own reads)
 
 
 @register("designed_sample_speech")
 def designed_sample_speech(s, d):
-    return vocalize(w.planted(s, d, 60.0), Preferences(), Config(seed=1)).trace_df(s).select("iteration", "probes", "rows", "utility", "mse_on_sample", "text")
+    r = vocalize(w.planted(s, d, 60.0), Preferences(), Config(seed=1))
+    return r.trace_df(s).select("iteration", "probes", "rows", "utility").withColumn("text", F.lit(r.speech.text))
+
+
+SAMPLERS = ["scaled_mse", "seconds", "probes", "rows"]
+
+
+@register("experiment_samplers_planted")
+def experiment_samplers_planted(s, d):
+    return measures.summary(w.compare_samplers(s, w.planted(s, d, 60.0), (1, 8)), ["sampler", "iterations"], SAMPLERS)
 
 
 @register("experiment_samplers_ticks")
 def experiment_samplers_ticks(s, d):
-    runs = w.compare_samplers(s, w.planted(s, d, 60.0), (1, 8), 3)
-    return measures.summary(runs, ["sampler", "iterations"], ["scaled_mse", "probes", "rows"])
+    lengths = {"1 day": timedelta(days=1), "7 days": timedelta(days=7), "29 days": timedelta(days=29)}
+    return measures.summary(w.compare_over_ranges(s, w.event_ticks(s, d), lengths), ["length", "sampler", "iterations"], SAMPLERS)
 
 
 @register("experiment_samplers_counts")
 def experiment_samplers_counts(s, d):
-    runs = w.compare_samplers(s, w.daily_shipments(s, d), (3,), 2, COUNT)
-    return measures.summary(runs, ["sampler", "iterations"], ["scaled_mse", "probes", "rows"])
+    lengths = {"3 months": timedelta(days=92), "12 months": timedelta(days=365)}
+    whole = w.daily_shipments(s, d, D(1995, 2, 1), D(2001, 10, 1))
+    return measures.summary(w.compare_over_ranges(s, whole, lengths, prefs=COUNT), ["length", "sampler", "iterations"], SAMPLERS)
+
+
+@register("experiment_samplers_running")
+def experiment_samplers_running(s, d):
+    return measures.summary(w.compare_samplers(s, w.running_revenue(s, d), (3,)), ["sampler", "iterations"], SAMPLERS)
 
 
 @register("experiment_metered")
 def experiment_metered(s, d):
-    return measures.summary(w.metered_study(s, d, 1), ["sampler", "iterations"], ["scaled_mse", "fee"])
+    return measures.summary(w.metered_study(s, d), ["sampler", "iterations"], ["scaled_mse", "fee", "calls"])
 
 
 @register("experiment_tuning")
 def experiment_tuning(s, d):
-    return measures.summary(w.tune(s, w.planted(s, d, 60.0), splits=(1, 5), nus=(2, 5), runs=1), ["parameter", "value"], ["scaled_mse"])
+    return measures.summary(w.tune(s, w.planted(s, d, 60.0)), ["parameter", "value"], ["scaled_mse", "seconds", "probes"])
 
 
 @register("experiment_approximation")
 def experiment_approximation(s, d):
-    runs = w.against_approximation(s, [w.planted(s, d, 60.0)], 3, config=Config(max_iterations=8))
-    return measures.summary(runs.withColumn("violated", F.col("violated").cast("int")), ["data"], ["planner_mse", "pla_mse", "violated"])
+    years = [w.order_prices(s, d, D(y, 1, 1), D(y + 1, 1, 1)) for y in range(1996, 2000)]
+    runs = w.against_approximation(s, years, 13, PRICE)
+    return measures.summary(runs.withColumn("violated", F.col("violated").cast("int")), ["data"], ["planner_mse", "pla_mse", "pla_raw_mse", "planner_s", "pla_s", "violated"])
 
 
 @register("experiment_trading")
 def experiment_trading(s, d):
-    return w.trading_study(s, w.running_revenue(s, d))
+    daily = replace(w.event_ticks(s, d), value=F.avg("value"), bucket="day")
+    return w.trading_study(s, {"daily means": daily, "running revenue": w.running_revenue(s, d)})
 
 
 @register("pla_full_orders")
@@ -476,10 +517,10 @@ def metered_hourly_mean(s, d):
     return w.metered_readings(s, d, METER_HOURS)[0].select("t", F.round("y", 6).alias("y"))
 
 
-@register("metered_fee", "SELECT 3::BIGINT AS probes, round(3 * 0.0001::DOUBLE, 6) AS fee")
+@register("metered_fee", "SELECT 30 * 24::BIGINT AS probes, (SELECT count(DISTINCT date_trunc('hour', ts)) FROM events WHERE ts < TIMESTAMP '2024-01-31') AS rows, round(30 * 24 * 0.0001::DOUBLE, 6) AS fee")
 def metered_fee(s, d):
-    _, meter = w.metered_readings(s, d, METER_HOURS)
-    return s.createDataFrame([(meter.ledger.probes, round(measures.fee(meter.ledger), 6))], "probes bigint, fee double")
+    _, meter = w.metered_readings(s, d, [EV_LB + timedelta(hours=h) for h in range(30 * 24)])
+    return s.createDataFrame([(meter.ledger.probes, meter.ledger.rows, round(measures.fee(meter.ledger), 6))], "probes bigint, rows bigint, fee double")
 
 
 @register("best_trade_events", "SELECT round(max(value - low), 6) AS gain FROM (SELECT value, min(value) OVER (ORDER BY ts ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) AS low FROM events)")

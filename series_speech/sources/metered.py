@@ -9,13 +9,15 @@ from __future__ import annotations
 
 import json
 from collections.abc import Iterator, Sequence
-from datetime import datetime
+from datetime import datetime, timedelta
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.datasource import DataSource, DataSourceReader, InputPartition
 
-from ..operators.probes import Ledger
+from ..model import micros
+from ..operators.probes import EPOCH, Ledger
+from ..plans.grid import floor_to, step
 
 
 class _Calls(InputPartition):
@@ -24,9 +26,13 @@ class _Calls(InputPartition):
 
 
 class _Reader(DataSourceReader):
+    """options: times (JSON), path of a Parquet table, its time and value
+    columns, and the seconds that a reading stands for."""
+
     def __init__(self, options: dict):
         self._times = json.loads(options["times"])
-        self._readings = json.loads(options["readings"])
+        self._path, self._time, self._value = options["path"], options["time"], options["value"]
+        self._length = timedelta(seconds=float(options.get("seconds", "3600")))
         self._per_task = int(options.get("pertask", "64"))
 
     def partitions(self) -> Sequence[InputPartition]:
@@ -34,9 +40,18 @@ class _Reader(DataSourceReader):
         return [_Calls(self._times[i : i + n]) for i in range(0, len(self._times), n)] or [_Calls([])]
 
     def read(self, partition: _Calls) -> Iterator[tuple]:
+        import pyarrow.compute as pc
+        import pyarrow.dataset as ds
+
+        if not partition.calls:
+            return
+        table = ds.dataset(self._path.removeprefix("file://"))
+        at = pc.field(self._time)
         for t in partition.calls:
-            value = self._readings.get(t)
-            yield datetime.fromisoformat(t), None if value is None else float(value), 1
+            lo = datetime.fromisoformat(t)
+            found = table.to_table(columns=[self._value], filter=(at >= lo) & (at < lo + self._length)).column(0)
+            value = pc.mean(found).as_py() if len(found) else None
+            yield lo, value, 1
 
 
 class MeteredSource(DataSource):
@@ -54,19 +69,33 @@ class MeteredSource(DataSource):
 
 
 class Meter:
-    """Reads the source for ticks and keeps the ledger."""
+    """Reads the source for ticks and keeps the ledger of calls, which the
+    source itself reports."""
 
-    def __init__(self, spark: SparkSession, points: DataFrame, unit: str = "hour"):
+    def __init__(self, spark: SparkSession, path: str, time: str, value: str, unit: str = "hour"):
         spark.dataSource.register(MeteredSource)
-        self._spark, self._points, self._unit = spark, points, unit
+        seconds = (step(EPOCH, unit) - EPOCH).total_seconds()
+        self._read = lambda ticks: spark.read.format("metered").options(times=json.dumps([t.isoformat() for t in ticks]), path=path, time=time, value=value, seconds=str(seconds)).load()
+        self._unit = unit
         self.ledger = Ledger()
 
     def readings(self, ticks: Sequence[datetime]) -> DataFrame:
         """(t, y, calls) for the ticks, by a fresh read of the source."""
-        ticks = sorted(set(ticks))
-        stand_in = self._points.where(F.col("t").isin(ticks)).collect()  # what the service would look up: a row for each call
-        known = {r["t"].isoformat(): r["y"] for r in stand_in}
-        self.ledger.probes += len(ticks)
+        ticks = sorted({floor_to(t, self._unit) for t in ticks})
+        out = self._read(ticks)
+        called = out.agg(F.sum("calls").alias("n"), F.count("y").alias("rows")).first()
+        self.ledger.probes += called["n"] or 0
+        self.ledger.rows += called["rows"]
+        self.ledger.jobs += 1
+        self.ledger.calls.append(called["n"] or 0)
+        return out
+
+    def fetch(self, ticks: Sequence[datetime]) -> list:
+        """Readings for the anytime loop: one read, counted by its own calls."""
+        rows = self._read(sorted({floor_to(t, self._unit) for t in ticks})).collect()  # a row for each call
+        self.ledger.probes += sum(r["calls"] for r in rows)
         self.ledger.jobs += 1
-        self.ledger.calls.append(len(ticks))
-        return self._spark.read.format("metered").option("times", json.dumps([t.isoformat() for t in ticks])).option("readings", json.dumps(known)).load()
+        self.ledger.calls.append(len(rows))
+        found = [r for r in rows if r["y"] is not None]
+        self.ledger.rows += len(found)
+        return [{"t": float(micros(r["t"])), "y": r["y"], "weight": 1} for r in found]

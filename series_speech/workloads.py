@@ -2,16 +2,18 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterable, Sequence
 from dataclasses import replace
-from datetime import datetime
+from datetime import datetime, timedelta
 
 import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .model import Config, Preferences, micros
-from .operators import baselines, measures, pla
+from .operators import baselines, measures, pla, probes, renderings
 from .operators.loop import vocalize
+from .sources import layout
 from .sources.metered import Meter
 from .sources.series import SeriesQuery
 
@@ -88,39 +90,65 @@ def running_revenue(spark: SparkSession, sf_dir: str) -> SeriesQuery:
 # Experiments
 
 
-def compare_samplers(spark: SparkSession, query: SeriesQuery, iterations: tuple[int, ...] = (1, 3, 6), runs: int = 10, prefs: Preferences = Preferences(), config: Config = Config()) -> DataFrame:
+RUNS = 10
+_RUNS_TYPE = "sampler string, iterations int, run int, scaled_mse double, seconds double, probe_s double, probes bigint, rows bigint, fee double"
+
+
+def compare_samplers(spark: SparkSession, query: SeriesQuery, iterations: tuple[int, ...] = (1, 3, 6), runs: int = RUNS, prefs: Preferences = Preferences(), config: Config = Config()) -> DataFrame:
     """(sampler, iterations, run, scaled_mse, seconds, probe_s, probes, rows, fee)
     for full, uniform and designed sampling; samplers read the same number of
     times in each iteration."""
+    return spark.createDataFrame(_sampler_runs(query, iterations, range(runs), prefs, config), _RUNS_TYPE)
+
+
+def _sampler_runs(query: SeriesQuery, iterations: Sequence[int], runs: Iterable[int], prefs: Preferences, config: Config) -> list[tuple]:
     reference, seconds = baselines.timed_full(query, prefs, config)
-    base = measures.mse(query, reference)
-    n = query.points().count()
+    e = measures.error_terms(query, reference).first()
+    base, n = e["mse"], e["n"]
     out = [("full", 0, 0, 1.0, seconds, seconds, n, n, n * measures.FEE_PER_CALL)]
     for k in iterations:
-        for run in range(runs):
+        for run in runs:
             for sampler in ("uniform", "designed"):
                 r = vocalize(query, prefs, replace(config, sampler=sampler, max_iterations=k, seed=run))
                 m = measures.mse(query, r.speech)
                 out.append((sampler, k, run, m / base if base else 1.0, r.elapsed_s, r.ledger.seconds, r.ledger.probes, r.ledger.rows, measures.fee(r.ledger)))
-    return spark.createDataFrame(out, "sampler string, iterations int, run int, scaled_mse double, seconds double, probe_s double, probes bigint, rows bigint, fee double")
+    return out
+
+
+def drawn_ranges(lb: D, ub: D, length: timedelta, runs: int, seed: int = 0) -> list[tuple[D, D]]:
+    """Ranges of one length inside [lb, ub], on whole days, their starts drawn uniformly."""
+    room = (ub - lb - length) // timedelta(days=1)
+    starts = [lb + timedelta(days=int(probes.draw(seed, k) * (room + 1))) for k in range(runs)]
+    return [(a, a + length) for a in starts]
+
+
+def compare_over_ranges(spark: SparkSession, query: SeriesQuery, lengths: dict[str, timedelta], iterations: tuple[int, ...] = (3,), runs: int = RUNS, prefs: Preferences = Preferences(), config: Config = Config()) -> DataFrame:
+    """compare_samplers for range queries of several lengths inside the query's
+    interval: each run draws its own start and is scaled by full evaluation of
+    its own range. (length, sampler, ...)"""
+    out = []
+    for name, length in lengths.items():
+        for run, (lb, ub) in enumerate(drawn_ranges(query.lb, query.ub, length, runs)):
+            out += [(name, *r[:2], run, *r[3:]) for r in _sampler_runs(query.between(lb, ub), iterations, [run], prefs, config)]
+    return spark.createDataFrame(out, "length string, " + _RUNS_TYPE)
 
 
-def tune(spark: SparkSession, query: SeriesQuery, samples: int = 10, splits: tuple[int, ...] = (1, 2, 5, 10), nus: tuple[int, ...] = (2, 5, 10), runs: int = 10, prefs: Preferences = Preferences()) -> DataFrame:
-    """(parameter, value, run, scaled_mse, seconds): the same number of samples
-    split over more iterations, and more candidates in each iteration."""
+def tune(spark: SparkSession, query: SeriesQuery, samples: int = 10, splits: tuple[int, ...] = (1, 2, 5, 10), nus: tuple[int, ...] = (2, 5, 10), runs: int = RUNS, prefs: Preferences = Preferences()) -> DataFrame:
+    """(parameter, value, run, scaled_mse, seconds, probes): after the same few
+    random probes, the same number of samples split over more iterations; and
+    more candidates in each iteration."""
     base = measures.mse(query, baselines.full(query, prefs))
     out = []
     for run in range(runs):
-        for k in splits:
-            r = vocalize(query, prefs, Config(max_iterations=k, beta=max(1, samples // k), seed=run))
-            out.append(("iterations", k, run, measures.mse(query, r.speech) / base, r.elapsed_s))
-        for nu in nus:
-            r = vocalize(query, prefs, Config(nu=nu, seed=run))
-            out.append(("nu", nu, run, measures.mse(query, r.speech) / base, r.elapsed_s))
-    return spark.createDataFrame(out, "parameter string, value int, run int, scaled_mse double, seconds double")
+        tried = [("iterations", k, Config(initial=3, max_iterations=k, beta=max(1, samples // k), seed=run)) for k in splits]
+        tried += [("nu", nu, Config(nu=nu, seed=run)) for nu in nus]
+        for parameter, value, config in tried:
+            r = vocalize(query, prefs, config)
+            out.append((parameter, value, run, measures.mse(query, r.speech) / base, r.elapsed_s, r.ledger.probes))
+    return spark.createDataFrame(out, "parameter string, value int, run int, scaled_mse double, seconds double, probes bigint")
 
 
-def against_approximation(spark: SparkSession, queries: list[SeriesQuery], runs: int = 10, prefs: Preferences = Preferences(), config: Config = Config()) -> DataFrame:
+def against_approximation(spark: SparkSession, queries: list[SeriesQuery], runs: int = RUNS, prefs: Preferences = Preferences(), config: Config = Config()) -> DataFrame:
     """(data, query, run, planner_mse, pla_mse, pla_raw_mse, planner_s, pla_s,
     violated): planner and approximation on uniform, designed and full data,
     errors in units of the planner's on full data."""
@@ -144,23 +172,45 @@ def against_approximation(spark: SparkSession, queries: list[SeriesQuery], runs:
     return spark.createDataFrame(out, "data string, query int, run int, planner_mse double, pla_mse double, pla_raw_mse double, planner_s double, pla_s double, violated boolean")
 
 
-def metered_study(spark: SparkSession, sf_dir: str, runs: int = 3, prefs: Preferences = Preferences()) -> DataFrame:
-    """compare_samplers on hourly readings that cost a fee a call."""
-    return compare_samplers(spark, hourly_readings(spark, sf_dir), (1, 3), runs, prefs)
+def meter(spark: SparkSession, sf_dir: str) -> Meter:
+    """The paid service for hourly readings."""
+    return Meter(spark, f"{sf_dir}/events.parquet", "ts", "value")
+
+
+def metered_study(spark: SparkSession, sf_dir: str, iterations: tuple[int, ...] = (1, 3), runs: int = RUNS, prefs: Preferences = Preferences(), interval: tuple[D, D] = EVENTS_MONTH) -> DataFrame:
+    """(sampler, iterations, run, scaled_mse, fee, calls): speeches about hourly
+    readings that a paid service gives, each sampler with a ledger of its own.
+    Full evaluation calls the service for every hour."""
+    query = hourly_readings(spark, sf_dir, *interval)
+    hours = [interval[0] + timedelta(hours=h) for h in range((interval[1] - interval[0]) // timedelta(hours=1))]
+    bought = meter(spark, sf_dir)
+    rows = bought.fetch(hours)
+    points = spark.createDataFrame([(probes.from_micros(r["t"]), float(r["y"])) for r in rows], "t timestamp_ntz, y double")
+    whole = SeriesQuery(points, "t", F.avg("y"), *interval, bucket="hour")
+    base = measures.mse(query, baselines.full(whole, prefs))
+    out = [("full", 0, 0, 1.0, measures.fee(bought.ledger), bought.ledger.probes)]
+    for k in iterations:
+        for run in range(runs):
+            for sampler in ("uniform", "designed"):
+                m = meter(spark, sf_dir)
+                r = vocalize(query, prefs, Config(sampler=sampler, max_iterations=k, seed=run), fetch=m.fetch)
+                out.append((sampler, k, run, measures.mse(query, r.speech) / base, measures.fee(m.ledger), m.ledger.probes))
+    return spark.createDataFrame(out, "sampler string, iterations int, run int, scaled_mse double, fee double, calls bigint")
 
 
 def metered_readings(spark: SparkSession, sf_dir: str, hours: list[D]) -> tuple[DataFrame, Meter]:
-    meter = Meter(spark, hourly_readings(spark, sf_dir).points())
-    return meter.readings(hours), meter
+    m = meter(spark, sf_dir)
+    return m.readings(hours), m
 
 
-def listen_and_zoom(query: SeriesQuery, prefs: Preferences, depth: int = 2) -> tuple[float, int]:
+def listen_and_zoom(query: SeriesQuery, prefs: Preferences, depth: int = 2, config: Config | None = None) -> tuple[float, int]:
     """A scripted listener: hears a speech, trades on it, asks again about the
-    piece with the largest change. (best gain, queries asked)."""
+    piece with the largest change. (best gain, queries asked). The speech is
+    planned on all data, or by the loop if config is given."""
     best, asked = 0.0, 0
     for _ in range(depth):
         try:
-            v = baselines.full(query, prefs)
+            v = baselines.full(query, prefs) if config is None else vocalize(query, prefs, config).speech
         except ValueError:
             break
         asked += 1
@@ -175,17 +225,45 @@ def listen_and_zoom(query: SeriesQuery, prefs: Preferences, depth: int = 2) -> t
 
 def look_at_chart(query: SeriesQuery, k: int = 24) -> float:
     """A listener with a chart of k points: the best trade among those."""
-    rows = baselines.equispaced(query, k).orderBy("i").collect()  # k rows
+    return _best_of([r["y"] for r in baselines.equispaced(query, k).orderBy("i").collect()])  # k rows
+
+
+def hear_notes(query: SeriesQuery, k: int = 24, apart: float = 1.122) -> float:
+    """A listener to k notes, who tells notes apart whose frequencies differ by
+    `apart`, a whole tone: of the notes heard as lowest the first is bought, of
+    those then heard as highest the last is sold."""
+    rows = renderings.notes(query, k).orderBy("i").collect()  # k rows
+    best, gain = 1.0, 0.0
+    for i, low in enumerate(rows):
+        for high in rows[i + 1 :]:
+            if high["hz"] / low["hz"] >= best * apart:
+                best, gain = high["hz"] / low["hz"], high["y"] - low["y"]
+    return gain
+
+
+def _best_of(values: list[float]) -> float:
     low, best = float("inf"), 0.0
-    for r in rows:
-        best, low = max(best, r["y"] - low if low < float("inf") else 0.0), min(low, r["y"])
+    for y in values:
+        best, low = max(best, y - low if low < float("inf") else 0.0), min(low, y)
     return best
 
 
-def trading_study(spark: SparkSession, query: SeriesQuery, prefs: Preferences = Preferences()) -> DataFrame:
-    """(way, gain, share, queries) for speech with zoom, chart, and the best possible."""
-    top = measures.best_gain(query.points()).first()["gain"]
-    heard, asked = listen_and_zoom(query, prefs)
-    seen = look_at_chart(query)
-    rows = [("optimum", top, 1.0, 0), ("speech", heard, heard / top, asked), ("chart", seen, seen / top, 1)]
-    return spark.createDataFrame([(w, float(g), float(s), n) for w, g, s, n in rows], "way string, gain double, share double, queries int")
+def trading_study(spark: SparkSession, queries: dict[str, SeriesQuery], prefs: Preferences = Preferences(), runs: int = RUNS) -> DataFrame:
+    """(series, way, gain, share, queries): the best trade possible and those of
+    listeners to speech (on all data, and from the loop, means over runs), to
+    notes, and with a chart."""
+    rows = []
+    for name, query in queries.items():
+        top = measures.best_gain(query.points()).first()["gain"]
+        heard = [listen_and_zoom(query, prefs, config=Config(seed=run)) for run in range(runs)]
+        loop = float(np.mean([g for g, _ in heard])), float(np.mean([n for _, n in heard]))
+        ways = (("optimum", top, 0.0), ("speech", *listen_and_zoom(query, prefs)), ("sampled speech", *loop), ("notes", hear_notes(query), 1.0), ("chart", look_at_chart(query), 1.0))
+        rows += [(name, way, float(g), float(g) / top, float(n)) for way, g, n in ways]
+    return spark.createDataFrame(rows, "series string, way string, gain double, share double, queries double")
+
+
+def clustered(spark: SparkSession, query: SeriesQuery, path: str, unit: str = "month", files: int | None = None) -> SeriesQuery:
+    """The query over a copy of its fact table that is clustered by time, whose
+    folders a probe's range prunes."""
+    layout.write_clustered(query.fact, query.time, path, unit, files)
+    return replace(query, fact=spark.read.parquet(path), partition=layout.partition_of(query.time, unit))

@@ -1,3 +1,4 @@
+from collections import defaultdict
 from datetime import datetime as D
 from datetime import timedelta
 
@@ -6,8 +7,10 @@ import pytest
 from pyspark.sql import functions as F
 
 from series_speech import workloads as w
+from series_speech.functions.patterns import EXTENDED, LIBRARY
 from series_speech.model import Config, Preferences, micros
-from series_speech.operators import baselines, bootstrap, design, measures, pla, probes
+from series_speech.operators import atoms, baselines, bootstrap, design, measures, pla, probes
+from series_speech.operators.fit import Fitter
 from series_speech.operators.loop import vocalize
 from series_speech.plans import rewrite
 from series_speech.queries import fixed_speech
@@ -116,14 +119,64 @@ def test_planted_curve_is_found_and_sampling_ranks(spark, small):
 def test_loop_limits(spark, small):
     q = w.planted(spark, small, 60.0)
     r = vocalize(q, Preferences(), Config(max_iterations=2, seed=3))
-    assert len(r.steps) == 2 and r.ledger.probes >= 6 and r.ledger.probes % 3 == 0
-    assert vocalize(q, Preferences(), Config(max_iterations=None, time_limit_s=0.0)).steps[-1].iteration == 1
+    assert len(r.steps) == 2 and set(r.ledger.calls) == {3} and len(r.ledger.calls) >= 3 and r.speech.pieces >= 1
+    assert vocalize(q, Preferences(), Config(max_iterations=None, time_limit_s=0.0)).steps == []
     flat = w.daily_orders(spark, small)
     assert vocalize(flat, Preferences(), Config(max_iterations=8, stop_when_equal=True, nu=1)).steps[-1].iteration == 1
     with pytest.raises(ValueError):
         vocalize(q, Preferences(), Config(max_iterations=None))
 
 
+def test_samplers_read_alike_and_every_round_probes(spark, small):
+    """Designed probes are read in each round, the first one too; both samplers
+    read the same number of ticks."""
+    q = w.planted(spark, small.replace("0.001", "0.01"), 60.0)
+    for rounds in (1, 4):
+        designed, uniform = (vocalize(q, Preferences(), Config(sampler=s, max_iterations=rounds, seed=2)) for s in ("designed", "uniform"))
+        assert designed.ledger.calls == uniform.ledger.calls == [3] * (rounds + 1)
+        assert set(designed.sample.t) != set(uniform.sample.t) and designed.steps[0].utility > 0
+    assert baselines.one_shot(q, Preferences(), Config(), 10).ledger.calls == [10]
+
+
+def test_listeners_and_fees(spark, small):
+    runs = w.metered_study(spark, small, (1,), 1, interval=(D(2024, 1, 2), D(2024, 1, 5))).collect()
+    calls = {r["sampler"]: r["calls"] for r in runs}
+    assert calls["full"] == 72 and calls["uniform"] == calls["designed"] and calls["designed"] in (6, 9)
+    assert all(r["fee"] == pytest.approx(r["calls"] * measures.FEE_PER_CALL) for r in runs)
+    found = {r["way"]: r["share"] for r in w.trading_study(spark, {"r": w.running_revenue(spark, small)}, runs=2).collect()}
+    assert found["optimum"] == 1.0 and all(0 <= x <= 1 + 1e-9 for x in found.values()) and set(found) == {"optimum", "speech", "sampled speech", "notes", "chart"}
+
+
+def test_range_fit_uses_the_values_of_an_atom(spark):
+    rows = [(D(1997, 1, 1 + i % 28, i // 28), 50.0 if i == 300 else 1.0 + i / 400) for i in range(400)]
+    q = SeriesQuery(spark.createDataFrame(rows, "t timestamp_ntz, y double"), "t", F.col("y"), D(1997, 1, 1), D(1997, 2, 1))
+    grid = [q.lb, q.ub]
+    f = Fitter(atoms.collect(q, atoms.cuts(grid)), grid, "month", LIBRARY, Preferences(), Config(fit="range", lattice=w.SMALL_LATTICE))
+    assert f.bounds(0, 1) == (1.0, 50.0)
+    assert [(i.y1, i.y2) for x in f.instantiate(LIBRARY[0], 0, 1) for i in x.instances] == [(1.0, 50.0)]
+
+
+def test_step_shape(spark):
+    rows = [(D(1997, 1 + k // 28, 1 + k % 28), 2.0 if (D(1997, 1 + k // 28, 1 + k % 28) - A).days < 181 else 8.0) for k in range(336)]
+    q = SeriesQuery(spark.createDataFrame(rows, "t timestamp_ntz, y double"), "t", F.col("y"), A, D(1997, 12, 29))
+    v = baselines.full(q, Preferences(max_pieces=1), Config(lattice=w.SMALL_LATTICE, grid_unit="month"), EXTENDED)
+    assert [(i.pattern, i.y1, i.y2) for i in v.instances] == [("step", 2.0, 8.0)]
+    assert measures.mse(q, v) == pytest.approx(v.mse, rel=1e-9, abs=1e-9) and v.mse < 1.0
+
+
+def test_many_probe_windows(spark, small):
+    q = w.event_ticks(spark, small)
+    times = probes.equispaced_times(q.lb, q.ub, 1000)
+    got = {r["probe"]: r["n"] for r in probes.fetch(q, times, timedelta(minutes=30)).groupBy("probe").agg(F.count("*").alias("n")).collect()}
+    want = defaultdict(int)
+    for r in q.points().collect():
+        for k, t in enumerate(times):
+            if t <= r["t"] < t + timedelta(minutes=30):
+                want[k] += 1
+                break
+    assert got == dict(want)
+
+
 def test_approximation_recovers_knots(spark, small):
     q = w.planted(spark, small)
     x = np.linspace(0, 1, 400)
