@@ -43,7 +43,7 @@ SHINGLE, PERCENT = 5, 80
 #: Classes under one token up to which all pairs are candidates at once.
 SMALL_TOKEN = 16
 #: Rows of a few numbers that may be broadcast.
-BROADCAST_ROWS = 1_000_000
+BROADCAST_ROWS = 300_000
 #: Part of the documents that shows frequent tokens, the least share and the least rows in it.
 HOT_SAMPLE, HOT_SHARE, HOT_LEAST = 0.002, 20_000, 20
 
@@ -69,6 +69,14 @@ def _order(doc_id: Column, place: Column) -> Column:
     return (first * F.lit(1 << 32).cast("decimal(11,0)") + place.cast("decimal(11,0)")).cast("decimal(38,0)")
 
 
+def _doc_and_place(first: Column) -> tuple[Column, Column]:
+    """What `_order` has put into one number."""
+    size = F.lit(1 << 32).cast("decimal(11,0)")
+    place = F.pmod(first, size)
+    doc = ((first - place) / size).cast("decimal(20,0)")
+    return F.when(doc > F.lit(-(1 << 63)).cast("decimal(20,0)"), doc.cast("bigint")).alias("doc"), place.cast("int").alias("place")
+
+
 def _words(docs: DataFrame) -> DataFrame:
     """(doc_id, place, c, b, w) of each line that has a word: its class and its words."""
     each = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), F.posexplode(F.split("text", "\n")).alias("place", "line"))
@@ -125,6 +133,11 @@ def _several(n: Column, percent: int) -> Column:
     return F.greatest(F.lit(1), F.floor(_prefix(n, percent) / 2)).cast("int")
 
 
+def _grade(n: Column) -> Column:
+    """Quarter powers of two of a count."""
+    return F.floor(4 * F.log2(n))
+
+
 def _fits(a: Column, b: Column, percent: int) -> Column:
     return F.least(a, b) * 100 >= F.greatest(a, b) * percent
 
@@ -180,33 +193,36 @@ def matched_classes(docs: DataFrame, percent: int = PERCENT) -> tuple[DataFrame,
     met = keep(met.where("x < 0 or x % 2 = 1 or low <> high").drop("low", "high"), "line-met")
     spread = met.where("x < 0").select(F.col("d").alias("doc_id"), (-1 - F.col("x")).cast("int").alias("place"), "c", "b")
     at = _order(F.col("doc_id"), F.col("place"))
-    known = spread.groupBy("c", "b").agg(F.min(at).alias("first"), F.count(F.lit(1)).alias("times"), F.min_by("doc_id", at).alias("doc"), F.min_by("place", at).alias("place"))
-    known = keep(known, "line-classes")
+    known = keep(spread.groupBy("c", "b").agg(F.min(at).alias("first"), F.count(F.lit(1)).alias("times")), "line-classes")
     # a partner of least size asks for the fewest common tokens
     least = F.floor((F.min(F.shiftright("x", 1)) * percent + 99) / 100)
     meeting = met.where("x >= 0").groupBy("c").agg(F.count(F.lit(1)).alias("met"), _several(least, percent).alias("fewest"))
     chosen = known.join(meeting.where("met >= fewest").select("c"), "c")
-    sets = keep(_first_lines(docs, keep(chosen.select("c", "b", "first", "doc", "place"), "line-chosen")), "line-sets")
+    chosen = keep(chosen.select("c", "b", "first"), "line-chosen")
+    sets = keep(_first_lines(docs, chosen.select("*", *_doc_and_place(F.col("first")))), "line-sets")
 
     # tokens are counted where they meet; those of one class alone are the
-    # rarest, so only their number matters for the places of the others
-    rows = sets.select("c", "b", "first", F.size("t").alias("n"), F.explode("t").alias("token"))
-    token = Window.partitionBy("token")
-    counts = F.count(F.lit(1)).alias("df"), F.min("first").alias("earliest")
+    # rarest, so only their number matters for the places of the others. A rank
+    # holds the quarter power of two of the count and most of the token.
+    rows = sets.select("c", "b", F.size("t").alias("n"), F.explode("t").alias("token"))
     hot = _frequent(sets, lambda d: d.select(F.explode("t").alias("t")))
     if hot is not None:
-        of_hot = keep(rows.join(F.broadcast(hot), F.col("token") == F.col("_hot"), "left_semi").groupBy(F.col("token").alias("_hot")).agg(*counts), "line-counts")
+        of_hot = rows.join(F.broadcast(hot), F.col("token") == F.col("_hot"), "left_semi").groupBy(F.col("token").alias("_hot")).agg(F.count(F.lit(1)).alias("df"))
+        of_hot = keep(of_hot, "line-counts")
         common = rows.join(F.broadcast(of_hot), F.col("token") == F.col("_hot")).drop("_hot")
         rows = rows.join(F.broadcast(of_hot), F.col("token") == F.col("_hot"), "left_anti")
-    counted = rows.select("*", F.count(F.lit(1)).over(token).alias("df"), F.min("first").over(token).alias("earliest"))
+    counted = rows.select("*", F.count(F.lit(1)).over(Window.partitionBy("token")).alias("df"))
     counted = (counted if hot is None else counted.unionByName(common)).where("df > 1")
-    ranked = counted.groupBy("c", "b", "first", "n").agg(F.array_sort(F.collect_list(F.struct("df", "token", "earliest"))).alias("s"))  # a line's tokens
+    rank = F.shiftleft(_grade(F.col("df")), 56).bitwiseOR(F.shiftrightunsigned("token", 8))
+    ranked = counted.groupBy("c", "b", "n").agg(F.sort_array(F.collect_list(rank)).alias("s"))  # a line's tokens
     m = F.size("s")
-    posted = ranked.select("c", "b", "first", "n", m.alias("m"), F.posexplode(F.slice("s", F.lit(1), F.greatest(_prefix(F.col("n"), percent) - (F.col("n") - m), F.lit(0)))).alias("i", "x"))
-    posted = keep(posted.select("c", "b", "first", "n", "m", (F.col("i") + 1).alias("i"), "x.token", "x.df", "x.earliest"), "line-postings")
+    posted = ranked.select("c", "b", "n", m.alias("m"), F.posexplode(F.slice("s", F.lit(1), F.greatest(_prefix(F.col("n"), percent) - (F.col("n") - m), F.lit(0)))).alias("i", "token"))
+    posted = keep(posted.withColumn("i", F.col("i") + 1).join(_broadcast_if_small(chosen), ["c", "b"]), "line-postings")
+
+    own = "c", "b", "first", "n", "m", "i"
 
     def pairs(left: DataFrame, right: DataFrame) -> DataFrame:
-        a, b = (x.select("token", *[F.col(c).alias(c + k) for c in ("c", "b", "first", "n", "m", "i")]) for x, k in ((left, "_a"), (right, "_b")))
+        a, b = (x.select("token", *[F.col(c).alias(c + k) for c in own]) for x, k in ((left, "_a"), (right, "_b")))
         near = (F.col("first_a") < F.col("first_b")) & _fits(F.col("n_a"), F.col("n_b"), percent)
         near &= _enough(*[F.col(c + k) for c in ("n", "m", "i") for k in ("_a", "_b")], percent)
         return a.join(b, "token").where(near).select("c_a", "b_a", "c_b", "b_b").distinct()
@@ -217,8 +233,10 @@ def matched_classes(docs: DataFrame, percent: int = PERCENT) -> tuple[DataFrame,
         same = F.size(F.array_intersect("t_a", "t_b"))
         return both.where(same * 100 >= (F.size("t_a") + F.size("t_b") - same) * percent).select(F.col("c_b").alias("c"), F.col("b_b").alias("b")).distinct()
 
-    small, large = posted.where(F.col("df") <= SMALL_TOKEN), posted.where(F.col("df") > SMALL_TOKEN)
-    candidates = pairs(small, small).union(pairs(large.where(F.col("first") == F.col("earliest")), large))
+    grade = F.shiftright("token", 56)
+    small, large = (posted.where(x) for x in (grade <= _grade(F.lit(SMALL_TOKEN)), grade > _grade(F.lit(SMALL_TOKEN))))
+    earliest = large.groupBy("token").agg(F.min_by(F.struct(*own), "first").alias("e")).select("token", "e.*")
+    candidates = pairs(small, small).union(pairs(earliest, large))
     gone = keep(verified(candidates.distinct()), "line-matched")
     rest = large.join(gone, ["c", "b"], "left_anti")
     more = keep(verified(pairs(large, rest)), "line-matched-later")
