@@ -15,8 +15,9 @@ executors share, through Arrow's file systems.
 
 Defined cases: a null payload is empty, a null address is the empty one; of
 records with equal payloads of at least `least` bytes that with the smallest
-identifier is the response (repeated identifiers: each row gets a record); a
-null identifier sorts first; a chain that breaks before the file's end raises
+identifier is the response, of repeated identifiers that with the smallest
+address, and of repeated rows one of them; all others are revisits; a null
+identifier sorts first; an address of any length is written whole; a chain that breaks before the file's end raises
 an error that names file and offset; an empty table gives no file and an empty
 result; other columns are not read.
 """
@@ -45,9 +46,11 @@ REVISIT_PROFILE = "http://netpreserve.org/warc/1.1/revisit/identical-payload-dig
 GZIP_MAGIC = b"\x1f\x8b\x08"
 _PLAIN_MAGIC = re.compile(rb"WARC/1\.[01]\r\n")
 _GZIP_MAGIC = re.compile(re.escape(GZIP_MAGIC))
-#: A header longer than this is taken for a false start.
-MAX_HEADER = 64 << 10
 RANGE_BYTES = 16 << 20
+#: Tasks of one reading at most; beyond, a task takes several ranges.
+MAX_TASKS = 50_000
+#: Identifiers, digests and addresses of repeated pages that may be broadcast.
+BROADCAST_ROWS = 100_000
 _NAMESPACE = uuid.UUID("6f2b7d7e-6c1c-4d0c-8c46-0d4b6f0f4f11")
 
 
@@ -59,11 +62,13 @@ def _header(fields: list[tuple[str, str]]) -> bytes:
     return b"".join(f"{k}: {v}\r\n".encode() for k, v in fields)
 
 
-def encode_record(page_id: int | None, url: str, payload: bytes, first: int | None, revisit: bool) -> bytes:
+def encode_record(page_id: int | None, url: str, payload: bytes | None, first: int | None, revisit: bool, sha1: str | None = None, length: int | None = None) -> bytes:
     """A response with its payload, or a revisit that has the payload's digest
-    and length but not the payload."""
-    digest = base64.b32encode(hashlib.sha1(payload).digest()).decode()
-    http = b"HTTP/1.1 200 OK\r\n" + _header([("Content-Type", "text/html; charset=utf-8"), ("Content-Length", str(len(payload)))]) + b"\r\n"
+    and length but not the payload, which need not be given then."""
+    raw = hashlib.sha1(payload).digest() if sha1 is None else bytes.fromhex(sha1)
+    digest = base64.b32encode(raw).decode()
+    length = len(payload) if length is None else length
+    http = b"HTTP/1.1 200 OK\r\n" + _header([("Content-Type", "text/html; charset=utf-8"), ("Content-Length", str(length))]) + b"\r\n"
     block = http if revisit else http + payload
     fields = [
         ("WARC-Type", "revisit" if revisit else "response"), ("WARC-Record-ID", f"<{record_uri(page_id)}>"), ("WARC-Date", "2024-01-01T00:00:00Z"),
@@ -77,16 +82,33 @@ def encode_record(page_id: int | None, url: str, payload: bytes, first: int | No
 
 
 def mark_revisits(pages: DataFrame, least: int = 0) -> DataFrame:
-    """(page_id, url, html, first, revisit): first is the smallest identifier
-    with the same payload. The digests' minima are combined before they are
-    shuffled and kept as a table, so that the join back can be split by key."""
+    """(page_id, url, html, first, revisit, sha1, bytes): one row of those with
+    equal payloads is the response, the others revisit the identifier `first`
+    and carry no html.
+
+    Digests meet without payloads: which rows revisit is found on (digest,
+    identifier, address), and only rows of their own identifier are looked up
+    with their html, so a page that is found everywhere is no hot key."""
     html = F.coalesce(F.col("html"), F.lit(""))
-    rows = pages.select(F.col("page_id").cast("bigint").alias("page_id"), F.coalesce("url", F.lit("")).alias("url"), html.alias("html"), F.sha1(html.cast("binary")).alias("_digest"))
-    place = F.struct(F.col("page_id"), F.xxhash64("url").alias("u"))
-    first = keep(rows.groupBy("_digest").agg(F.min(place).alias("_first"), F.count(F.lit(1)).alias("_n")), "warc-digests")
-    both = rows.join(first, "_digest")
-    again = (F.octet_length("html") >= least) & ~place.eqNullSafe(F.col("_first"))
-    return both.select("page_id", "url", "html", F.col("_first")["page_id"].alias("first"), again.alias("revisit"))
+    rows = pages.select(F.col("page_id").cast("bigint").alias("page_id"), F.coalesce("url", F.lit("")).alias("url"), html.alias("html"), F.sha1(html.cast("binary")).alias("sha1"), F.octet_length(html).cast("bigint").alias("bytes"))
+    narrow = keep(rows.where(F.col("bytes") >= least).groupBy("sha1", "page_id", "url").agg(F.count(F.lit(1)).alias("n"), F.first("bytes").alias("bytes")), "warc-digests")
+    place = F.struct("page_id", "url")
+    first = narrow.groupBy("sha1").agg(F.min(place).alias("_first"), F.sum("n").alias("_all")).where("_all > 1")
+    shared = keep(narrow.join(first, "sha1"), "warc-shared")
+    own = place.eqNullSafe(F.col("_first"))
+    times = F.col("n") - F.when(own, 1).otherwise(0)  # of repeated rows of the first one is the response
+    again = shared.where(times > 0).select("page_id", "url", "sha1", "bytes", F.col("_first.page_id").alias("first"), F.explode(F.sequence(F.lit(1).cast("bigint"), times)).alias("_k"))
+    # rows to look up: those that are not, or not all, the response
+    other = keep(shared.where(~own | (F.col("n") > 1)).select(F.col("page_id").alias("_page"), F.col("sha1").alias("_sha1"), F.col("url").alias("_url"), own.alias("_own")), "warc-others")
+    same = rows["page_id"].eqNullSafe(other["_page"]) & (rows["sha1"] == other["_sha1"]) & (rows["url"] == other["_url"])
+    few = F.broadcast(other) if other.count() <= BROADCAST_ROWS else other
+    said = rows.join(few, same & (F.col("bytes") >= least), "left").where("_own is null or _own").withColumn("_own", F.coalesce("_own", F.lit(False)))
+    columns = ["page_id", "url", "html", "sha1", "bytes"]
+    if other.where("_own").limit(1).count():
+        said = said.where("not _own").select(*columns).unionByName(said.where("_own").select(*columns).dropDuplicates(["page_id", "url", "sha1"]))
+    none = F.lit(None)
+    out = said.select(*columns, none.cast("bigint").alias("first"), F.lit(False).alias("revisit"))
+    return out.unionByName(again.select("page_id", "url", none.cast("string").alias("html"), "sha1", "bytes", "first", F.lit(True).alias("revisit"))).select("page_id", "url", "html", "first", "revisit", "sha1", "bytes")
 
 
 def write_archives(pages: DataFrame, path: str, least: int = 0, compress: bool = True) -> DataFrame:
@@ -107,8 +129,8 @@ def write_archives(pages: DataFrame, path: str, least: int = 0, compress: bool =
         with fs.open_output_stream(draft) as raw, io.BufferedWriter(raw, 1 << 20) as out:
             row = head
             while row is not None:
-                page_id, url, html, first, revisit = (x.as_py() for x in row)
-                data = encode_record(page_id, url, html.encode("utf-8", "replace"), first, revisit)
+                page_id, url, html, first, revisit, sha1, length = (x.as_py() for x in row)
+                data = encode_record(page_id, url, None if revisit else html.encode("utf-8", "replace"), first, revisit, sha1, length)
                 if compress:
                     z = zlib.compressobj(6, zlib.DEFLATED, 31)
                     data = z.compress(data) + z.flush()
@@ -150,15 +172,18 @@ def _fields(head: bytes) -> dict[str, str]:
 
 
 def _plain_record(data: _Bytes, at: int) -> tuple[dict[str, str], int, int] | None:
-    """Fields, start of the block and end of the record; None if none is here."""
+    """Fields, start of the block and end of the record; None if none is here.
+    A header may be of any length: it is read on as long as its lines are fields."""
     head, step = data.get(at, 1024), 1024
+    if not _PLAIN_MAGIC.match(head):
+        return None
     while (cut := head.find(b"\r\n\r\n")) < 0:
-        if len(head) < step or step >= MAX_HEADER:
+        if len(head) < step or any(b":" not in line for line in head.split(b"\r\n")[1:-1]):
             return None
         step *= 4
         head = data.get(at, step)
     try:
-        fields = _fields(head[:cut]) if _PLAIN_MAGIC.match(head) else {}
+        fields = _fields(head[:cut])
         length = int(fields.get("content-length", "-1"))
     except ValueError:
         return None
@@ -194,15 +219,17 @@ def _end(data: _Bytes, at: int, packed: bool) -> int | None:
     return record[2] if record else None
 
 
-def read_record(data: _Bytes, at: int, packed: bool) -> tuple[dict[str, str], bytes, int]:
-    """Fields and block of the record at `at`, and its end."""
+def read_record(data: _Bytes, at: int, packed: bool) -> tuple[dict[str, str], bytes, int] | None:
+    """Fields and block of the record at `at`, and its end; None if none is there."""
     if packed:
-        plain, end = _inflate(data, at)
-        whole = _Bytes(io.BytesIO(plain), len(plain))
-        fields, start, stop = _plain_record(whole, 0)
-        return fields, plain[start : stop - 4], end
-    fields, start, end = _plain_record(data, at)
-    return fields, data.get(start, end - 4 - start), end
+        member = _inflate(data, at)
+        if member is None:
+            return None
+        plain, end = member
+        record = _plain_record(_Bytes(io.BytesIO(plain), len(plain)), 0)
+        return record and (record[0], plain[record[1] : record[2] - 4], end)
+    record = _plain_record(data, at)
+    return record and (record[0], data.get(record[1], record[2] - 4 - record[1]), record[2])
 
 
 def candidates(data: _Bytes, lo: int, hi: int, packed: bool) -> list[tuple[int, int]]:
@@ -240,8 +267,15 @@ def scan_ranges(files: DataFrame, path: str, range_bytes: int = RANGE_BYTES) ->
 
     starts = F.sequence(F.lit(0).cast("bigint"), F.greatest(F.col("bytes") - 1, F.lit(0)), F.lit(range_bytes).cast("bigint"))
     ranges = files.where(F.col("bytes") > 0).select("file", "bytes", F.explode(starts).alias("lo"))
-    ranges = ranges.withColumn("hi", F.least(F.col("bytes"), F.col("lo") + range_bytes)).repartition("file", "lo")
-    return ranges.mapInArrow(scan, "file string, lo bigint, hi bigint, offset bigint, leaves bigint")
+    ranges = ranges.withColumn("hi", F.least(F.col("bytes"), F.col("lo") + range_bytes))
+    # a row of a few bytes stands for a range: so many tasks, not so many bytes a task
+    return _spread(ranges, files, range_bytes, "file", "lo").mapInArrow(scan, "file string, lo bigint, hi bigint, offset bigint, leaves bigint")
+
+
+def _spread(rows: DataFrame, files: DataFrame, range_bytes: int, *keys: str) -> DataFrame:
+    """A task for each range of all files."""
+    n = files.agg(F.sum(F.ceil(F.col("bytes") / range_bytes)).alias("n")).first()["n"] or 1
+    return rows.repartition(int(min(n, MAX_TASKS)), *keys)
 
 
 def reached(pointers: DataFrame, files: DataFrame, range_bytes: int = RANGE_BYTES) -> DataFrame:
@@ -282,9 +316,10 @@ def read_archives(files: DataFrame, path: str, range_bytes: int = RANGE_BYTES, p
                     packed, at, rows, held = data.get(0, 3) == GZIP_MAGIC, r["offset"], [], 0
                     hi = min(r["bytes"], (at // range_bytes + 1) * range_bytes)
                     while at < hi:
-                        if _end(data, at, packed) is None:
+                        record = read_record(data, at, packed)
+                        if record is None:
                             raise ValueError(f"{r['file']}: no record at {at}, where the one before ends")
-                        fields, block, at = read_record(data, at, packed)
+                        fields, block, at = record
                         rows.append(_row(fields, block, payloads))
                         held += len(block)
                         if held > 8 << 20 or len(rows) >= 10_000:
@@ -294,7 +329,7 @@ def read_archives(files: DataFrame, path: str, range_bytes: int = RANGE_BYTES, p
                         yield _batch(rows)
 
     todo = entries.join(files.select("file", "bytes"), "file").where(F.col("offset") < F.col("bytes"))
-    return todo.repartition("file", "offset").mapInArrow(read, READ_SCHEMA)
+    return _spread(todo, files, range_bytes, "file", "offset").mapInArrow(read, READ_SCHEMA)
 
 
 def _row(fields: dict[str, str], block: bytes, payloads: bool) -> tuple:

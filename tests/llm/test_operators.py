@@ -513,3 +513,25 @@ def test_archive_of_nothing(spark):
 
 def test_prose_helper():
     assert len(prose(1).split()) == 60
+
+
+@pytest.mark.parametrize("compress", [True, False])
+def test_long_addresses_and_repeated_pages(spark, compress):
+    """Addresses beyond any header bound; of repeated rows one is the response."""
+    rows = [(1, "data:" + "x" * 100_000, "a"), (2, "u", "same"), (2, "u", "same"), (2, "u", "same"), (2, "v", "same"), (3, "w", "same"), (None, "n", "null"), (4, None, "null")]
+    pages = spark.createDataFrame(rows, "page_id bigint, url string, html string")
+    files, path = warc_store.archive(spark, pages, compress=compress)
+    got = Counter((r["page_id"], r["url"], r["record_type"], r["refers_to"]) for r in warc_store.read_archives(files, path).collect())
+    want = [(1, rows[0][1], "response", None), (2, "u", "response", None), (2, "u", "revisit", 2), (2, "u", "revisit", 2), (2, "v", "revisit", 2), (3, "w", "revisit", 2)]
+    assert got == Counter([*want, (None, "n", "response", None), (4, "", "revisit", None)])
+    all_whole = warc_store.mark_revisits(pages, least=10).collect()
+    assert len(all_whole) == len(rows) and not any(r["revisit"] for r in all_whole)
+
+
+def test_a_task_for_each_range(spark):
+    pages = spark.createDataFrame([(k, "u", f"{k} " * 500) for k in range(300)], "page_id bigint, url string, html string").repartition(2)
+    files, path = warc_store.archive(spark, pages, compress=False)
+    size = files.agg(F.sum("bytes")).first()[0]
+    pointers = warc_store.scan_ranges(files, path, 20_000)
+    assert pointers.rdd.getNumPartitions() >= size // 20_000
+    assert warc_store.read_archives(files, path, 20_000).rdd.getNumPartitions() >= size // 20_000
