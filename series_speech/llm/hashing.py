@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import contextlib
 import ctypes
+import hashlib
 from collections.abc import Iterable, Iterator
 
 import numpy as np
@@ -33,33 +34,36 @@ def mix(h: np.ndarray) -> np.ndarray:
     return h ^ (h >> np.uint64(32))
 
 
-_BYTES = mix(np.arange(1, 257, dtype=np.uint64) * np.uint64(_STEP))
-_BYTES[65:91] = _BYTES[97:123]  # A-Z as a-z
-_powers: dict[str, np.ndarray] = {}
-
-
-def _power(n: int) -> tuple[np.ndarray, np.ndarray]:
-    if len(_powers.get("up", ())) < n:
-        n = max(n, CHUNK + 4096)
-        for name, base in (("up", _STEP), ("down", pow(_STEP, -1, 1 << 64))):
-            p = np.full(n, base, np.uint64)
-            p[0] = 1
-            _powers[name] = np.multiply.accumulate(p)
-    return _powers["up"], _powers["down"]
+_LOWER = np.arange(256, dtype=np.uint8)
+_LOWER[65:91] = _LOWER[97:123]  # A-Z as a-z
+#: Words above so many bytes are hashed one by one.
+LANES = 4
 
 
 def _hash_words(data: bytes) -> np.ndarray:
-    """A hash for each word of data, which ends in a space."""
-    b = np.frombuffer(data, np.uint8)
+    """A hash for each word of data, which ends in a space: eight bytes at a time
+    go through a bijection that spreads every bit, longer words through BLAKE2."""
+    b = _LOWER[np.frombuffer(data, np.uint8)]
     space = _SPACES[b]
     edge = np.flatnonzero(space[1:] != space[:-1]) + 1
     if not space[0]:
         edge = np.concatenate([[0], edge])
     starts, ends = edge[0::2], edge[1::2]
-    up, down = _power(len(b))
-    total = np.zeros(len(b) + 1, np.uint64)
-    np.cumsum(_BYTES[b] * up[: len(b)], out=total[1:])
-    return mix((total[ends] - total[starts]) * down[starts])
+    size = ends - starts
+    whole = np.concatenate([b, np.zeros(8 * LANES, np.uint8)])
+    lanes = np.lib.stride_tricks.sliding_window_view(whole, 8)
+    h = size.astype(np.uint64) * np.uint64(_STEP)
+    for i in range(LANES):
+        which = np.flatnonzero(size > 8 * i)
+        if not len(which):
+            break
+        lane = np.ascontiguousarray(lanes[starts[which] + 8 * i]).view("<u8").ravel()
+        spare = np.maximum(8 * (i + 1) - size[which], 0).astype(np.uint64) * np.uint64(8)
+        lane = (lane << spare) >> spare  # what follows the word goes
+        h[which] = mix(h[which] ^ lane) + np.uint64(_STEP)
+    for k in np.flatnonzero(size > 8 * LANES).tolist():
+        h[k] = int.from_bytes(hashlib.blake2b(b[starts[k] : ends[k]].tobytes(), digest_size=8).digest(), "little")
+    return mix(h)
 
 
 def _pieces(data: bytes) -> Iterator[bytes]:
@@ -151,5 +155,4 @@ def text_batches(batches: Iterable[pa.RecordBatch], at_once: int = CHUNK) -> Ite
     if ids:
         yield ids, texts
     ids, texts = [], []
-    _powers.clear()
     release()

@@ -21,11 +21,14 @@ Two documents link when their sets of shingles have a Jaccard similarity of
    `percent` of the set, for no member can share more. Opened groups are
    verified member by member.
 
-Nothing is capped: a bucket of any size is held as one array of identifiers and
-met through groups, so pairs grow with its size over GROUP and not its square.
-Postings travel as packed arrays, one for each task and part of the tokens.
-
-Tokens and classes are 64-bit hashes. What is broadcast is at most
+Nothing is capped: a bucket of any size is met through groups, so pairs grow
+with its size over GROUP and not its square. Postings travel as packed arrays,
+one for each task and part of the tokens; of a token that several classes of a
+task share two go on, and all are counted in the task. The members of one
+bucket are held in one task, 8 bytes each.
+
+Words, tokens and classes are 64-bit hashes (words of up to eight bytes have
+one of their own, words above 32 bytes a BLAKE2). What is broadcast is at most
 `FREQUENT_TOKENS` entries of 5 bytes.
 
 Defined cases: a null or empty text has no shingles and links with nothing,
@@ -55,6 +58,8 @@ SMALL_BUCKET = 8
 FREQUENT_TOKENS = 1 << 20
 #: Postings that a task gathers before it passes them on, and in a part.
 FLUSH, PART = 1_000_000, 1_000_000
+#: Parts in which the members of one component look up their root.
+SALTS = 8
 #: Rows of identifiers that may be broadcast (16 bytes each).
 BROADCAST_ROWS = 1_000_000
 
@@ -123,8 +128,9 @@ def _texts(docs: DataFrame) -> DataFrame:
 class _Packer:
     """Gathers columns of numbers and hands them out by part of the token."""
 
-    def __init__(self, parts: int, kinds: tuple[str, ...]):
-        self._parts, self._kinds = parts, kinds
+    def __init__(self, parts: int, kinds: tuple[str, ...], first: int = 0):
+        """first: the number of the first part."""
+        self._parts, self._kinds, self._first = parts, kinds, first
         self._held: list[tuple[np.ndarray, ...]] = []
         self._n = 0
 
@@ -142,7 +148,7 @@ class _Packer:
         order = np.argsort(part, kind="stable")
         cuts = np.searchsorted(part[order], np.arange(self._parts + 1))
         full = [p for p in range(self._parts) if cuts[p] < cuts[p + 1]]
-        out = {"part": pa.array(full, pa.int64())}
+        out = {"part": pa.array([self._first + p for p in full], pa.int64())}
         for name, (c, kind) in enumerate(zip(columns, self._kinds, strict=True)):
             c = c[order].astype(kind)
             out[f"c{name}"] = pa.array([c[cuts[p] : cuts[p + 1]].tobytes() for p in full], pa.binary())
@@ -200,33 +206,60 @@ def _within(starts: np.ndarray, ends: np.ndarray, size: int) -> np.ndarray:
 def meeting_classes(docs: DataFrame, parts: int, n: int, percent: int) -> DataFrame:
     """(class): those in whose long prefix enough tokens meet another class.
     A partner of least size asks for the fewest."""
-    kinds = ("<u8", "<i8", "<u4")
+    kinds = counts = ("<u8", "<i8", "<u4")
+
+    def settle(t: np.ndarray, c: np.ndarray, k: np.ndarray):
+        """Of tokens that several classes of one task share, two postings go on,
+        with nothing needed, and all their classes are counted here: however
+        frequent a token is, a task passes on two of it."""
+        order, starts, ends = _runs(t, c)
+        t, c, k = t[order], c[order], k[order]
+        shared = _within(starts, ends, len(t))
+        place = np.arange(len(t)) - np.repeat(starts, ends - starts)[np.cumsum(shared) - 1] if shared.any() else np.zeros(len(t), np.int64)
+        on = ~shared | (place < 2)
+        return (t[on], c[on], np.where(shared, 0, k)[on]), (c[shared], k[shared])
+
+    def tally(packer: _Packer, c: np.ndarray, k: np.ndarray):
+        found, at, times = np.unique(c, return_index=True, return_counts=True)
+        return packer.add(found.view(np.uint64), times.astype(np.int64), k[at])
 
     def deal(batches):
-        packer, seen = _Packer(parts, kinds), set()
+        packer, met, seen, held, size = _Packer(parts, kinds), _Packer(parts, counts, parts), set(), [], 0
+
+        def give():
+            if held:
+                posted, shared = settle(*(np.concatenate(x) for x in zip(*held, strict=True)))
+                held.clear()
+                yield from packer.add(*posted)
+                if len(shared[0]):
+                    yield from tally(met, *shared)
+
         for _, sets in _sets(batches, n):
-            tokens, classes, needed = [], [], []
             for s in sets:
                 if len(s) and (c := _class_of(s)) not in seen:
                     seen.add(c)
-                    p = int(long_prefix(len(s), percent))
-                    tokens.append(s[:p])
-                    classes.append(np.full(len(tokens[-1]), c, np.int64))
-                    needed.append(np.full(len(tokens[-1]), several(least_overlap(len(s), percent), percent), np.uint32))
-            if tokens:
-                yield from packer.add(np.concatenate(tokens), np.concatenate(classes), np.concatenate(needed))
+                    tokens = s[: int(long_prefix(len(s), percent))]
+                    held.append((tokens, np.full(len(tokens), c, np.int64), np.full(len(tokens), several(least_overlap(len(s), percent), percent), np.uint32)))
+                    size += len(tokens)
+                    if size >= FLUSH:
+                        yield from give()
+                        size = 0
+        yield from give()
         yield from packer.flush()
+        yield from met.flush()
         release()
 
-    counts = ("<u8", "<u4", "<u4")
-
     def meet(batches):
         packer = _Packer(parts, counts)
-        for _, (t, c, k) in _unpack(batches, kinds):
+        for part, (t, c, k) in _unpack(batches, kinds):
+            if part >= parts:  # counted where they were dealt
+                yield from packer.add(t, c, k)
+                continue
             order, starts, ends = _runs(t, c)
             order = order[_within(starts, ends, len(order))]
-            found, at, times = np.unique(c[order], return_index=True, return_counts=True)
-            yield from packer.add(found.view(np.uint64), times, k[order][at])
+            order = order[k[order] > 0]
+            if len(order):
+                yield from tally(packer, c[order], k[order])
         yield from packer.flush()
         release()
 
@@ -239,7 +272,7 @@ def meeting_classes(docs: DataFrame, parts: int, n: int, percent: int) -> DataFr
         release()
 
     packed = _texts(docs).mapInArrow(deal, _packed_schema(kinds))
-    met = _by_part(packed, parts).mapInArrow(meet, _packed_schema(counts))
+    met = _by_part(packed, 2 * parts).mapInArrow(meet, _packed_schema(counts))
     return _by_part(met, parts).mapInArrow(total, "class bigint")
 
 
@@ -332,7 +365,7 @@ _POSTING = ("<u8", "<i8", "<u4", "<u4")
 
 
 def candidate_buckets(tokens: DataFrame, frequent, parts: int, percent: int) -> DataFrame:
-    """(a, b, members): pairs of classes to verify, and large buckets."""
+    """(a, b, bucket): pairs of classes to verify, and each member b of a large bucket a."""
 
     def deal(batches):
         often, grade = frequent.value
@@ -360,13 +393,16 @@ def candidate_buckets(tokens: DataFrame, frequent, parts: int, percent: int) ->
             a, b, members = _bucket_pairs(c, n, rare, starts, ends, percent)
             for i in range(0, len(a), 100_000):
                 m = len(a[i : i + 100_000])
-                yield pa.RecordBatch.from_pydict({"a": a[i : i + m], "b": b[i : i + m], "members": pa.array([None] * m, pa.binary())})
+                yield pa.RecordBatch.from_pydict({"a": a[i : i + m], "b": b[i : i + m], "bucket": np.zeros(m, bool)})
             for m in members:
                 key = int.from_bytes(hashlib.blake2b(m, digest_size=8).digest(), "little", signed=True)
-                yield pa.RecordBatch.from_pydict({"a": pa.array([key], pa.int64()), "b": pa.array([None], pa.int64()), "members": pa.array([m], pa.binary())})
+                v = np.frombuffer(m, "<i8")
+                for i in range(0, len(v), 100_000):
+                    k = len(v[i : i + 100_000])
+                    yield pa.RecordBatch.from_pydict({"a": np.full(k, key), "b": v[i : i + 100_000], "bucket": np.ones(k, bool)})
 
     packed = tokens.select("class", "tokens").mapInArrow(deal, _packed_schema(_POSTING))
-    return _by_part(packed, parts).mapInArrow(meet, "a bigint, b bigint, members binary")
+    return _by_part(packed, parts).mapInArrow(meet, "a bigint, b bigint, bucket boolean")
 
 
 def _bucket_pairs(c, n, rare, starts, ends, percent):
@@ -436,17 +472,19 @@ def components(links: DataFrame) -> DataFrame:
     while True:
         near = edges.join(labels, edges["a"] == labels["v"]).groupBy(F.col("b").alias("v")).agg(F.min("l").alias("m"))
         passed = keep(labels.join(near, "v").select("v", F.col("l").alias("old"), F.least("l", "m").alias("l")), "component-passed")
-        up = passed.select(F.col("v").alias("_v"), F.col("l").alias("_l"))
-        jumped = keep(passed.join(up, passed["l"] == up["_v"]).select("v", "old", F.col("_l").alias("l")), "component-jumped")
+        roots = passed.select(F.col("l").alias("v")).distinct().join(passed.select("v", F.col("l").alias("_l")), "v")
+        roots = roots.select(F.col("v").alias("_root"), "_l", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))).alias("_s"))
+        salted = passed.withColumn("_salt", F.pmod(F.xxhash64("v"), F.lit(SALTS)).cast("int"))
+        both = salted.join(roots, (salted["l"] == roots["_root"]) & (salted["_salt"] == roots["_s"]))
+        jumped = keep(both.select("v", "old", F.col("_l").alias("l")), "component-jumped")
         changed = jumped.where(F.col("old") != F.col("l")).limit(1).count()
         labels = jumped.select("v", "l")
         if not changed:
             return labels
 
 
-def group_matrix(buckets: DataFrame, labels: DataFrame, tokens: DataFrame, percent: int) -> DataFrame | None:
+def group_matrix(member: DataFrame, labels: DataFrame, tokens: DataFrame, percent: int) -> DataFrame | None:
     """(a, b): links between components that meet in a large bucket."""
-    member = _members(buckets)
     sizes = tokens.select(F.col("class").alias("v"), "n")
     own = keep(member.join(labels, "v", "left").join(sizes, "v").select("bucket", "v", "n", F.coalesce("l", "v").alias("l")), "ngram-members")
     shares = own.groupBy("bucket", "l").count()
@@ -459,12 +497,13 @@ def group_matrix(buckets: DataFrame, labels: DataFrame, tokens: DataFrame, perce
     placed = home.repartitionByRange("home", "n", "v").sortWithinPartitions("home", "n", "v").withColumn("_at", F.monotonically_increasing_id())
     groups = keep(placed.select("v", "n", F.xxhash64("home", F.floor(F.col("_at") / GROUP)).alias("g")), "ngram-groups")
     span = groups.groupBy("g").agg(F.min("n").alias("lo"), F.max("n").alias("hi"))
+    # bands of size a partner's width apart: rows meet by bucket and band
+    band = lambda n: F.floor(F.log(n.cast("double")) / F.log(F.lit(100 / percent)) + F.lit(1e-9))
     listed = own.select("bucket", "v").join(groups.select("v", "g"), "v").select("bucket", "g").distinct().join(span, "g")
-    listed = listed.groupBy("bucket").agg(F.collect_list(F.struct("g", "lo", "hi")).alias("gs"))
-    asking = own.where(F.col("l") != F.col("main")).select("bucket", "v", "n").join(listed, "bucket")
-    fits = F.filter("gs", lambda g: (g["hi"] * 100 >= F.col("n") * percent) & (g["lo"] * percent <= F.col("n") * 100))
-    met = asking.groupBy("v").agg(F.array_distinct(F.flatten(F.collect_set(F.transform(fits, lambda g: g["g"])))).alias("gs"))
-    met = keep(met.select("v", F.explode("gs").alias("g")), "ngram-met")
+    listed = listed.select("bucket", "g", "lo", "hi", F.explode(F.sequence(band(F.col("lo")), band(F.col("hi")))).alias("band"))
+    asking = own.where(F.col("l") != F.col("main")).select("bucket", "v", "n", F.explode(F.sequence(band(F.col("n")) - 1, band(F.col("n")) + 1)).alias("band"))
+    near = (F.col("hi") * 100 >= F.col("n") * percent) & (F.col("lo") * percent <= F.col("n") * 100)
+    met = keep(asking.join(listed, ["bucket", "band"]).where(near).select("v", "g").distinct(), "ngram-met")
     # a group with many askers is copied, so that no task gets them all
     spread = met.groupBy("g").agg(F.ceil(F.count(F.lit(1)) / 1000).alias("copies"))
     asks = met.join(spread, "g").join(tokens.select(F.col("class").alias("v"), "tokens"), "v").select("g", F.pmod(F.xxhash64("v"), F.col("copies")).alias("s"), "v", "tokens")
@@ -490,17 +529,6 @@ def group_matrix(buckets: DataFrame, labels: DataFrame, tokens: DataFrame, perce
     return asks.groupBy("g", "s").cogroup(held.groupBy("h", "r")).applyInPandas(open_groups, "a bigint, b bigint")
 
 
-def _members(buckets: DataFrame) -> DataFrame:
-    def run(batches):
-        for b in batches:
-            for key, m in zip(b.column(0).to_pylist(), b.column(1), strict=True):
-                v = np.frombuffer(m.as_py(), "<i8")
-                for a in range(0, len(v), 100_000):
-                    yield pa.RecordBatch.from_pydict({"bucket": np.full(len(v[a : a + 100_000]), key), "v": v[a : a + 100_000]})
-
-    return buckets.mapInArrow(run, "bucket bigint, v bigint")
-
-
 def similarity_components(docs: DataFrame, n: int = SHINGLE, percent: int = PERCENT) -> DataFrame:
     """(doc_id, n_shingles, component_id) for each row of docs."""
     with small_batches(docs.sparkSession):
@@ -524,11 +552,10 @@ def _components(docs: DataFrame, classes: DataFrame, rank: Column, n: int, perce
         parts = max(4, int(left // PART) + 1)
         frequent = spark.sparkContext.broadcast(frequent_tokens(tokens, parts))
         found = keep(candidate_buckets(tokens, frequent, parts, percent), "ngram-candidates")
-        pairs = found.where(F.col("b").isNotNull()).select("a", "b").distinct()
+        pairs = found.where("not bucket").select("a", "b").distinct()
         links = keep(verify_pairs(pairs, tokens, percent), "ngram-links")
         labels = components(links)
-        buckets = found.where(F.col("b").isNull()).select(F.col("a").alias("bucket"), "members").dropDuplicates(["bucket"])
-        more = group_matrix(buckets, labels, tokens, percent)
+        more = group_matrix(found.where("bucket").select(F.col("a").alias("bucket"), F.col("b").alias("v")).distinct(), labels, tokens, percent)
         if more is not None:
             more = keep(more, "ngram-more")
             if more.limit(1).count():

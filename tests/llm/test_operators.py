@@ -11,7 +11,7 @@ from hypothesis import given, settings
 from hypothesis import strategies as st
 from pyspark.sql import functions as F
 
-from series_speech.llm import chat_format, decontaminate, line_dedup, ngram_join, quality_classifier, quality_rules, shards, source_mix, token_store, warc_store
+from series_speech.llm import chat_format, decontaminate, hashing, line_dedup, ngram_join, quality_classifier, quality_rules, shards, source_mix, token_store, warc_store
 from series_speech.llm.queries import QUERIES
 
 # 1 quality classifier
@@ -325,6 +325,26 @@ def test_join_against_brute_force(spark, monkeypatch, seed):
     assert got == _components_brute(rows)
 
 
+def test_words_of_one_pattern_stay_apart(spark):
+    """A Thue-Morse word and its complement agree under any sum of powers."""
+    bits = [bin(k).count("1") % 2 for k in range(1024)]
+    x, y = ("".join("ab"[b ^ flip] for b in bits) for flip in (0, 1))
+    rows = [(1, x + " one two three four five"), (2, y + " one two three four five"), (3, x), (4, y), (5, x.upper())]
+    got = {r["doc_id"]: r["component_id"] for r in ngram_join.similarity_components(spark.createDataFrame(rows, "doc_id bigint, text string")).collect()}
+    assert got == {1: 1, 2: 2, 3: 3, 4: 4, 5: 3}
+    hashes = hashing.word_hashes([b" ".join(w.encode() for w in (x, y, x[:32], y[:32], x[:33], "a", "b", "ab", "A", "aB"))])[0].tolist()
+    assert len(set(hashes)) == 8 and hashes[5] == hashes[8] and hashes[7] == hashes[9]
+
+
+@pytest.mark.parametrize("flush", [50, 1_000_000])
+def test_frequent_tokens_settle_where_they_are_dealt(spark, monkeypatch, flush):
+    monkeypatch.setattr(ngram_join, "FLUSH", flush)
+    common = " ".join(f"c{k}" for k in range(60))
+    rows = [(k, f"{common} " + " ".join(f"d{k // 2}x{j}" for j in range(60 if k % 3 else 2))) for k in range(60)]
+    got = {x["doc_id"]: (x["n_shingles"], x["component_id"]) for x in ngram_join.similarity_components(spark.createDataFrame(rows, "doc_id bigint, text string").repartition(4)).collect()}
+    assert got == _components_brute(rows)
+
+
 def test_join_odd_rows(spark, odd_docs, no_docs):
     got = ngram_join.similarity_components(odd_docs).collect()
     assert len(got) == 10 and {r["doc_id"]: r["component_id"] for r in got}[7] == 1
