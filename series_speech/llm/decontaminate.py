@@ -204,7 +204,8 @@ def _blocks(bench: DataFrame) -> list[int]:
     size = F.greatest(F.floor(F.length(F.coalesce("text", F.lit(""))) / 2), F.lit(1))
     upto = Window.orderBy("_row").rowsBetween(Window.unboundedPreceding, -1)  # numbers of test items alone
     block = F.floor(F.coalesce(F.sum("_n").over(upto), F.lit(0)) / BLOCK_WORDS)
-    ends = bench.select("_row", size.alias("_n")).withColumn("_b", block).groupBy("_b").agg(F.min("_row").alias("lo"), F.max("_row").alias("hi"))
+    items = bench.groupBy("_row").agg(F.sum(size).alias("_n"))
+    ends = items.withColumn("_b", block).groupBy("_b").agg(F.min("_row").alias("lo"), F.max("_row").alias("hi"))
     return [(r["lo"], r["hi"]) for r in ends.orderBy("_b").collect()]
 
 
@@ -213,15 +214,17 @@ SCHEMA = "doc_id bigint, item_id bigint, score double, first_word bigint, end_wo
 
 def contaminated(docs: DataFrame, bench: DataFrame, threshold: float = THRESHOLD) -> DataFrame:
     """One row for each document and test item that is in it: the best score
-    and the words of the document that are aligned."""
+    and the words of the document that are aligned. Rows of `bench` with one
+    item_id are one item with several texts; those without are items of their own."""
     spark = docs.sparkSession
     texts = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), F.col("text").cast("string").alias("text"))
     bench = bench.select(F.col("item_id").cast("bigint").alias("item_id"), F.col("text").cast("string").alias("text"))
-    # identifiers may be null or repeated: blocks go by number
-    bench = keep(bench.withColumn("_row", F.row_number().over(Window.orderBy("item_id", "text"))), "test-items")
+    # blocks go by number; rows of one identifier have one number
+    bench = bench.withColumn("_n", F.row_number().over(Window.orderBy("item_id", "text")))
+    bench = keep(bench.withColumn("_row", F.dense_rank().over(Window.orderBy("item_id", F.when(F.col("item_id").isNull(), F.col("_n"))))), "test-items")
     out = None
     for lo, hi in _blocks(bench):
-        rows = bench.where(F.col("_row").between(lo, hi)).orderBy("_row").collect()  # a block
+        rows = bench.where(F.col("_row").between(lo, hi)).orderBy("_n").collect()  # a block
         items = Items([(r["item_id"], r["text"]) for r in rows], threshold)
         raw = spark.sparkContext.broadcast(items)
 
@@ -250,19 +253,21 @@ def contaminated(docs: DataFrame, bench: DataFrame, threshold: float = THRESHOLD
             for ids, some in text_batches(batches):
                 found: list[tuple] = []
                 for doc_id, w in zip(ids, _words(some), strict=True):
-                    best: dict[int, tuple] = {}
+                    best: dict[object, tuple] = {}
                     for k, a, b in own.candidates(w):
                         score, first, end = align(own.words[k], w[a:b])
                         share = score / (MATCH * len(own.words[k]))
-                        if share >= _share(len(own.words[k]), threshold) and (k not in best or share > best[k][0]):
-                            best[k] = (share, a + first, a + end)
-                    found += [(doc_id, own.ids[k], *v) for k, v in best.items()]
+                        item = ("none", k) if own.ids[k] is None else own.ids[k]
+                        if share >= _share(len(own.words[k]), threshold) and (item not in best or share > best[item][1]):
+                            best[item] = (own.ids[k], share, a + first, a + end)
+                    found += [(doc_id, *v) for v in best.values()]
                 if found:
                     kinds = (pa.int64(), pa.int64(), pa.float64(), pa.int64(), pa.int64())
                     names = ["doc_id", "item_id", "score", "first_word", "end_word"]
                     yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*found, strict=True), kinds, strict=True)], names=names)
 
-        part = texts.mapInArrow(find, SCHEMA)
+        with small_batches(spark):  # matches alone are kept
+            part = keep(texts.mapInArrow(find, SCHEMA), "contaminated-block")
         out = part if out is None else out.unionByName(part)
     return out if out is not None else spark.createDataFrame([], SCHEMA)
 
