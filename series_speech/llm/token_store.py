@@ -116,6 +116,8 @@ class FrameReader:
             i = j
 
 
+#: Fixed value: the split into words, digits and marks that texts are put together by.
+WORD_SPLIT = r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"
 #: Texts of these characters alone are split and put in lower case alike in
 #: Python and in the library; all others are encoded whole.
 _PLAIN = re.compile("[\\x09-\\x0d\\x20-\\x7e\\xa0-\\u012f\\u0131-\\u017f]*")
@@ -125,17 +127,35 @@ _PLAIN = re.compile("[\\x09-\\x0d\\x20-\\x7e\\xa0-\\u012f\\u0131-\\u017f]*")
 _MARKS = re.compile(r"[.,](?:(?<=[^\w\s][.,])|(?<=_[.,])|(?=[^\w\s])|(?=_))")
 
 
+def splits_words(path: str) -> bool:
+    """Whether the tokenizer drops case, makes one space of any white space and
+    keeps letters and other marks apart, all by the steps known here; any other
+    step means no."""
+    with open(path, encoding="utf-8") as f:
+        told = json.load(f)
+    steps = [(told.get(k) or {}, inner) for k, inner in (("normalizer", "normalizers"), ("pre_tokenizer", "pretokenizers"))]
+    normal, split = ([x] if x.get("type") != "Sequence" else x[inner] for x, inner in steps)
+    spaces = {"type": "Replace", "pattern": {"Regex": "\\s+"}, "content": " "}
+    known = [{"type": "NFC"}, spaces, {"type": "Lowercase"}]
+    marks = [x.get("type") for x in split] == ["Split", "ByteLevel"] and split[0].get("behavior") == "Removed" and bool(split[0].get("invert")) and split[0].get("pattern") == {"Regex": WORD_SPLIT}
+    return normal == known and marks and split[1].get("add_prefix_space") is False and split[1].get("use_regex") is False
+
+
 class WordEncoder:
     """Encodes whole texts with the library.
 
-    Where pieces of the vocabulary never cross white space and case is dropped
-    (`by_words`), the words of a batch that were not met before are encoded
+    Where pieces of the vocabulary never cross white space and case is dropped,
+    as the tokenizer's own description tells (`splits_words`), the words of a batch that were not met before are encoded
     together, as one text, and remembered; a text is then put together from
     its words. `width` is the bytes of an identifier."""
 
-    def __init__(self, path: str, by_words: bool = True):
+    def __init__(self, path: str, by_words: bool | None = None):
         from tokenizers import Tokenizer
 
+        able = splits_words(path)
+        if by_words and not able:
+            raise ValueError(f"{path} does not encode a text word by word")
+        by_words = able if by_words is None else by_words
         self._lib, self._memo = Tokenizer.from_file(path), {}
         self._special = {t.content for t in self._lib.get_added_tokens_decoder().values()}
         self._by_words = by_words
@@ -182,7 +202,7 @@ class WordEncoder:
 
 
 @functools.lru_cache(maxsize=2)
-def word_encoder(path: str, by_words: bool) -> WordEncoder:
+def word_encoder(path: str, by_words: bool | None = None) -> WordEncoder:
     """One encoder for all tasks of a worker, with what it remembers."""
     return WordEncoder(path, by_words)
 
@@ -208,7 +228,7 @@ def _texts(batches: Iterable[pa.RecordBatch], at_once: int = 2 << 20) -> Iterato
         yield ids, texts
 
 
-def write_tokens(docs: DataFrame, path: str, tokenizer: str, end_id: int = 1, by_words: bool = True) -> DataFrame:
+def write_tokens(docs: DataFrame, path: str, tokenizer: str, end_id: int = 1, by_words: bool | None = None) -> DataFrame:
     """Encodes `docs` (doc_id, text) and writes files in ascending order of
     doc_id. Returns their manifest: file, part, documents, tokens, start."""
 
