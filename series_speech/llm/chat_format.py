@@ -129,10 +129,11 @@ def _turn(role: Column, text: Column) -> Column:
     return F.struct(role.alias("role"), F.coalesce(text.cast("string"), F.lit("")).alias("text"))
 
 
-def turns_of(record, m: Mapping) -> Column:
-    """The turns of a record of kind `list` or `fields`; record(path) gives a column."""
+def turns_of(record, m: Mapping, field=lambda x, name: x[name]) -> Column:
+    """The turns of a record of kind `list` or `fields`; record(path) gives a
+    column, field(message, name) a field of a message."""
     if m.kind == "list":
-        return F.transform(F.coalesce(record(m.turns), F.array()), lambda x: _turn(_role(x[m.role], m), x[m.text]))
+        return F.transform(F.coalesce(record(m.turns), F.array()), lambda x: _turn(_role(field(x, m.role), m), field(x, m.text)))
     out = []
     for role, fields in m.parts:
         texts = F.filter(F.array(*[F.coalesce(record(f).cast("string"), F.lit("")) for f in fields]), lambda x: x != "")
@@ -159,14 +160,20 @@ def json_to_turns(df: DataFrame, column: str, id_column: str, mappings: tuple[Ma
 
     The record's top-level names and those in any of its messages make up its
     paths. As for a table, the mapping is the one that needs most of them,
-    whatever else is there; where none fits, an empty list has its own. turns
-    is null where no mapping fits.
+    whatever else is there; where none fits, an empty list has its own. Names
+    are known in any case and read as the record spells them; of several
+    spellings the first counts. turns is null where no mapping fits.
     """
     j = F.col(column)
     keys = F.coalesce(F.json_object_keys(j), F.array().cast("array<string>"))
 
+    def value(record: Column, name: str) -> Column:
+        names = F.coalesce(F.json_object_keys(record), F.array().cast("array<string>"))
+        spelt = F.get(F.filter(names, lambda k: F.lower(k) == name.lower()), F.lit(0))
+        return F.call_function("get_json_object", record, F.concat(F.lit("$['"), spelt, F.lit("']")))
+
     def elements(record: Column, name: str) -> Column:
-        return F.from_json(F.get_json_object(record, f"$.{name}"), "array<string>")
+        return F.from_json(value(record, name), "array<string>")
 
     def inner(name: str) -> Column:
         names = F.flatten(F.transform(elements(j, name), lambda e: F.coalesce(F.json_object_keys(e), F.array().cast("array<string>"))))
@@ -190,10 +197,9 @@ def json_to_turns(df: DataFrame, column: str, id_column: str, mappings: tuple[Ma
             continue
         here = F.col("fingerprint") == key
         if m.kind == "list":
-            parsed = F.from_json(F.get_json_object("_j", f"$.{m.turns}"), f"array<struct<`{m.role}`:string,`{m.text}`:string>>")
-            own = turns_of(lambda p, parsed=parsed: parsed, m)
+            own = turns_of(lambda p: elements(F.col("_j"), p), m, value)
         else:
-            own = turns_of(lambda p: F.get_json_object("_j", f"$.{p}"), m)
+            own = turns_of(lambda p: value(F.col("_j"), p), m)
         layout, turns = F.when(here, m.name).otherwise(layout), F.when(here, own).otherwise(turns)
     return found.select("conv_id", layout.alias("layout"), turns.alias("turns"))
 

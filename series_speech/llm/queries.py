@@ -79,6 +79,27 @@ def op10_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
     return back.select("page_id", "payload_bytes", "payload_digest", "record_type", "refers_to")
 
 
+def chat_layouts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Conversations told in five layouts, with other spellings and further
+    fields, as JSON records; which mapping each fingerprint selects, and the turns."""
+    rows = _table(spark, sf_dir, "conversations").where("conv_id is not null").select("conv_id", "turn", "role", F.coalesce("text", F.lit("")).alias("text"))
+    turns = rows.groupBy("conv_id").agg(F.array_sort(F.collect_list(F.struct("turn", "role", "text"))).alias("m"))  # a conversation
+    said = lambda role: F.coalesce(F.get(F.filter("m", lambda t: t["role"] == role), F.lit(0))["text"], F.lit(""))
+    listed = lambda role, text: F.transform("m", lambda t: F.struct(t["role"].alias(role), t["text"].alias(text)))
+    user, assistant, extra = said("user"), said("assistant"), F.lit("more").alias("note")
+    layouts = [
+        F.to_json(F.struct(extra, listed("role", "content").alias("messages"))), F.to_json(F.struct(listed("From", "value").alias("Conversations"))),
+        F.to_json(F.struct(user.alias("Prompt"), assistant.alias("Response"), F.lit("x").alias("input"))), F.to_json(F.struct(user.alias("instruction"), assistant.alias("output"), extra)),
+        F.to_json(F.struct(user.alias("text"))),
+    ]
+    record = layouts[-1]
+    for k, layout in enumerate(layouts[:-1]):
+        record = F.when(F.pmod("conv_id", F.lit(len(layouts))) == k, layout).otherwise(record)
+    found = chat_format.json_to_turns(turns.select("conv_id", record.alias("j")), "j", "conv_id")
+    whole = F.array_join(F.transform("turns", lambda t: F.concat(t["role"], F.lit("\n"), t["text"], F.lit("\n"))), "")
+    return found.select("conv_id", "layout", F.size("turns").cast("bigint").alias("n_turns"), F.sha2(whole, 256).alias("turns_sha256"))
+
+
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_quality_classifier": op1_quality_classifier,
     "op2_token_store": op2_token_store,
@@ -90,6 +111,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op8_jump_shards": op8_jump_shards,
     "op9_decontaminate": op9_decontaminate,
     "op10_warc": op10_warc,
+    "chat_layouts": chat_layouts,
 }
 
 _WORDS = r"list_filter(string_split_regex(coalesce({t}, ''), '[\x20\x09-\x0D]+'), lambda x: x <> '')"
@@ -193,6 +215,14 @@ g AS (SELECT conv_id, count(*) AS n_turns, string_agg(role || chr(10) || text ||
       FROM c GROUP BY conv_id)
 SELECT conv_id, n_turns, sha256(whole) AS turns_sha256, length(learnt)::BIGINT AS loss_chars, sha256(learnt) AS loss_sha256, formatted_chars::BIGINT AS formatted_chars FROM g"""
 
+_LAYOUTS = """WITH t AS (SELECT conv_id, turn, role, coalesce(text, '') AS text FROM conversations WHERE conv_id IS NOT NULL),
+g AS (SELECT conv_id, ((conv_id % 5) + 5) % 5 AS k, count(*) AS n, string_agg(coalesce(role, '') || chr(10) || text || chr(10), '' ORDER BY turn NULLS FIRST, role NULLS FIRST, text) AS whole,
+             coalesce(first(text ORDER BY turn NULLS FIRST, text) FILTER (WHERE role = 'user'), '') AS q, coalesce(first(text ORDER BY turn NULLS FIRST, text) FILTER (WHERE role = 'assistant'), '') AS a
+      FROM t GROUP BY conv_id)
+SELECT conv_id, CASE k WHEN 0 THEN 'messages' WHEN 1 THEN 'conversations' WHEN 2 THEN 'prompt and response' WHEN 3 THEN 'instruction alone' END AS layout,
+       CASE WHEN k < 2 THEN n WHEN k < 4 THEN 2 ELSE NULL END::BIGINT AS n_turns,
+       CASE WHEN k < 2 THEN sha256(whole) WHEN k < 4 THEN sha256('user' || chr(10) || q || chr(10) || 'assistant' || chr(10) || a || chr(10)) END AS turns_sha256 FROM g"""
+
 _OP6 = f"""WITH raw AS (SELECT doc_id, text, unnest(string_split(text, chr(10))) AS line, generate_subscripts(string_split(text, chr(10)), 1) - 1 AS place FROM documents WHERE text IS NOT NULL),
 worded AS (SELECT doc_id, place, line, {_WORDS.format(t="lower(line)")} AS ws FROM raw),
 l AS (SELECT doc_id, place, array_to_string(ws, ' ') AS k, ws FROM worded WHERE len(ws) > 0),
@@ -219,4 +249,4 @@ SELECT page_id, n::BIGINT AS payload_bytes, payload_digest, CASE WHEN page_id =
        CASE WHEN page_id <> first THEN first END AS refers_to
 FROM b JOIN named USING (d)"""
 
-ORACLES: dict[str, str] = {"op3_chat_format": _OP3, "op4_quality_rules": _OP4, "op5_source_mix": _OP5, "op6_line_dedup": _OP6, "op8_jump_shards": _OP8, "op10_warc": _OP10}
+ORACLES: dict[str, str] = {"chat_layouts": _LAYOUTS, "op3_chat_format": _OP3, "op4_quality_rules": _OP4, "op5_source_mix": _OP5, "op6_line_dedup": _OP6, "op8_jump_shards": _OP8, "op10_warc": _OP10}

@@ -99,6 +99,23 @@ def test_token_store_odd_rows(spark, odd_docs, no_docs, tokenizer):
     assert token_store.read_tokens(*token_store.store(spark, no_docs, tokenizer)).count() == 0
 
 
+def test_words_only_where_the_tokenizer_allows(spark):
+    """A tokenizer that keeps case and spaces encodes texts whole."""
+    from series_speech import _tokenizer_assets
+    from tokenizers import Tokenizer
+
+    for name, able in (("word_bpe_49k.json", True), ("byte_bpe_50k.json", False)):
+        path = _tokenizer_assets.path(name)
+        assert token_store.splits_words(path) == able
+        texts = ["Hello world,  it's A test.", "", "x\ny ..."]
+        lib = Tokenizer.from_file(path)
+        encoder = token_store.WordEncoder(path)
+        want = [lib.encode(x, add_special_tokens=False).ids for x in texts]
+        assert [np.frombuffer(x, f"<u{encoder.width}").tolist() for x in encoder.encode_many(texts)] == want
+    with pytest.raises(ValueError):
+        token_store.WordEncoder(path, by_words=True)
+
+
 # 3 chat formatting
 
 
@@ -155,11 +172,13 @@ def test_json_records_with_more_fields(spark):
         (1, '{"prompt":"p","messages":[{"role":"user","content":"a"}]}'), (2, '{"system":"s","instruction":"q","input":"","output":"o"}'),
         (3, '{"prompt":"p","response":"r","input":"i"}'), (4, '{"question":"q","answer":"a","prompt":"p"}'), (5, '{"messages":[]}'),
         (6, '{"messages":[{"role":"user"},{"role":"assistant","content":"b"}]}'), (7, '{"prompt":"p"}'), (8, '{"prompt":"p","response":"r","messages":[]}'),
+        (9, '{"Prompt":"P","Response":"R"}'), (10, '{"MESSAGES":[{"Role":"user","content":"a"},{"role":"assistant","Content":"b"}]}'), (11, None), (12, "no record"),
     ]
     got = {r["conv_id"]: r["turns"] and [tuple(t) for t in r["turns"]] for r in chat_format.json_to_turns(spark.createDataFrame(j, "id bigint, j string"), "j", "id").collect()}
     assert got == {
         1: [("user", "a")], 2: [("user", "q"), ("assistant", "o")], 3: [("user", "p"), ("assistant", "r")], 4: [("user", "q"), ("assistant", "a")],
         5: [], 6: [("user", ""), ("assistant", "b")], 7: None, 8: [("user", "p"), ("assistant", "r")],
+        9: [("user", "P"), ("assistant", "R")], 10: [("user", "a"), ("assistant", "b")], 11: None, 12: None,
     }
 
 
@@ -448,6 +467,35 @@ def test_frequent_edited_copies(spark, copies):
     assert set(got) == set(range(copies)) and all(abs(s - (2 * 24 - 5) / 60) < 1e-9 for s in got.values())
 
 
+def test_blocks_never_split_an_item(spark, monkeypatch):
+    """An identifier with several texts gives one row, whatever the blocks."""
+    texts = [prose(k, 30) for k in range(4)]
+    bench = spark.createDataFrame([(1, texts[0]), (2, texts[1]), (2, texts[1]), (2, texts[2]), (3, texts[3])], "item_id bigint, text string")
+    docs = spark.createDataFrame([(1, texts[1] + " and " + texts[2]), (2, texts[0] + " x " + texts[3])], "doc_id bigint, text string")
+    for words in (10, 70, 100_000):
+        monkeypatch.setattr(decontaminate, "BLOCK_WORDS", words)
+        got = Counter((r["doc_id"], r["item_id"]) for r in decontaminate.contaminated(docs, bench).collect())
+        assert got == Counter([(1, 2), (2, 1), (2, 3)])
+
+
+def test_edited_copies_on_the_tables(spark, small):
+    """Edited passages put into real documents: recall against alignment of whole texts."""
+    r = random.Random(4)
+    bench = spark.read.parquet(f"{small}/benchmark.parquet")
+    items = [(x["item_id"], x["text"].split()) for x in bench.collect() if x["text"]]
+    rows, want = [], set()
+    for k, x in enumerate(spark.read.parquet(f"{small}/documents.parquet").collect()):
+        item, words = r.choice(items)
+        copy = [y for w in words for y in (r.choice([[], ["edited"], [w, "more"]]) if r.random() < 0.15 else [w])]
+        text = (x["text"] or "").split()[:400]
+        rows.append((k, " ".join(text[:200] + copy + text[200:])))
+        a, b = (decontaminate._words([t.encode()])[0] for t in (" ".join(words), rows[-1][1]))
+        if len(a) and decontaminate.align(a, b)[0] / (decontaminate.MATCH * len(a)) >= decontaminate._share(len(a), decontaminate.THRESHOLD):
+            want.add((k, item))
+    got = {(x["doc_id"], x["item_id"]) for x in decontaminate.contaminated(spark.createDataFrame(rows, "doc_id bigint, text string"), bench).collect()}
+    assert len(want) > 100 and len(want & got) >= 0.99 * len(want)
+
+
 def test_decisions_are_made_row_by_row(spark):
     """Null and repeated identifiers: a row goes for its own text only."""
     item, other = prose(1, 30), prose(2, 30)
