@@ -377,7 +377,7 @@ def uniform_times(s, d):
 ONE_SHOT = replace(SMALL, seed=5)
 
 
-@register("uniform_sample_speech", speech_sql(f"SELECT * FROM ({ORDERS_DAILY}) WHERE t IN (SELECT date_trunc('day', t)::TIMESTAMP FROM ({_uniform_sql(40, 5, LB, UB)}))", GRID_1997, "month", SMALL.lattice, COUNT, LB, UB))
+@register("uniform_sample_speech", speech_sql(f"SELECT * FROM ({ORDERS_DAILY}) WHERE t IN (SELECT day FROM (SELECT date_trunc('day', t)::TIMESTAMP AS day, min(k) AS k FROM ({_uniform_sql(4000, 5, LB, UB)}) GROUP BY 1) ORDER BY k LIMIT 40)", GRID_1997, "month", SMALL.lattice, COUNT, LB, UB))
 def uniform_sample_speech(s, d):
     r = baselines.one_shot(w.daily_orders(s, d), COUNT, ONE_SHOT, 40)
     return _speech(s, r.speech)
@@ -425,6 +425,9 @@ def designed_sample_speech(s, d):
     return r.trace_df(s).select("iteration", "probes", "rows", "utility").withColumn("text", F.lit(r.speech.text))
 
 
+#: Runs of the registered experiments, where the workloads' own default is 10;
+#: a job costs much the same however small its data are.
+FEWER = 3
 SAMPLERS = ["scaled_mse", "seconds", "probes", "rows"]
 
 
@@ -436,14 +439,14 @@ def experiment_samplers_planted(s, d):
 @register("experiment_samplers_ticks")
 def experiment_samplers_ticks(s, d):
     lengths = {"1 day": timedelta(days=1), "7 days": timedelta(days=7), "29 days": timedelta(days=29)}
-    return measures.summary(w.compare_over_ranges(s, w.event_ticks(s, d), lengths), ["length", "sampler", "iterations"], SAMPLERS)
+    return measures.summary(w.compare_over_ranges(s, w.event_ticks(s, d), lengths, runs=FEWER), ["length", "sampler", "iterations"], SAMPLERS)
 
 
 @register("experiment_samplers_counts")
 def experiment_samplers_counts(s, d):
     lengths = {"3 months": timedelta(days=92), "12 months": timedelta(days=365)}
     whole = w.daily_shipments(s, d, D(1995, 2, 1), D(2001, 10, 1))
-    return measures.summary(w.compare_over_ranges(s, whole, lengths, prefs=COUNT), ["length", "sampler", "iterations"], SAMPLERS)
+    return measures.summary(w.compare_over_ranges(s, whole, lengths, runs=FEWER, prefs=COUNT), ["length", "sampler", "iterations"], SAMPLERS)
 
 
 @register("experiment_samplers_running")
@@ -453,25 +456,25 @@ def experiment_samplers_running(s, d):
 
 @register("experiment_metered")
 def experiment_metered(s, d):
-    return measures.summary(w.metered_study(s, d), ["sampler", "iterations"], ["scaled_mse", "fee", "calls"])
+    return measures.summary(w.metered_study(s, d, runs=FEWER), ["sampler", "iterations"], ["scaled_mse", "fee", "calls"])
 
 
 @register("experiment_tuning")
 def experiment_tuning(s, d):
-    return measures.summary(w.tune(s, w.planted(s, d, 60.0)), ["parameter", "value"], ["scaled_mse", "seconds", "probes"])
+    return measures.summary(w.tune(s, w.planted(s, d, 60.0), runs=FEWER), ["parameter", "value"], ["scaled_mse", "seconds", "probes"])
 
 
 @register("experiment_approximation")
 def experiment_approximation(s, d):
     years = [w.order_prices(s, d, D(y, 1, 1), D(y + 1, 1, 1)) for y in range(1996, 2000)]
-    runs = w.against_approximation(s, years, 13, PRICE)
+    runs = w.against_approximation(s, years, FEWER, PRICE)
     return measures.summary(runs.withColumn("violated", F.col("violated").cast("int")), ["data"], ["planner_mse", "pla_mse", "pla_raw_mse", "planner_s", "pla_s", "violated"])
 
 
 @register("experiment_trading")
 def experiment_trading(s, d):
     daily = replace(w.event_ticks(s, d), value=F.avg("value"), bucket="day")
-    return w.trading_study(s, {"daily means": daily, "running revenue": w.running_revenue(s, d)})
+    return w.trading_study(s, {"daily means": daily, "running revenue": w.running_revenue(s, d)}, runs=FEWER)
 
 
 @register("pla_full_orders")
