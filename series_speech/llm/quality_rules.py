@@ -30,7 +30,7 @@ STOP_WORDS = (
     "el", "los", "las", "y", "se", "por", "con", "para", "una", "su", "no", "lo",
 )
 
-MEASURES = ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "n_lines", "n_stop_words", "n_caps_words", "n_bars", "n_bullet_lines", "n_ellipsis_lines")
+MEASURES = ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "n_lines", "n_stop_words", "n_caps_words", "n_bullet_lines", "n_ellipsis_lines")
 
 
 @dataclass(frozen=True)
@@ -71,34 +71,35 @@ def _repeat_words(w: Column, h: Column) -> Column:
     """Words covered by three-word windows found twice or more.
 
     h: a hash of each window. Where all differ, the answer is 0. Otherwise
-    windows are sorted as one long each (hash above, place below), neighbours
-    of equal hash are compared by their words, and the places found are merged.
+    the hashes are sorted with their places; windows whose hash has an equal
+    neighbour are sorted again by their words, so that windows of different
+    words that share a hash hide nothing, and the places found are merged.
     """
     mask = (1 << _INDEX_BITS) - 1
-    packed = F.sort_array(F.transform(h, lambda x, i: x.bitwiseAND(~mask).bitwiseOR(i.cast("bigint"))))
-    place = lambda x: x.bitwiseAND(mask).cast("int")
-    at = lambda i, k: F.get(w, i + k)
+    beside = lambda s, i, k, same: F.coalesce(same(F.get(s, i), F.get(s, i + k)), F.lit(False))
+    run = lambda s, same: F.filter(s, lambda _, i: beside(s, i, -1, same) | beside(s, i, 1, same))
 
-    def same(x: Column, y: Column) -> Column:
-        i, j = place(x), place(y)
-        return (x.bitwiseAND(~mask) == y.bitwiseAND(~mask)) & (at(i, 0) == at(j, 0)) & (at(i, 1) == at(j, 1)) & (at(i, 2) == at(j, 2))
+    def short() -> Column:
+        """One long a window: hash above, place below."""
+        packed = F.sort_array(F.transform(h, lambda x, i: x.bitwiseAND(~mask).bitwiseOR(i.cast("bigint"))))
+        found = _with(packed, lambda s: run(s, lambda x, y: x.bitwiseAND(~mask) == y.bitwiseAND(~mask)))
+        return F.transform(found, lambda x: x.bitwiseAND(mask).cast("int"))
 
-    def doubled(s: Column) -> Column:
-        hit = F.filter(s, lambda x, i: F.coalesce(same(x, F.get(s, i - 1)), F.lit(False)) | F.coalesce(same(x, F.get(s, i + 1)), F.lit(False)))
-        return F.sort_array(F.transform(hit, place))
+    def long_text() -> Column:
+        rows = F.sort_array(F.transform(h, lambda x, i: F.struct(x.alias("x"), i.alias("i"))))
+        return F.transform(_with(rows, lambda s: run(s, lambda x, y: x["x"] == y["x"])), lambda r: r["i"])
+
+    def by_words(places: Column) -> Column:
+        window = lambda i: F.struct(*[F.get(w, i + k).alias(f"w{k}") for k in range(3)], i.alias("i"))
+        found = _with(F.sort_array(F.transform(places, window)), lambda s: run(s, lambda x, y: (x["w0"] == y["w0"]) & (x["w1"] == y["w1"]) & (x["w2"] == y["w2"])))
+        return F.sort_array(F.transform(found, lambda r: r["i"]))
 
     def in_order(found: Column) -> Column:
         gaps = F.transform(found, lambda p, i: F.least(F.lit(3), F.coalesce(F.get(found, i + 1) - p, F.lit(3))))
         return F.aggregate(gaps, F.lit(0), lambda a, x: a + x)
 
-    def long_text() -> Column:
-        rows = F.sort_array(F.transform(h, lambda x, i: F.struct(x.alias("x"), i.alias("i"))))
-        alike = lambda s, i, k: F.coalesce(F.get(s, i)["x"] == F.get(s, i + k)["x"], F.lit(False))
-        hit = _with(rows, lambda s: F.filter(s, lambda _, i: alike(s, i, -1) | alike(s, i, 1)))
-        return _with(F.sort_array(F.transform(hit, lambda r: r["i"])), in_order)
-
-    short = _with(_with(packed, doubled), in_order)
-    return F.when(F.size(F.array_distinct(h)) == F.size(h), F.lit(0)).when(F.size(h) < mask, short).otherwise(long_text())
+    count = lambda places: _with(by_words(places), in_order)
+    return F.when(F.size(F.array_distinct(h)) == F.size(h), F.lit(0)).when(F.size(h) < mask, count(short())).otherwise(count(long_text()))
 
 
 def _with(value: Column, body) -> Column:
@@ -123,7 +124,6 @@ def measures(df: DataFrame, text: str = "text", out: str = "_m") -> DataFrame:
         "n_lines": F.size("_l"),
         "n_stop_words": F.size(F.filter("_w", lambda x: F.lower(x).isin(stop))),
         "n_caps_words": F.size(F.filter("_w", lambda x: (F.length(x) > 1) & (F.upper(x) == x) & (F.lower(x) != x))),
-        "n_bars": F.size(F.filter("_w", lambda x: x == "|")),
         "n_bullet_lines": F.size(F.filter("_l", lambda x: F.ltrim(x).startswith("- ") | F.ltrim(x).startswith("* ") | F.ltrim(x).startswith("•"))),
         "n_ellipsis_lines": F.size(F.filter("_l", lambda x: F.rtrim(x).endswith("...") | F.rtrim(x).endswith("…"))),
     }

@@ -194,6 +194,20 @@ def _measures(text):
     return len(w), sum(map(len, w)), sum(c in "#*$%&|<>" for c in text or ""), len(lines) - len(set(lines)), len(covered)
 
 
+@pytest.mark.parametrize("bits", [0, 1, 64])
+@pytest.mark.parametrize("index_bits", [2, 24])
+def test_repeats_under_clashing_hashes(spark, monkeypatch, bits, index_bits):
+    """Windows that share a hash, interleaved, in the form for short and for long texts."""
+    monkeypatch.setattr(quality_rules, "_INDEX_BITS", index_bits)
+    texts = ["a b c x y z a b c x y z", "a b c d e f g h", "a a a a a", "p q r s p q r t p q r", "a b", ""]
+    texts.append(" ".join(f"w{k * k % 31}" for k in range(300)))
+    df = spark.createDataFrame([(k, t.split()) for k, t in enumerate(texts)], "k int, w array<string>")
+    whole = F.transform(F.slice("w", 1, F.greatest(F.size("w") - 2, F.lit(0))), lambda x, i: F.xxhash64(x, F.get("w", i + 1), F.get("w", i + 2)))
+    few = F.transform(whole, lambda x: {0: F.lit(7).cast("bigint"), 1: F.shiftleft(F.pmod(x, F.lit(2)), 40), 64: x}[bits])
+    got = dict(df.withColumn("h", few).select("k", quality_rules._repeat_words(F.col("w"), F.col("h"))).collect())
+    assert got == {k: _measures(t)[4] for k, t in enumerate(texts)}
+
+
 def test_measures_against_brute_force(spark, odd_docs):
     r = random.Random(3)
     extra = [(100 + k, "".join(r.choice(["a", "b", "é", " ", " ", "\n", "\t", "\x0b", "#", "|", "a b a b "]) for _ in range(r.randrange(80)))) for k in range(200)]
