@@ -8,12 +8,14 @@ mean, says which text it is more like. A logistic curve fitted on other
 labelled texts turns the difference into a score from 0 to 1.
 
 Bounds (parameters of `fit`): at most `max_rows` labelled texts of each class,
-chosen by a hash of the identifier, and `max_chars` characters of each. All
-that is scored is whole texts.
+chosen by a hash of the identifier; of a long text, pieces spread evenly from
+its start to its end, `max_chars` characters in all, go into a dictionary. The
+curve is fitted on whole texts, and all that is scored is whole texts.
 
 Defined cases: null and empty texts have a difference of 0 and the score of the
-curve there; texts, ties and repeated rows are scored each by itself; labels
-that are null are not used; a class without labelled texts makes the score the
+curve there; texts, ties and repeated rows are scored each by itself; of rows
+that share a labelled identifier, the smallest counts in fitting; labels that
+are null are not used; a class without labelled texts makes the score the
 share of the other class; an empty table gives an empty result; other columns
 are not read.
 """
@@ -102,6 +104,16 @@ def _logistic(x: np.ndarray, y: np.ndarray, rounds: int = 60) -> tuple[float, fl
     return float(w[0] / scale), float(w[1])
 
 
+def _spread(text: Column, max_chars: int) -> Column:
+    """The text; of a longer one than `max_chars`, pieces at equal distances,
+    the first at its start and the last at its end."""
+    count = max(max_chars // PIECE_BYTES, 2)
+    last = F.length(text) - PIECE_BYTES
+    piece = lambda i: F.substring(text, F.floor(last * i / (count - 1)).cast("int") + 1, F.lit(PIECE_BYTES))
+    some = F.transform(F.sequence(F.lit(0), F.lit(count - 1)), piece)
+    return F.when(F.length(text) <= max_chars, text).otherwise(F.array_join(some, "\n"))
+
+
 def fit(docs: DataFrame, labels: DataFrame, max_rows: int = 2000, max_chars: int = 4096) -> Model:
     """Fits on docs (doc_id, text) and labels (doc_id, label 0 or 1). Half of
     the chosen texts of each class make its dictionary, the other half the
@@ -111,38 +123,46 @@ def fit(docs: DataFrame, labels: DataFrame, max_rows: int = 2000, max_chars: int
     share = {r["label"]: r["count"] for r in known.groupBy("label").count().collect()}  # two rows
     order = [F.xxhash64(F.col("doc_id")), F.col("doc_id")]
     chosen = known.where(F.col("label") == 0).orderBy(*order).limit(max_rows).union(known.where(F.col("label") == 1).orderBy(*order).limit(max_rows))
-    text = F.substring(F.coalesce("text", F.lit("")), 1, max_chars).alias("text")
-    # 2 * max_rows rows are broadcast; as many texts come back
-    rows = docs.select("doc_id", "text").join(F.broadcast(chosen), "doc_id").select("doc_id", "label", text)
-    rows = sorted(rows.limit(4 * max_rows).collect(), key=lambda r: (zlib.crc32(str(r["doc_id"]).encode()), r["doc_id"], r["text"]))
-    pick = lambda y: [r for r in rows if r["label"] == y][:max_rows]
-    texts = {y: [r["text"] for r in pick(y) if r["text"]] for y in (0, 1)}
-    good, bad = _dictionary(texts[1][0::2], DICTIONARY_BYTES), _dictionary(texts[0][0::2], DICTIONARY_BYTES)
+    # 2 * max_rows rows are broadcast, and as many pieces of texts or differences come back
+    text = F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text")
+    rows = docs.select("doc_id", text).join(F.broadcast(chosen.distinct()), "doc_id").where("text <> ''")
+    for_curve = F.pmod(F.xxhash64(F.col("doc_id"), F.lit("curve")), F.lit(2)) == 1
+    pieces = rows.where(~for_curve).select("doc_id", "label", _spread(F.col("text"), max_chars).alias("text"))
+    pieces = pieces.groupBy("doc_id", "label").agg(F.min("text").alias("text")).collect()
+    pieces = sorted(pieces, key=lambda r: (zlib.crc32(str(r["doc_id"]).encode()), r["doc_id"]))
+    good, bad = (_dictionary([r["text"] for r in pieces if r["label"] == y], DICTIONARY_BYTES) for y in (1, 0))
     n1, n0 = share.get(1, 0), share.get(0, 0)
-    if not (texts[1][1::2] and texts[0][1::2]):
+    whole = rows.where(for_curve).select("doc_id", "label", "text")
+    sizes = _differences(whole, Model(good, bad, 0.0, 0.0), "doc_id bigint, label int")
+    sizes = sorted(sizes.groupBy("doc_id", "label").agg(F.min("difference").alias("difference")).collect())
+    x, y = np.array([r["difference"] for r in sizes]), np.array([float(r["label"]) for r in sizes])
+    m1, m0 = int((y == 1).sum()), int((y == 0).sum())
+    if not (m1 and m0):
         p = (n1 + 1) / (n0 + n1 + 2)
         return Model(good, bad, 0.0, math.log(p / (1 - p)))
-    sizer = Sizer(good, bad)
-    x = np.array([sizer.difference(t) for y in (0, 1) for t in texts[y][1::2]])
-    y = np.array([0.0] * len(texts[0][1::2]) + [1.0] * len(texts[1][1::2]))
     slope, offset = _logistic(x, y)
-    offset += math.log(n1 / n0) - math.log(len(texts[1][1::2]) / len(texts[0][1::2]))
-    return Model(good, bad, slope, offset)
+    return Model(good, bad, slope, offset + math.log(n1 / n0) - math.log(m1 / m0))
 
 
-def score(docs: DataFrame, model: Model) -> DataFrame:
-    """(doc_id, difference, score) for each row of docs, over its whole text."""
+def _differences(rows: DataFrame, model: Model, keys: str) -> DataFrame:
+    """(keys, difference, score) for rows of (keys, text), over whole texts."""
     plain = (model.good, model.bad, model.slope, model.offset)
+    names = [k.split()[0] for k in keys.split(",")]
 
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         m = Model(*plain)
         sizer = Sizer(m.good, m.bad)
         for b in batches:
-            d = np.array([sizer.difference(t.as_py() or "") for t in b.column(1)], np.float64)
-            yield pa.RecordBatch.from_pydict({"doc_id": b.column(0), "difference": d, "score": m.score(d)})
+            d = np.array([sizer.difference(t.as_py() or "") for t in b.column("text")], np.float64)
+            yield pa.RecordBatch.from_pydict({k: b.column(k) for k in names} | {"difference": d, "score": m.score(d)})
 
-    rows = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    return rows.mapInArrow(run, "doc_id bigint, difference double, score double")
+    typed = [F.col(k.split()[0]).cast(k.split()[1]) for k in keys.split(",")]
+    return rows.select(*typed, F.col("text").cast("string").alias("text")).mapInArrow(run, f"{keys}, difference double, score double")
+
+
+def score(docs: DataFrame, model: Model) -> DataFrame:
+    """(doc_id, difference, score) for each row of docs, over its whole text."""
+    return _differences(docs.select("doc_id", "text"), model, "doc_id bigint")
 
 
 def held_out(doc_id: Column) -> Column:

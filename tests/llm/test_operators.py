@@ -17,6 +17,18 @@ from series_speech.llm.queries import QUERIES
 # 1 quality classifier
 
 
+def test_fit_sees_late_parts_and_one_row_of_an_identifier(spark):
+    """Texts that differ only at their ends are told apart; a repeated identifier counts once."""
+    common = prose(3) * 40
+    rows = [(k, common + (" fine words here" if k % 2 else " ##zz 00 ##zz") * 300) for k in range(60)]
+    docs = spark.createDataFrame(rows + [rows[0]] * 500, "doc_id bigint, text string")
+    labels = spark.createDataFrame([(k, k % 2) for k in range(60)], "doc_id bigint, label int")
+    model = quality_classifier.fit(docs, labels, max_chars=1024)
+    assert model == quality_classifier.fit(docs.dropDuplicates(), labels, max_chars=1024)
+    got = {r["doc_id"]: r["score"] for r in quality_classifier.score(docs, model).collect()}
+    assert all((got[k] >= 0.5) == bool(k % 2) for k in range(60))
+
+
 def test_classifier_on_held_out_rows(spark, small):
     sf = small.replace("0.001", "0.1")
     got = QUERIES["op1_quality_classifier"](spark, sf).toPandas()
