@@ -35,28 +35,42 @@ def lattice_level(values: pd.Series) -> float:
 
 
 class Speak:
-    """Pieces of a speech about rows (t, y) of a partition, over [lb, ub)."""
+    """Pieces of a speech about rows (t, y) of a partition, over [lb, ub).
+
+    Rows become moments a block at a time, so that a key of any length takes
+    the memory of one block. `batch.vocalize_by` makes the moments in the JVM."""
+
+    BLOCK = 8192
 
     def __init__(self) -> None:
         self._t: list[int] = []
         self._y: list[float] = []
-        self._key = self._lb = self._ub = None
+        self._key = self._grid = self._unit = self._moments = None
 
     def eval(self, row, lb: str, ub: str):
-        self._lb, self._ub = lb, ub
+        if self._grid is None:
+            self._grid, self._unit = time_grid(datetime.fromisoformat(lb), datetime.fromisoformat(ub))
+            self._at = atoms.cuts(self._grid)
         self._key = row["key"] if "key" in row else None
         if row["t"] is not None and row["y"] is not None:
             self._t.append(micros(row["t"].replace(tzinfo=None)))
             self._y.append(float(row["y"]))
+            if len(self._t) >= self.BLOCK:
+                self._fold()
+
+    def _fold(self) -> None:
+        if self._t:
+            block = atoms.from_points(np.array(self._t), np.array(self._y), self._at)
+            self._moments = block if self._moments is None else atoms.union(self._moments, block)
+            self._t, self._y = [], []
 
     def terminate(self):
-        if not self._t:
+        if self._grid is not None:
+            self._fold()
+        if self._moments is None:
             return
-        lb, ub = datetime.fromisoformat(self._lb), datetime.fromisoformat(self._ub)
-        grid, unit = time_grid(lb, ub)
-        y = np.array(self._y)
-        config = Config(lattice=tuple(numbers.lattice(float(y.min()), float(y.max()))))
-        v = plan(atoms.from_points(np.array(self._t), y, atoms.cuts(grid)), grid, unit, Preferences(), config, LIBRARY)
+        config = Config(lattice=tuple(numbers.lattice(*self._moments.value_range())))
+        v = plan(self._moments, self._grid, self._unit, Preferences(), config, LIBRARY)
         for k, i in enumerate(v.instances):
             yield None if self._key is None else str(self._key), k, i.pattern, i.x1.isoformat(), i.x2.isoformat(), i.y1, i.y2, i.text
 

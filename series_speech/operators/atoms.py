@@ -156,5 +156,18 @@ def from_points(t: np.ndarray, y: np.ndarray, at: Sequence[datetime], weight: np
     return Moments(list(at), n, mx, my, add(w * dx * dx) / safe, add(w * dy * dy) / safe, add(w * dx * dy) / safe, low, high)
 
 
+def union(a: Moments, b: Moments) -> Moments:
+    """Moments of two sets of points over the same cuts, taken together."""
+    n = a.n + b.n
+    safe = np.where(n > 0, n, 1)
+    mix = lambda p, q: (a.n * p + b.n * q) / safe
+    mx, my = mix(a.mean_x, b.mean_x), mix(a.mean_y, b.mean_y)
+    (ax, ay), (bx, by) = (a.mean_x - mx, a.mean_y - my), (b.mean_x - mx, b.mean_y - my)
+    low = np.where(a.n > 0, np.where(b.n > 0, np.minimum(a.low, b.low), a.low), b.low)
+    high = np.where(a.n > 0, np.where(b.n > 0, np.maximum(a.high, b.high), a.high), b.high)
+    var_x, var_y = mix(a.var_x + ax * ax, b.var_x + bx * bx), mix(a.var_y + ay * ay, b.var_y + by * by)
+    return Moments(list(a.at), n, mx, my, var_x, var_y, mix(a.cov_xy + ax * ay, b.cov_xy + bx * by), low, high)
+
+
 def collect(query: SeriesQuery, at: Sequence[datetime]) -> Moments:
     return from_rows(moments(query, at).collect(), at)  # a row for each atom

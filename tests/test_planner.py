@@ -10,7 +10,7 @@ from hypothesis import strategies as st
 from series_speech.functions import numbers
 from series_speech.functions.patterns import EXTENDED, LIBRARY
 from series_speech.model import Config, NoAdmissibleSpeech, Preferences, micros
-from series_speech.operators import atoms, planner
+from series_speech.operators import atoms, planner, skyline
 from series_speech.operators.fit import Fitter, Fragment
 from series_speech.plans import grid as times
 
@@ -163,3 +163,28 @@ def test_grids():
     assert times.time_grid(D(2024, 1, 1), D(2024, 1, 1, 0, 10))[1] == "minute"
     assert times.spoken(D(2024, 1, 1, 12), "hour") == "noon on January first"
     assert times.spoken(D(1997, 4, 1), "quarter", True) == "the second quarter of nineteen ninety-seven"
+
+
+@pytest.mark.parametrize("seed", range(5))
+def test_moments_of_blocks_are_moments_of_all(seed):
+    grid, t, y = series(seed)
+    at, k = atoms.cuts(grid), len(t) // 3
+    parts = atoms.union(atoms.from_points(t[:k], y[:k], at), atoms.from_points(t[k:], y[k:], at))
+    whole = atoms.from_points(t, y, at)
+    for c in (*atoms.COLUMNS, "low", "high"):
+        assert np.allclose(getattr(parts, c), getattr(whole, c))
+
+
+@pytest.mark.parametrize("seed", [1, 2])
+def test_front_of_two_costs_in_cells(spark, monkeypatch, seed):
+    """Ties, repeated rows, missing costs and an anti-correlated front over many cells."""
+    monkeypatch.setattr(skyline, "CELLS", 7)
+    r = random.Random(seed)
+    rows = [(k, x, float(r.choice([40 - x, 60 - x, r.randrange(60)]))) for k, x in enumerate(r.choices(range(40), k=300))]
+    rows += [(300, None, 1.0), (301, 3, None), (302, 2, float("nan")), *rows[:20]]
+    df = spark.createDataFrame(rows, "k int, a int, b double")
+    known = [(k, a, b) for k, a, b in rows if a is not None and b is not None and b == b]
+    want = [k for k, a, b in known if not any(c <= a and d <= b and (c < a or d < b) for _, c, d in known)]
+    got = sorted(x["k"] for x in skyline.skyline(df, ["a", "b"]).collect())
+    assert got == sorted([*want, 300, 301, 302])
+    assert skyline.skyline(df.limit(0), ["a", "b"]).count() == 0
