@@ -572,6 +572,11 @@ def stream_tumbling(s, d):
     return live.drain(live.tumbling(_stream(s, d)), "complete").select("start", "n", F.round("total", 4).alias("total"))
 
 
+@register("stream_update_mode", "SELECT date_trunc('day', ts)::TIMESTAMP AS start, count(*) AS n, round(sum(value), 4) AS total FROM events GROUP BY 1")
+def stream_update_mode(s, d):
+    return live.latest(live.tumbling(_stream(s, d)), ["start"]).select("start", "n", F.round("total", 4).alias("total"))
+
+
 @register("stream_sliding", "SELECT start, count(*) AS n FROM (SELECT date_trunc('day', ts)::TIMESTAMP AS start FROM events UNION ALL SELECT date_trunc('day', ts)::TIMESTAMP - INTERVAL 1 DAY FROM events) GROUP BY start")
 def stream_sliding(s, d):
     return live.drain(live.sliding(_stream(s, d)), "complete")
@@ -600,6 +605,15 @@ def stream_moments(s, d):
     return _rounded(live.drain(live.live_moments(_stream(s, d), "value", GRID_EVENTS), "complete"))
 
 
+@register("texts_sink", "SELECT 'the ' || lower(c_mktsegment) || ' segment has ' || count(*) || ' customers' AS text FROM customer GROUP BY c_mktsegment")
+def texts_sink(s, d):
+    path = scratch_path(s, "texts")
+    lines = w.table(s, d, "customer").groupBy("c_mktsegment").count()
+    said = F.concat(F.lit("the "), F.lower("c_mktsegment"), F.lit(" segment has "), F.col("count"), F.lit(" customers"))
+    formats.write_texts(lines.select(said.alias("text")), path)
+    return s.read.text(path).select(F.col("value").alias("text"))
+
+
 @register("stream_level_changes")
 def stream_level_changes(s, d):
     return live.drain(live.level_changes(_stream(s, d), "event_type", "value"), "append")

@@ -10,6 +10,7 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
+from pyspark.sql.streaming.query import StreamingQuery
 
 from ..functions.patterns import LIBRARY
 from ..model import Config, Preferences, Vocalization
@@ -43,6 +44,36 @@ def drain(out: DataFrame, mode: str) -> DataFrame:
     return spark.table(name)
 
 
+def read_rate(spark: SparkSession, per_second: int = 10, late: str = "1 minute") -> DataFrame:
+    """A stream that makes its own rows: event time `t`, and a counter as `value`."""
+    rows = spark.readStream.format("rate").option("rowsPerSecond", per_second).load()
+    return rows.select(F.col("timestamp").alias("t"), F.col("value").cast("double").alias("value")).withWatermark("t", late)
+
+
+def show(out: DataFrame, mode: str = "update", every: str = "1 second", rows: int = 20) -> StreamingQuery:
+    """Prints the rows that change to the driver's console, at intervals."""
+    path = scratch_path(out.sparkSession, "console")
+    return out.writeStream.format("console").outputMode(mode).option("numRows", rows).option("checkpointLocation", path).trigger(processingTime=every).start()
+
+
+def latest(out: DataFrame, keys: Sequence[str]) -> DataFrame:
+    """Runs a stream over what is there in update mode and returns the last
+    row of each key. A batch is a folder that a repeated batch writes again."""
+    spark = out.sparkSession
+    path = scratch_path(spark, "latest")
+    spark.createDataFrame([], out.schema).write.parquet(f"{path}/rows/batch=-1")
+
+    def store(batch: DataFrame, number: int) -> None:
+        batch.write.mode("overwrite").parquet(f"{path}/rows/batch={number}")
+
+    query = out.writeStream.outputMode("update").foreachBatch(store).option("checkpointLocation", f"{path}/state").trigger(availableNow=True).start()
+    query.awaitTermination()
+    if (e := query.exception()) is not None:
+        raise e
+    row = F.struct(*[c for c in out.columns if c not in keys])
+    return spark.read.parquet(f"{path}/rows").groupBy(*keys).agg(F.max_by(row, "batch").alias("_row")).select(*keys, "_row.*")
+
+
 def tumbling(events: DataFrame, size: str = "1 day") -> DataFrame:
     w = events.groupBy(F.window("t", size)).agg(F.count(F.lit(1)).alias("n"), F.sum("value").alias("total"))
     return w.select(F.col("window.start").cast("timestamp_ntz").alias("start"), "n", "total")

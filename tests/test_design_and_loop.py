@@ -229,3 +229,29 @@ def test_stream_of_late_files_equals_batch(spark, small, tmp_path):
     found = {r["atom"]: r for r in live.drain(live.live_moments(stream, "value", GRID_EVENTS), "complete").collect()}
     for r in atoms.moments(w.event_ticks(spark, small), GRID_EVENTS).collect():
         assert found[r["atom"]]["n"] == r["n"] and found[r["atom"]]["var_y"] == pytest.approx(r["var_y"], rel=1e-9)
+
+
+def test_update_mode_keeps_the_last_row_of_each_key(spark, small, tmp_path):
+    """Windows that several batches change: the rows of the last batch count."""
+    from series_speech.streaming import live
+
+    events = spark.read.parquet(f"{small}/events.parquet")
+    events.repartition(4).write.parquet(f"file://{tmp_path}/s")
+    stream = live.read_events(spark, f"file://{tmp_path}/s", events.schema, max_files=1, late="60 days")
+    got = {r["start"]: r["n"] for r in live.latest(live.tumbling(stream), ["start"]).collect()}
+    want = {r["day"]: r["count"] for r in events.groupBy(F.date_trunc("day", "ts").cast("timestamp_ntz").alias("day")).count().collect()}
+    assert got == want
+
+
+def test_rate_source_on_the_console(spark):
+    from series_speech.streaming import live
+
+    query = live.show(live.read_rate(spark, 5), "append")
+    try:
+        for _ in range(60):  # a rate source never runs dry, so wait for a batch and not for all
+            if query.lastProgress is not None:
+                break
+            query.awaitTermination(1)
+        assert query.lastProgress is not None and query.exception() is None
+    finally:
+        query.stop()
