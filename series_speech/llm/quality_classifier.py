@@ -115,8 +115,8 @@ def _spread(text: Column, max_chars: int) -> Column:
 
 
 def fit(docs: DataFrame, labels: DataFrame, max_rows: int = 2000, max_chars: int = 4096) -> Model:
-    """Fits on docs (doc_id, text) and labels (doc_id, label 0 or 1). Half of
-    the chosen texts of each class make its dictionary, the other half the
+    """Fits on docs (doc_id, text) and labels (doc_id, label 0 or 1). Two
+    thirds of the chosen texts of each class make its dictionary, the others the
     curve, whose offset is set for the classes' shares of all labels. Rows are
     chosen among the labels, so that only chosen texts leave the scan."""
     known = labels.where(F.col("label").isin(0, 1)).select("doc_id", "label")
@@ -126,7 +126,7 @@ def fit(docs: DataFrame, labels: DataFrame, max_rows: int = 2000, max_chars: int
     # 2 * max_rows rows are broadcast, and as many pieces of texts or differences come back
     text = F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text")
     rows = docs.select("doc_id", text).join(F.broadcast(chosen.distinct()), "doc_id").where("text <> ''")
-    for_curve = F.pmod(F.xxhash64(F.col("doc_id"), F.lit("curve")), F.lit(2)) == 1
+    for_curve = F.pmod(F.xxhash64(F.col("doc_id"), F.lit("curve")), F.lit(3)) == 1
     pieces = rows.where(~for_curve).select("doc_id", "label", _spread(F.col("text"), max_chars).alias("text"))
     pieces = pieces.groupBy("doc_id", "label").agg(F.min("text").alias("text")).collect()
     pieces = sorted(pieces, key=lambda r: (zlib.crc32(str(r["doc_id"]).encode()), r["doc_id"]))
