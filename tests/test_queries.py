@@ -1,3 +1,4 @@
+import duckdb
 import pytest
 from compare import rows_of, sql_rows
 
@@ -19,3 +20,18 @@ def test_entry_and_registry(spark):
 def test_rows_only_queries_run(spark, small):
     for name in ("pla_full_orders", "speech_by_key", "bootstrap_weights", "stream_level_changes", "speech_sql_function"):
         assert QUERIES[name](spark, small).count() > 0, name
+
+
+def _same_on(spark, folder, table, columns, rows, *names):
+    """Whether the queries give their SQL's rows on a small table of these rows."""
+    spark.createDataFrame(rows, columns).coalesce(1).write.parquet(f"{folder}/{table}.parquet")
+    con = duckdb.connect()
+    con.execute("SET threads = 1")
+    con.execute(f"CREATE VIEW {table} AS SELECT * FROM read_parquet('{folder}/{table}.parquet/*.parquet')")
+    for name in names:
+        assert rows_of(QUERIES[name](spark, str(folder))) == sql_rows(con, ORACLES[name]), name
+
+
+def test_least_value_at_several_events(spark, tmp_path):
+    rows = [(1, "view", None), (2, "view", 0.5), (3, "view", 0.0), (4, "view", 0.0), (5, "view", 7.0), (6, "click", 2.0), (7, "click", 2.0), (8, "error", None)]
+    _same_on(spark, tmp_path, "events", "event_id bigint, event_type string, value double", rows, "agg_moments")
