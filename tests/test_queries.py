@@ -35,3 +35,8 @@ def _same_on(spark, folder, table, columns, rows, *names):
 def test_least_value_at_several_events(spark, tmp_path):
     rows = [(1, "view", None), (2, "view", 0.5), (3, "view", 0.0), (4, "view", 0.0), (5, "view", 7.0), (6, "click", 2.0), (7, "click", 2.0), (8, "error", None)]
     _same_on(spark, tmp_path, "events", "event_id bigint, event_type string, value double", rows, "agg_moments")
+
+
+def test_logarithm_of_zero_and_less(spark, tmp_path):
+    rows = [(1, 0.0), (2, -0.0), (3, -2.5), (4, None), (5, 0.01), (6, 50.0), (7, 125.25)]
+    _same_on(spark, tmp_path, "events", "event_id bigint, value double", rows, "math_functions")
