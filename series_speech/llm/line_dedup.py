@@ -77,11 +77,14 @@ def _doc_and_place(first: Column) -> tuple[Column, Column]:
     return F.when(doc > F.lit(-(1 << 63)).cast("decimal(20,0)"), doc.cast("bigint")).alias("doc"), place.cast("int").alias("place")
 
 
-def _words(docs: DataFrame) -> DataFrame:
-    """(doc_id, place, c, b, w) of each line that has a word: its class and its words."""
+def _pairs(docs: DataFrame) -> DataFrame:
+    """(doc_id, place, c, b, p) of each line that has a word: its class and a
+    hash of each word and the next."""
     each = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), F.posexplode(F.split("text", "\n")).alias("place", "line"))
     plain = _plain(each, "line", "doc_id", "place").where("plain <> ''")
-    return _held(plain.select("doc_id", "place", *_class(F.col("plain")), "plain"), "w", F.split("plain", " "), "doc_id", "place", "c", "b")
+    # the words are named inside a function, which does not copy them into a row
+    pairs = F.transform(F.array(F.split("plain", " ")), lambda w: F.transform(w, lambda x, i: F.xxhash64(x, F.get(w, i + 1))))
+    return _held(plain.select("doc_id", "place", *_class(F.col("plain")), "plain"), "p", F.get(pairs, F.lit(0)), "doc_id", "place", "c", "b")
 
 
 def _class(plain: Column) -> tuple[Column, Column]:
@@ -89,20 +92,20 @@ def _class(plain: Column) -> tuple[Column, Column]:
 
 
 def _dealt(docs: DataFrame, percent: int) -> DataFrame:
-    """(t, c, x, b, d): a row for each line, with x = -1 - place, and for each
-    token that it deals, with x = twice the least number of its tokens.
+    """(t, c, l): a row for each token that a line deals, where l is null, and
+    one for the line, where l is its place, the least number of its tokens, b and doc_id.
 
     Shingles are in order of their first pair of words. Each different pair
     among the first so many starts a shingle that no other one starts, so the
     shingles up to there hold the prefix. Of n shingles one occurs again only if
     four pairs in a row do, so no more than the repeated pairs less 3 do."""
-    pair = F.transform("w", lambda x, i: F.xxhash64(x, F.get("w", i + 1)))
     line = "doc_id", "place", "c", "b"
-    held = _held(_words(docs), "p", pair, *line)
-    n = F.greatest(F.size("p") - (SHINGLE - 1), F.lit(1))
-    again = F.greatest(F.size("p") - F.size(F.array_distinct("p")) - (SHINGLE - 2), F.lit(0))
-    first = F.sort_array(F.array_distinct(F.slice("p", F.lit(1), n)))
-    held = held.select(*line, "p", n.alias("n"), F.greatest(n - again, F.lit(1)).alias("least"), first.alias("first"))
+    n, repeated = F.greatest(F.size("p") - (SHINGLE - 1), F.lit(1)), F.size("p") - F.size(F.array_distinct("p"))
+    held = _held(_pairs(docs), "repeated", repeated, *line, "p").select(*line, "p", n.alias("n"), "repeated")
+    starts = F.slice("p", F.lit(1), F.col("n"))
+    first = F.sort_array(F.when(F.col("repeated") > 0, F.array_distinct(starts)).otherwise(starts))
+    again = F.greatest(F.col("repeated") - (SHINGLE - 2), F.lit(0))
+    held = held.select(*line, "p", "n", F.greatest(F.col("n") - again, F.lit(1)).alias("least"), first.alias("first"))
     last = F.least(_prefix(F.col("n"), percent) + _several(F.col("n"), percent) - 1, F.size("first")) - 1
     held = _held(held, "upto", F.get("first", last), *line, "p", "n", "least")
     held = held.select(*line, "p", "least", "upto", F.explode(F.sequence(F.lit(-1), F.col("n") - 1)).alias("i"))
@@ -110,10 +113,8 @@ def _dealt(docs: DataFrame, percent: int) -> DataFrame:
     whole = F.col("i") < 0
     token = F.xxhash64(*[F.get("p", F.col("i") + k) for k in range(SHINGLE - 1)])
     own = F.xxhash64("c", "doc_id", "place")
-    return held.select(
-        F.when(whole, own).otherwise(token).alias("t"), "c", F.when(whole, -1 - F.col("place")).otherwise(2 * F.col("least")).cast("bigint").alias("x"),
-        F.when(whole, F.col("b")).alias("b"), F.when(whole, F.col("doc_id")).alias("d"),
-    )
+    of_line = F.struct(F.col("place").cast("int").alias("place"), F.col("least").cast("int").alias("least"), "b", F.col("doc_id").alias("d"))
+    return held.select(F.when(whole, own).otherwise(token).alias("t"), "c", F.when(whole, of_line).alias("l"))
 
 
 def _tokens(words: Column) -> Column:
@@ -179,25 +180,28 @@ def _first_lines(docs: DataFrame, chosen: DataFrame) -> DataFrame:
 
 
 def matched_classes(docs: DataFrame, percent: int = PERCENT) -> tuple[DataFrame, DataFrame, DataFrame]:
-    """(doc_id, place, c, b) of every line, (c, b, first, times) of every class,
+    """(doc_id, place, c, b) of every line, (c, b, first, times, least) of every class,
     and (c, b) of those that match an earlier one."""
     dealt = _dealt(docs, percent)
-    hot = _frequent(docs, lambda d: _dealt(d, percent).where("x >= 0").select("t"))
+    hot = _frequent(docs, lambda d: _dealt(d, percent).where("l is null").select("t"))
+    often = F.lit(False)
     if hot is not None:
-        marked = dealt.join(F.broadcast(hot), (F.col("t") == F.col("_hot")) & (F.col("x") >= 0), "left")
-        often = F.col("_hot").isNotNull()
-        dealt = marked.select(F.when(often, F.xxhash64("t", "c")).otherwise(F.col("t")).alias("t"), "c", (F.col("x") + F.when(often, 1).otherwise(0)).alias("x"), "b", "d")
+        marked = dealt.join(F.broadcast(hot), (F.col("t") == F.col("_hot")) & F.col("l").isNull(), "left")
+        often = F.col("often")
+        dealt = marked.select(F.when(F.col("_hot").isNotNull(), F.xxhash64("t", "c")).otherwise(F.col("t")).alias("t"), "c", "l", F.col("_hot").isNotNull().alias("often"))
     # one exchange and one sort; a token's rows spill, and are not held
     of = Window.partitionBy("t")
-    met = dealt.select("c", "x", "b", "d", F.min("c").over(of).alias("low"), F.max("c").over(of).alias("high"))
-    met = keep(met.where("x < 0 or x % 2 = 1 or low <> high").drop("low", "high"), "line-met")
-    spread = met.where("x < 0").select(F.col("d").alias("doc_id"), (-1 - F.col("x")).cast("int").alias("place"), "c", "b")
-    at = _order(F.col("doc_id"), F.col("place"))
-    known = keep(spread.groupBy("c", "b").agg(F.min(at).alias("first"), F.count(F.lit(1)).alias("times")), "line-classes")
+    met = dealt.select("*", F.min("c").over(of).alias("low"), F.max("c").over(of).alias("high"))
+    met = keep(met.where(F.col("l").isNotNull() | often | (F.col("low") != F.col("high"))).select("c", "l"), "line-met")
+    lines = met.where("l is not null")
+    spread = lines.select(F.col("l.d").alias("doc_id"), F.col("l.place").alias("place"), "c", F.col("l.b").alias("b"))
+    at = _order(F.col("l.d"), F.col("l.place"))
+    known = lines.groupBy("c", F.col("l.b").alias("b")).agg(F.min(at).alias("first"), F.count(F.lit(1)).alias("times"), F.min("l.least").alias("least"))
+    known = keep(known, "line-classes")
     # a partner of least size asks for the fewest common tokens
-    least = F.floor((F.min(F.shiftright("x", 1)) * percent + 99) / 100)
-    meeting = met.where("x >= 0").groupBy("c").agg(F.count(F.lit(1)).alias("met"), _several(least, percent).alias("fewest"))
-    chosen = known.join(meeting.where("met >= fewest").select("c"), "c")
+    fewest = _several(F.floor((F.col("least") * percent + 99) / 100), percent)
+    meeting = met.where("l is null").groupBy("c").agg(F.count(F.lit(1)).alias("met"))
+    chosen = known.join(meeting, "c").where(F.col("met") >= fewest)
     chosen = keep(chosen.select("c", "b", "first"), "line-chosen")
     sets = keep(_first_lines(docs, chosen.select("*", *_doc_and_place(F.col("first")))), "line-sets")
 

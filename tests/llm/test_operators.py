@@ -324,6 +324,18 @@ def test_lines_odd_rows(spark, odd_docs, no_docs):
     assert "Python" not in plan and "Arrow" not in plan
 
 
+def test_lines_deal_narrow_rows(spark):
+    """A token's row holds its hash and its class only; a line's own row has the rest, once."""
+    text = " ".join(f"w{i}" for i in range(30)) + "\n\n" + "a b " * 10 + "\nshort"
+    rows = line_dedup._dealt(spark.createDataFrame([(4, text), (None, "short"), (6, None)], "doc_id bigint, text string"), 80).collect()
+    assert set(rows[0].asDict()) == {"t", "c", "l"}
+    lines = {(r["l"]["d"], r["l"]["place"]): r for r in rows if r["l"] is not None}
+    assert {k: r["l"]["least"] for k, r in lines.items()} == {(4, 0): 26, (4, 2): 2, (4, 3): 1, (None, 0): 1}
+    assert lines[4, 3]["c"] == lines[None, 0]["c"] and lines[4, 3]["l"]["b"] == lines[None, 0]["l"]["b"]
+    tokens = Counter(r["c"] for r in rows if r["l"] is None)
+    assert tokens[lines[4, 0]["c"]] == 6 + 3 - 1 and tokens[lines[4, 3]["c"]] == 2
+
+
 # 7 n-gram join
 
 
