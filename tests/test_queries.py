@@ -1,3 +1,5 @@
+from datetime import datetime
+
 import duckdb
 import pytest
 from compare import rows_of, sql_rows
@@ -40,3 +42,13 @@ def test_least_value_at_several_events(spark, tmp_path):
 def test_logarithm_of_zero_and_less(spark, tmp_path):
     rows = [(1, 0.0), (2, -0.0), (3, -2.5), (4, None), (5, 0.01), (6, 50.0), (7, 125.25)]
     _same_on(spark, tmp_path, "events", "event_id bigint, value double", rows, "math_functions")
+
+
+OF_ORDERS = ["lattice_values"]
+
+
+def test_rows_come_from_orders(spark, small, tmp_path):
+    rows = [(k, datetime(1997, 3 + k % 4, 1 + k % 20), 0.05 * 7**k) for k in range(8)]
+    _same_on(spark, tmp_path, "orders", "o_orderkey bigint, o_orderdate timestamp_ntz, o_totalprice double", rows, *OF_ORDERS)
+    for name in OF_ORDERS:
+        assert rows_of(QUERIES[name](spark, str(tmp_path))) != rows_of(QUERIES[name](spark, small)), name
