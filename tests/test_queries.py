@@ -44,7 +44,7 @@ def test_logarithm_of_zero_and_less(spark, tmp_path):
     _same_on(spark, tmp_path, "events", "event_id bigint, value double", rows, "math_functions")
 
 
-OF_ORDERS = ["lattice_values"]
+OF_ORDERS = ["bootstrap_draws", "lattice_values"]
 
 
 def test_rows_come_from_orders(spark, small, tmp_path):
