@@ -44,9 +44,18 @@ def test_logarithm_of_zero_and_less(spark, tmp_path):
     _same_on(spark, tmp_path, "events", "event_id bigint, value double", rows, "math_functions")
 
 
+OF_EVENTS = ["grid_days_events"]
 OF_ORDERS = ["bootstrap_draws", "lattice_values"]
 
 
+def test_rows_come_from_events(spark, small, tmp_path):
+    rows = [(k, datetime(2024, 1, 3 + k % 20, k % 24, 30), ("view", "click", "error")[k % 3], k * 37 % 101 / 4) for k in range(200)]
+    rows += [(900, datetime(2023, 5, 1), "view", 9e6), (901, datetime(2024, 1, 31), "view", 9e6), (902, datetime(2024, 1, 2), "view", None)]
+    _same_on(spark, tmp_path, "events", "event_id bigint, ts timestamp_ntz, event_type string, value double", rows, *OF_EVENTS)
+    for name in OF_EVENTS:
+        assert rows_of(QUERIES[name](spark, str(tmp_path))) != rows_of(QUERIES[name](spark, small)), name
+
+
 def test_rows_come_from_orders(spark, small, tmp_path):
     rows = [(k, datetime(1997, 3 + k % 4, 1 + k % 20), 0.05 * 7**k) for k in range(8)]
     _same_on(spark, tmp_path, "orders", "o_orderkey bigint, o_orderdate timestamp_ntz, o_totalprice double", rows, *OF_ORDERS)
