@@ -45,7 +45,7 @@ def test_logarithm_of_zero_and_less(spark, tmp_path):
 
 
 OF_EVENTS = ["grid_days_events"]
-OF_ORDERS = ["bootstrap_draws", "grid_months_1997", "lattice_values"]
+OF_ORDERS = ["bootstrap_draws", "grid_months_1997", "grid_quarters_all", "lattice_values"]
 
 
 def test_rows_come_from_events(spark, small, tmp_path):
