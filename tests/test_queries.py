@@ -44,7 +44,7 @@ def test_logarithm_of_zero_and_less(spark, tmp_path):
     _same_on(spark, tmp_path, "events", "event_id bigint, value double", rows, "math_functions")
 
 
-OF_EVENTS = ["best_pair_exhaustive", "grid_days_events", "probe_candidates", "probe_separation"]
+OF_EVENTS = ["best_pair_exhaustive", "greedy_pair", "grid_days_events", "probe_candidates", "probe_separation"]
 OF_ORDERS = ["bootstrap_draws", "grid_months_1997", "grid_quarters_all", "lattice_values"]
 
 
